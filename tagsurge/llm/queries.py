@@ -2,23 +2,64 @@
 
 from __future__ import annotations
 
+import uuid
 from collections.abc import Callable
 
 from tagsurge import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
+
+from tagsurge.llm.common import materialise, shared_dir
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
+def op1_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from tagsurge.llm.language_id import fit_languages, predict_languages
+
+    docs = table(spark, sf_dir, "documents").select("doc_id", "text", "lang")
+    fold = F.pmod(F.crc32(F.col("doc_id").cast("string")), F.lit(4))
+    model = fit_languages(docs.where(fold != 2))
+    found = predict_languages(docs.select("doc_id", "text"), model, ["doc_id"])
+    return found.select("doc_id", (fold == 2).alias("held_out"), "lang_pred", "score", "accepted")
+
+
+def op2_token_store(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from tagsurge.llm.id_store import read_index, write_store
+
+    path = f"{shared_dir(spark)}/tagsurge/ids-{uuid.uuid4().hex}"
+    write_store(table(spark, sf_dir, "documents"), path, _tokenizer_assets.path("word_bpe_49k.json"), end_id=2)
+    return read_index(spark, path)
+
+
 def op3_sentencepiece(spark: SparkSession, sf_dir: str) -> DataFrame:
     from tagsurge.llm.piece_codec import round_trip_digests
 
     return round_trip_digests(table(spark, sf_dir, "documents"), _tokenizer_assets.path("piece_bpe_32k.model"))
 
 
+def op8_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from tagsurge.llm.toxicity import fit_toxicity, score_toxicity
+
+    docs = table(spark, sf_dir, "documents").select("doc_id", "text")
+    model = fit_toxicity(docs, table(spark, sf_dir, "labels"))
+    return score_toxicity(docs, model).select("doc_id", "toxic", "severity", "p_toxic")
+
+
+def op10_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from tagsurge.llm.token_lengths import context_limits, encoded_lengths, length_histogram
+
+    lengths = encoded_lengths(table(spark, sf_dir, "documents"), _tokenizer_assets.path("byte_bpe_50k.tiktoken"), _tokenizer_assets.PATTERN)
+    return context_limits(materialise(length_histogram(lengths), "lengths"))
+
+
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
+    "op1_language_id": op1_language_id,
+    "op2_token_store": op2_token_store,
     "op3_sentencepiece": op3_sentencepiece,
+    "op8_toxicity": op8_toxicity,
+    "op10_token_counts": op10_token_counts,
 }
 ORACLES: dict[str, str] = {}
