@@ -40,6 +40,12 @@ def op3_sentencepiece(spark: SparkSession, sf_dir: str) -> DataFrame:
     return round_trip_digests(table(spark, sf_dir, "documents"), _tokenizer_assets.path("piece_bpe_32k.model"))
 
 
+def op6_near_duplicates(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from tagsurge.llm.near_dup import near_duplicates
+
+    return near_duplicates(table(spark, sf_dir, "documents"), words=4, percent=80)
+
+
 def op8_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
     from tagsurge.llm.toxicity import fit_toxicity, score_toxicity
 
@@ -59,6 +65,7 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op1_language_id": op1_language_id,
     "op2_token_store": op2_token_store,
     "op3_sentencepiece": op3_sentencepiece,
+    "op6_near_duplicates": op6_near_duplicates,
     "op8_toxicity": op8_toxicity,
     "op10_token_counts": op10_token_counts,
 }
