@@ -217,3 +217,16 @@ def _of(source: DataFrame, pairs: DataFrame) -> DataFrame:
     """Texts of the nodes in ``pairs``, one row a node."""
     ids = pairs.select(F.col("a").alias("node")).unionAll(pairs.select(F.col("b").alias("node"))).distinct()
     return source.join(ids, "node", "left_semi").dropDuplicates(["node"])
+
+
+def one_of_each(docs: DataFrame, words: int = 5, percent: int = 80, key: str = "doc_id", text: str = "text") -> DataFrame:
+    """The document with the smallest id of each component; columns as they are.
+
+    Of rows that repeat a kept id one stays. Rows with a null id are no group's first and all stay.
+    """
+    named = docs.where(F.col(key).isNotNull())
+    kept = near_duplicates(named.select(key, text), words, percent, key, text).where("kept").select(F.col(key).alias("_kept_id")).distinct()
+    chosen = named.join(kept, named[key].cast("bigint") == kept["_kept_id"], "left_semi")
+    if not named.groupBy(key).count().where("count > 1").isEmpty():
+        chosen = chosen.dropDuplicates([key])
+    return chosen.unionAll(docs.where(F.col(key).isNull()))

@@ -262,14 +262,14 @@ def duplicate_windows(docs: DataFrame, length: int) -> DataFrame:
 
 
 def repeated_spans(docs: DataFrame, length: int = 200, key: str = "doc_id", text: str = "text") -> DataFrame:
-    """All columns of ``docs`` and ``runs``: packed runs of duplicate windows (at * 1024 + many), null if none."""
+    """All columns of ``docs`` and ``_repeat_runs``: packed runs of duplicate windows (at * 1024 + many), null if none."""
     ship(docs.sparkSession)
-    tagged = docs.withColumns({"_doc": F.coalesce(F.col(key).cast("bigint"), F.lit(_NO_ID)), "_twin": F.xxhash64(F.coalesce(F.col(text), F.lit("")))})
-    slim = tagged.select(F.col("_doc").alias("doc"), F.col("_twin").alias("twin"), F.col(text).alias("text"))
+    tagged = docs.withColumns({"_repeat_doc": F.coalesce(F.col(key).cast("bigint"), F.lit(_NO_ID)), "_repeat_twin": F.xxhash64(F.coalesce(F.col(text), F.lit("")))})
+    slim = tagged.select(F.col("_repeat_doc").alias("doc"), F.col("_repeat_twin").alias("twin"), F.col(text).alias("text"))
     found = duplicate_windows(slim, length)
-    runs = found.groupBy("doc", "twin").agg(F.collect_list(F.col("at") * 1024 + F.col("many")).alias("runs")).toDF("_doc", "_twin", "runs")
+    runs = found.groupBy("doc", "twin").agg(F.collect_list(F.col("at") * 1024 + F.col("many")).alias("runs")).toDF("_repeat_doc", "_repeat_twin", "_repeat_runs")
     runs = materialise(runs, "runs")
-    return tagged.join(runs, ["_doc", "_twin"], "left").select(*docs.columns, "runs")
+    return tagged.join(runs, ["_repeat_doc", "_repeat_twin"], "left").select(*docs.columns, "_repeat_runs")
 
 
 def spans_of(runs: list[int] | None, length: int) -> list[tuple[int, int]]:

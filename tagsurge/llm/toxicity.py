@@ -174,3 +174,19 @@ def score_toxicity(docs: DataFrame, model: OrdinalModel, text: str = "text") ->
             )
 
     return kept.mapInArrow(run, f"{kinds}, severity double, p_toxic double, toxic boolean")
+
+
+def without_toxic(docs: DataFrame, model: OrdinalModel, text: str = "text") -> DataFrame:
+    """The documents that the model keeps; their columns as they are."""
+    spark = docs.sparkSession
+    ship(spark)
+    shared = spark.sparkContext.broadcast(model)
+    at = docs.columns.index(text)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        m = shared.value
+        for batch in batches:
+            severity = m.expected(np.array([m.score(t) for t in batch.column(at).to_pylist()], float))
+            yield batch.filter(pa.array(severity < m.bound))
+
+    return docs.mapInArrow(run, docs.schema)
