@@ -2,5 +2,23 @@
 
 from __future__ import annotations
 
-QUERIES: dict = {}
+import importlib
+from collections.abc import Callable
+
+from pyspark.sql import DataFrame, SparkSession
+
+Query = Callable[[SparkSession, str], DataFrame]
+QUERIES: dict[str, Query] = {}
 ORACLES: dict[str, str] = {}
+
+
+def register(name: str, query: Query, sql: str | None = None) -> None:
+    if name in QUERIES:
+        raise ValueError(f"{name} is registered already")
+    QUERIES[name] = query
+    if sql is not None:
+        ORACLES[name] = sql
+
+
+for _part in ("detector_queries",):
+    importlib.import_module(f"tagsurge.operators.{_part}")
