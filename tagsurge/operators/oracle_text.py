@@ -24,7 +24,7 @@ STREAMS = {
     "documents": (
         f"SELECT doc_id AS doc, {_ORIGIN} + doc_id * 60 AS sec FROM documents WHERE text IS NOT NULL",
         r"""SELECT DISTINCT doc, tag FROM (SELECT doc_id AS doc, regexp_replace(unnest(string_split_regex(lower(text), '[ \t\n\r]+')), '[^\p{L}]', '', 'g') AS tag
-           FROM documents WHERE text IS NOT NULL) WHERE length(tag) >= 11""",
+           FROM documents WHERE text IS NOT NULL) WHERE length(tag) >= 7""",
     ),
     "user_days": (
         "SELECT DISTINCT user_id * 100000 + CAST(floor(epoch(ts)) AS BIGINT) // 86400 AS doc, CAST(floor(epoch(ts)) AS BIGINT) // 86400 * 86400 AS sec FROM events",

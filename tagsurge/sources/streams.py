@@ -51,7 +51,7 @@ def long_words(text: Column, least: int) -> Column:
     return F.array_distinct(F.filter(words, lambda w: F.length(w) >= least))
 
 
-def documents_stream(spark: SparkSession, sf_dir: str, least: int = 11) -> DataFrame:
+def documents_stream(spark: SparkSession, sf_dir: str, least: int = 7) -> DataFrame:
     """One document a row, a minute apart; tags are its long words."""
     rows = load(spark, sf_dir, "documents").where("text is not null")
     return rows.select(F.col("doc_id").alias("doc"), minutes_after_origin(F.col("doc_id")).alias("ts"), long_words(F.col("text"), least).alias("tags"))
