@@ -13,7 +13,7 @@ from tagsurge.operators.detect import detect_emergent
 from tagsurge.operators.detector_queries import DAY, DOCUMENTS, EVENTS, ORDERS, STREAM
 from tagsurge.operators.pairs import pair_stats
 from tagsurge.operators.registry import register
-from tagsurge.operators.tagging import block_tags, category_tags, classify_tags, extract_hashtags, tag_entities
+from tagsurge.operators.tagging import block_tags, category_tags, classify_tags, extract_hashtags, phrase_runs, tag_entities
 from tagsurge.operators.topics import detect_emergent_sets, diversify, pair_timeline, personalise, sample_documents
 from tagsurge.operators.windows import qualify_tags, tag_stats, window_sizes
 from tagsurge.sources.streams import events_stream, load, orders_stream, planted_stream
@@ -235,10 +235,7 @@ for _stream, (_t1, _t2) in {"events": ("click", "band3"), "orders": ("Brand#11",
 # Tags from texts, columns and vectors.
 def _gazetteer(s: SparkSession, d: str) -> DataFrame:
     """All three-word phrases of the benchmark and all part names."""
-    from tagsurge.operators.tagging import words
-
-    w = words(F.col("text"))
-    runs = F.array_compact(F.transform(w, lambda x, i: F.when(i + 3 <= F.size(w), F.array_join(F.slice(w, i + 1, 3), " "))))
+    runs = phrase_runs(F.col("text"), 3)[2]
     return load(s, d, "benchmark").select(F.explode(runs).alias("phrase")).unionAll(load(s, d, "part").select(F.lower("p_name"))).distinct()
 
 

@@ -19,14 +19,19 @@ def words(text: Column) -> Column:
     return F.filter(F.split(F.lower(text), "[ \\t\\n\\r]+"), lambda w: w != "")
 
 
-def phrases(text: Column, max_len: int) -> Column:
-    """All runs of 1 to ``max_len`` words, joined by spaces."""
+def phrase_runs(text: Column, max_len: int) -> list[Column]:
+    """Arrays of all runs of 1, 2, .. max_len words. Each is the one before with the next word zipped
+    on, so a text's words are split once an array and not once a word."""
     w = words(text)
+    runs = [w]
+    for n in range(2, max_len + 1):
+        runs.append(F.zip_with(runs[-1], F.slice(w, n, 1 << 30), lambda x, y: F.concat(x, F.lit(" "), y)))
+    return [runs[0], *[F.array_compact(r) for r in runs[1:]]]
 
-    def runs(n: int) -> Column:
-        return F.transform(w, lambda x, i: F.when(i + n <= F.size(w), F.array_join(F.slice(w, i + 1, n), " ")))
 
-    return F.array_distinct(F.array_compact(F.concat(*[runs(n) for n in range(1, max_len + 1)])))
+def phrases(text: Column, max_len: int) -> Column:
+    """All distinct runs of 1 to ``max_len`` words, joined by spaces."""
+    return F.array_distinct(F.concat(*phrase_runs(text, max_len)))
 
 
 def tag_entities(docs: DataFrame, gazetteer: DataFrame, max_len: int = 4, key: str = "doc", text: str = "text") -> DataFrame:
