@@ -33,7 +33,7 @@ _WORDS = re.compile(r"[^\W\d_]+")
 
 @dataclass(frozen=True)
 class ToxicityConfig:
-    sample: int = 6000
+    sample: int = 1500
     least_docs: int = 4
     l1: float = 2e-3
     steps: int = 300
