@@ -121,7 +121,7 @@ def fisher(differences: DataFrame, permutations: int = 100_000, seed: int = 1, e
     if at is None:
         return spark.createDataFrame([(0, 0, None)], "n int, permutations bigint, p double")
     spread = trials.select("id", at.alias("i", "d"))
-    bit = F.shiftright(F.col("id"), F.col("i")).bitwiseAND(F.lit(1)) if exact else F.pmod(F.xxhash64(F.lit(seed), "id", "i"), F.lit(2))
+    bit = F.expr("shiftright(id, i) & 1") if exact else F.pmod(F.xxhash64(F.lit(seed), "id", "i"), F.lit(2))
     sums = spread.groupBy("id").agg(F.sum(F.when(bit == 1, F.col("d")).otherwise(-F.col("d"))).alias("s"))
     return sums.agg(F.lit(n).alias("n"), F.count("*").alias("permutations"), (F.count_if(F.abs("s") >= observed - 1e-9) / F.count("*")).alias("p"))
 
