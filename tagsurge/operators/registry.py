@@ -20,5 +20,5 @@ def register(name: str, query: Query, sql: str | None = None) -> None:
         ORACLES[name] = sql
 
 
-for _part in ("detector_queries", "burst_queries", "measure_queries"):
+for _part in ("detector_queries", "burst_queries", "measure_queries", "surface_queries"):
     importlib.import_module(f"tagsurge.operators.{_part}")
