@@ -36,7 +36,8 @@ from pyspark.sql import functions as F
 from tagsurge.llm.common import ship
 
 MAGIC = b"RPB1"
-MEMO_ENTRIES = 700_000
+#: Words kept ready, and encoded word bases in each of two generations: the older goes when the newer is full.
+MEMO_ENTRIES, BASE_ENTRIES = 450_000, 650_000
 #: A block closes once it holds so many ids.
 BLOCK_IDS = 2_000_000
 _NULL_ID = -(1 << 63)
@@ -61,13 +62,18 @@ class WordEncoder:
         self.kind = np.uint16 if self.library.get_vocab_size() < 1 << 16 else np.uint32
         self.memo: dict[str, bytes] = {}
         self.bases: dict[str, bytes] = {}
+        self.older: dict[str, bytes] = {}
 
     def _base(self, base: str) -> bytes:
         found = self.bases.get(base)
         if found is None:
-            if len(self.bases) >= MEMO_ENTRIES:
-                self.bases.clear()
-            found = self.bases[base] = self._whole(base)
+            if len(self.bases) >= BASE_ENTRIES:
+                self.older, self.bases = self.bases, {}
+            found = self.older.pop(base, None)
+            if found is None:
+                found = self._whole(base)
+            if len(base) <= 64:
+                self.bases[base] = found
         return found
 
     def _whole(self, text: str) -> bytes:
