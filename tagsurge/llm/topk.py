@@ -67,15 +67,17 @@ def block_lists(matrix: np.ndarray) -> np.ndarray:
     return np.ascontiguousarray(np.argsort(matrix, 0, kind="stable").T)
 
 
-def best_of_block(query: np.ndarray, own: np.ndarray, matrix: np.ndarray, lists: np.ndarray, k: int, first_depth: int = 64) -> tuple[np.ndarray, int]:
+def best_of_block(query: np.ndarray, own: np.ndarray, matrix: np.ndarray, lists: np.ndarray, k: int, first_depth: int = 256, floats: np.ndarray | None = None) -> tuple[np.ndarray, int]:
     """(rows that may be among the k best, depth read). ``own`` marks rows that are no candidates."""
     n, dim = matrix.shape
     used = np.flatnonzero(query)
     free = n - int(own.sum())
+    # Scores are whole numbers below 2^53, which doubles add without error.
     if free <= k or not len(used):
         return np.flatnonzero(~own), 0
     q = query[used].astype(np.float64)
     down = np.where((q > 0)[:, None], lists[used][:, ::-1], lists[used])
+    whole = matrix.astype(np.float64)[:, used] if floats is None else floats[:, used]
     last = q * matrix[down[:, -1], used]
     seen = np.zeros((len(used), n))
     total = np.zeros(n)
@@ -88,14 +90,19 @@ def best_of_block(query: np.ndarray, own: np.ndarray, matrix: np.ndarray, lists:
         np.put_along_axis(seen, at, 1.0, 1)
         depth, step = stop, stop
         came_to = q * matrix[down[:, depth - 1], used]
-        lower = total + last.sum() - last @ seen
-        upper = total + came_to.sum() - came_to @ seen
+        unseen = np.stack((last, came_to)) @ seen
+        lower, upper = total + last.sum() - unseen[0], total + came_to.sum() - unseen[1]
         lower[own] = upper[own] = -np.inf
         bar = np.partition(lower, n - k)[n - k]
         open_rows = np.flatnonzero(upper >= bar)
-        # Few rows left in question: their scores are settled below.
-        if len(open_rows) <= 4 * k:
+        # Few rows left in question: their final scores cost less than reading on.
+        if len(open_rows) <= max(4 * k, n // 8):
             break
+        # Bounds that hardly part the rows after a step will not do so soon: the lists are then
+        # read to their ends at once, which gives every row its final score.
+        if len(open_rows) > n // 2:
+            lower = upper = np.where(own, -np.inf, whole @ q)
+            bar, depth = np.partition(lower, n - k)[n - k], n
     return np.flatnonzero((upper >= bar) & ~own), depth
 
 
@@ -113,11 +120,11 @@ def top_k(vectors: DataFrame, queries: DataFrame, k: int, key: str = "vec_id", c
             for dim, ids, matrix, q_ids, q_matrix in zip(*(batch.column(c).to_pylist() for c in range(5)), strict=True):
                 if kept_ids != ids:
                     x = np.frombuffer(matrix, np.int64).reshape(-1, dim)
-                    kept_ids, kept = ids, (np.frombuffer(ids, np.int64), x, block_lists(x))
-                who, x, order = kept
+                    kept_ids, kept = ids, (np.frombuffer(ids, np.int64), x, block_lists(x), x.astype(np.float64))
+                who, x, order, floats = kept
                 out: list[list[np.ndarray]] = [[], [], []]
                 for name, q in zip(np.frombuffer(q_ids, np.int64), np.frombuffer(q_matrix, np.int64).reshape(-1, dim), strict=True):
-                    rows, _ = best_of_block(q, who == name, x, order, k)
+                    rows, _ = best_of_block(q, who == name, x, order, k, floats=floats)
                     score = x[rows] @ q
                     best = np.lexsort((who[rows], -score))[:k]
                     for column_, values in zip(out, (np.full(len(best), name), who[rows][best], score[best]), strict=True):
