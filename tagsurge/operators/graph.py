@@ -5,6 +5,8 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from tagsurge.plans.workers import let_workers_import
+
 
 def union_find(nodes: list, edges: list[tuple]) -> dict:
     """Smallest node of each node's component."""
@@ -29,6 +31,7 @@ def union_find(nodes: list, edges: list[tuple]) -> dict:
 def components(nodes: DataFrame, edges: DataFrame) -> DataFrame:
     """(e, node, component): smallest node reachable. Graphs of topics or bursty tags of one window
     have at most its tags as nodes, so one evaluation is a task's work; evaluations go apart."""
+    let_workers_import(nodes.sparkSession)
     kind = dict(nodes.dtypes)["node"]
     both = nodes.select("e", F.col("node").alias("a"), F.col("node").alias("b")).unionAll(edges.select("e", F.col("src").alias("a"), F.col("dst").alias("b")))
 

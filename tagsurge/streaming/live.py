@@ -112,6 +112,9 @@ def tag_histories(tagged: DataFrame, cfg: DetectorConfig, delay: str = "0 second
     """
     from pyspark.sql.streaming import StatefulProcessor
 
+    from tagsurge.plans.workers import let_workers_import
+
+    let_workers_import(tagged.sparkSession)
     rho, weights, least = cfg.rho, cfg.weights(), cfg.min_docs
 
     class History(StatefulProcessor):
