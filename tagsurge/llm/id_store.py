@@ -36,12 +36,14 @@ from pyspark.sql import functions as F
 from tagsurge.llm.common import ship
 
 MAGIC = b"RPB1"
-#: Words kept ready, and encoded word bases in each of two generations: the older goes when the newer is full.
-MEMO_ENTRIES, BASE_ENTRIES = 450_000, 650_000
+#: Words and word bases kept in each of two generations: the older goes when the newer is full.
+MEMO_ENTRIES, BASE_ENTRIES = 400_000, 600_000
 #: A block closes once it holds so many ids.
 BLOCK_IDS = 2_000_000
 _NULL_ID = -(1 << 63)
-_TAILED = re.compile(r"([a-z0-9]+)([.,;:!?*#$%&]+)")
+#: ASCII and Latin-1 letters: composed already, and lower-cased alike by Python and the library.
+_PLAIN = re.compile(r"[\x21-\x7e\xc0-\xd6\xd8-\xf6\xf8-\xff]+")
+_TAILED = re.compile(r"([a-z0-9\xdf-\xf6\xf8-\xff]+)([.,;:!?*#$%&]+)")
 #: Separators of str.split() that the vocabulary's pattern does not take for white space.
 _ODD_SPACE = re.compile("[\x1c-\x1f]")
 
@@ -50,7 +52,7 @@ class WordEncoder:
     """Ids by the tokenizers library, word by word with a bounded memo.
 
     The vocabulary's splitter never joins text across white space, so a text's ids are the ids of
-    its words in a row. An ASCII word is lower-cased and its trailing punctuation, a piece of its
+    its words in a row. A word of ASCII or Latin-1 letters is lower-cased and its trailing punctuation, a piece of its
     own for the splitter, is encoded apart: fewer distinct words reach the library.
     """
 
@@ -61,6 +63,7 @@ class WordEncoder:
         self.library = Tokenizer.from_file(path)
         self.kind = np.uint16 if self.library.get_vocab_size() < 1 << 16 else np.uint32
         self.memo: dict[str, bytes] = {}
+        self.older_memo: dict[str, bytes] = {}
         self.bases: dict[str, bytes] = {}
         self.older: dict[str, bytes] = {}
 
@@ -80,15 +83,17 @@ class WordEncoder:
         return np.array(self.library.encode(text, add_special_tokens=False).ids, self.kind).tobytes()
 
     def _word(self, word: str) -> bytes:
-        if word.isascii():
-            low = word.lower()
-            tailed = _TAILED.fullmatch(low)
-            ids = self._base(tailed[1]) + self._base(tailed[2]) if tailed else self._base(low)
-        else:
-            ids = self._base(word)
+        if len(self.memo) >= MEMO_ENTRIES:
+            self.older_memo, self.memo = self.memo, {}
+        ids = self.older_memo.pop(word, None)
+        if ids is None:
+            if _PLAIN.fullmatch(word):
+                low = word.lower()
+                tailed = _TAILED.fullmatch(low)
+                ids = self._base(tailed[1]) + self._base(tailed[2]) if tailed else self._base(low)
+            else:
+                ids = self._base(word)
         if len(word) <= 64:
-            if len(self.memo) >= MEMO_ENTRIES:
-                self.memo.clear()
             self.memo[word] = ids
         return ids
 
@@ -97,8 +102,8 @@ class WordEncoder:
             return np.empty(0, self.kind)
         if _ODD_SPACE.search(text):
             return np.frombuffer(self._whole(text), self.kind)
-        get, miss = self.memo.get, self._word
-        return np.frombuffer(b"".join([get(w) or miss(w) for w in text.split()]), self.kind)
+        miss = self._word
+        return np.frombuffer(b"".join([self.memo.get(w) or miss(w) for w in text.split()]), self.kind)
 
 
 _ENCODERS: dict[str, WordEncoder] = {}
@@ -140,13 +145,20 @@ def compress_ids(ids: np.ndarray, alphabet: int, rounds: int = 3, rules_a_round:
             frequent = frequent[np.argpartition(-counts[frequent], take - 1)[:take]]
         frequent = frequent[np.argsort(-counts[frequent], kind="stable")]
         chosen = ordered[starts[frequent]]
-        # Open table by a multiplicative hash; of two chosen pairs in a slot the more frequent stays.
-        shift = np.uint64(42)
-        slot = lambda k: (k.astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15)) >> shift
-        table = np.zeros(1 << 22, np.int32)
+        # Open table by a multiplicative hash, small enough for the cache; of two chosen pairs in a
+        # slot the more frequent stays, the other waits for the next round.
+        slot = lambda k: (k.astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15)) >> np.uint64(46)
+        table = np.zeros(1 << 18, np.int32)
         table[slot(chosen)[::-1]] = np.arange(len(chosen), 0, -1)
         number = table[slot(keys)]
-        number[(number > 0) & (chosen[number - 1] != keys)] = 0
+        hit = np.flatnonzero(number)
+        number[hit[chosen[number[hit] - 1] != keys[hit]]] = 0
+        # In a run of one id every second pair overlaps the one before it.
+        alike = np.flatnonzero(keys[1:] == keys[:-1]) + 1
+        if len(alike):
+            starts_run = np.concatenate(([True], alike[1:] != alike[:-1] + 1))
+            offset = alike - np.maximum.accumulate(np.where(starts_run, alike, 0)) + 1
+            number[alike[offset % 2 == 1]] = 0
         # Low numbers are frequent pairs. A place wins over equal ones to its right only.
         cost = np.where(number > 0, number, np.iinfo(np.int32).max)
         wins = number > 0
