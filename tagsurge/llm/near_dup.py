@@ -7,10 +7,12 @@ filed under every chunk with every single component left out: 32 keys. All pairs
 distance meet under a key; pairs at the similarity bound miss it with probability about 1e-6.
 
 Documents with equal shingle sets are one node from the start. Under a key each node is paired
-with the smallest node only; links are confirmed on the full sets. Keys whose nodes then still lie
-in different components get their remaining pairs, between components, tried in a second round, so
-a group of n copies costs about n pairs, and no link that joins two components is lost. The second
-round repeats until it finds no new link.
+with one hub only, the node that meets most others; links are confirmed on the full sets, so a group of n copies costs about n
+pairs. Nodes under a key that then still spans several components are compared once more: each is
+filed under its rarest shingles, so many that two similar sets share one, and pairs from different
+components that meet there are tried too. A passage that many documents share is no rare shingle of
+theirs, so it does not bring them together. All pairs between components that can be similar are
+tried in this one round, so no link that joins two components is lost.
 
 Defined results: a document of fewer words than a shingle has one shingle, all its words; a null
 or wordless text has an empty set, no link, and is a component of its own. Rows that repeat a
@@ -30,6 +32,8 @@ from pyspark.sql import functions as F
 from tagsurge.llm.common import connected_components, discard, materialise, ship
 
 COMPONENTS, CHUNK = 32, 4
+#: Nodes whose shingles are counted, and counts kept, to put rare shingles first.
+ORDER_NODES, ORDER_TOKENS = 2000, 200_000
 #: Signature distance beyond which a candidate is not compared: a pair at similarity 0.8 exceeds it once in 10^7.
 FARTHEST = 20
 _SEED = np.random.default_rng(20240229)
@@ -169,50 +173,101 @@ def _confirm(pairs: DataFrame, texts: DataFrame, words: int, percent: int) -> Da
     return both.select("a", "b", "text_a", "text_b").mapInArrow(run, "a bigint, b bigint")
 
 
-def near_duplicates(docs: DataFrame, words: int = 5, percent: int = 80, key: str = "doc_id", text: str = "text", max_rounds: int = 12) -> DataFrame:
+def _token_order(texts: DataFrame, words: int) -> tuple[np.ndarray, np.ndarray]:
+    """Shingles that are common among the nodes, sorted, and how common each is.
+
+    Counted on a bounded sample of nodes, and the commonest ``ORDER_TOKENS`` kept. It only decides
+    which shingles come first in a prefix; any order gives the same links.
+    """
+    share = min(1.0, ORDER_NODES / max(1, texts.count()))
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for t in batch.column(0).to_pylist():
+                yield pa.RecordBatch.from_arrays([pa.array(shingle_set(t, words).view(np.int64))], names=["token"])
+
+    chosen = texts.where(F.pmod(F.xxhash64("node"), F.lit(1 << 20)) < int(share * (1 << 20)))
+    counted = chosen.select("text").mapInArrow(run, "token bigint").groupBy("token").agg(F.count("*").alias("n")).where("n > 1")
+    rows = counted.orderBy(F.col("n").desc(), "token").limit(ORDER_TOKENS).collect()
+    token = np.array([r["token"] for r in rows], np.int64).view(np.uint64)
+    count = np.array([r["n"] for r in rows], np.int64)
+    order = np.argsort(token)
+    return token[order], count[order]
+
+
+def _prefixes(texts: DataFrame, words: int, percent: int) -> DataFrame:
+    """(token, node, component): each node's rarest shingles, so many that two sets of the similarity
+    asked for must share one of them (prefix filtering)."""
+    shared = texts.sparkSession.sparkContext.broadcast(_token_order(texts, words))
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        known, count = shared.value
+        for batch in batches:
+            tokens, nodes, places = [], [], []
+            for node, text, component in zip(*(batch.column(k).to_pylist() for k in range(3)), strict=True):
+                s = shingle_set(text, words)
+                n = len(s) + percent * len(s) // -100 + 1
+                if len(known):
+                    at = np.minimum(np.searchsorted(known, s), len(known) - 1)
+                    s = s[np.argsort(np.where(known[at] == s, count[at], 0), kind="stable")]
+                tokens.append(s[:n].view(np.int64))
+                nodes += [node] * n
+                places += [component] * n
+            if tokens:
+                yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(tokens)), pa.array(nodes, pa.int64()), pa.array(places, pa.int64())], names=["token", "node", "component"])
+
+    return texts.select("node", "text", "component").mapInArrow(run, "token bigint, node bigint, component bigint")
+
+
+def near_duplicates(docs: DataFrame, words: int = 5, percent: int = 80, key: str = "doc_id", text: str = "text") -> DataFrame:
     """(key, n_shingles, component_id, kept) a document; see the module's text."""
     ship(docs.sparkSession)
     features = materialise(document_features(docs, words, key, text), "features")
     nodes = features.where("set_digest is not null").groupBy("set_digest").agg(F.min(F.struct(F.col(key).alias("node"), "n_shingles", "sig", "keys")).alias("x"))
     nodes = materialise(nodes.select("set_digest", "x.node", "x.n_shingles", "x.sig", "x.keys"), "nodes")
     filed = nodes.select("node", F.explode("keys").alias("k"))
-    shared = filed.groupBy("k").agg(F.count("*").alias("n"), F.min("node").alias("hub")).where("n > 1").select("k", "hub")
-    shared = materialise(shared, "shared-keys")
-    members = materialise(filed.join(shared, "k").select("k", "hub", "node"), "members")
+    shared = materialise(filed.groupBy("k").agg(F.count("*").alias("n")).where("n > 1"), "shared-keys")
+    members = materialise(filed.join(shared, "k"), "members")
+    # The hub of a key is its node that meets most others under all its keys: an original meets all
+    # its edited copies, where two copies may be too far apart to be linked themselves.
+    met = members.groupBy("node").agg(F.sum("n").alias("met"))
+    hubs = members.join(met, "node").groupBy("k").agg((-F.max(F.struct("met", (-F.col("node")).alias("minus")))["minus"]).alias("hub"))
+    members = materialise(members.join(materialise(hubs, "hubs"), "k").select("k", "hub", "node"), "members")
     about = nodes.select("node", "n_shingles", "sig")
     side = {s: about.select(F.col("node").alias(s), F.col("n_shingles").alias(f"n_{s}"), F.col("sig").alias(f"sig_{s}")) for s in "ab"}
     pairs = members.where("hub <> node").select(F.col("hub").alias("a"), F.col("node").alias("b")).distinct()
+    pairs = pairs.join(pairs.select(F.col("b").alias("a"), F.col("a").alias("b")).where("a < b"), ["a", "b"], "left_anti")
     tried = materialise(_near_enough(pairs.join(side["b"], "b").join(side["a"], "a"), percent), "pairs")
     source = docs.select(F.col(key).cast("bigint").alias("node"), F.col(text).alias("text")).where("text is not null")
-    links = component = None
-    for _ in range(max_rounds):
-        found = materialise(_confirm(tried, _of(source, tried), words, percent), "links")
-        if links is not None and found.isEmpty():
-            break
-        links = found if links is None else links.unionAll(found)
-        if component is not None:
+    links = materialise(_confirm(tried, _of(source, tried), words, percent), "links")
+    component = materialise(_components(links), "component")
+    # The exact rest: nodes under a shared key that lie in different components.
+    placed = members.select("k", "node").join(component, "node", "left").withColumn("component", F.coalesce("component", "node"))
+    mixed = placed.groupBy("k").agg(F.min("component").alias("lo"), F.max("component").alias("hi")).where("lo < hi").select("k")
+    rest = materialise(placed.join(mixed, "k").select("node", "component").distinct(), "rest")
+    filed_again = _prefixes(source.join(rest, "node").select("node", "text", "component").dropDuplicates(["node"]), words, percent)
+    filed_again = materialise(filed_again.join(about, "node"), "prefixes")
+    left, right = (filed_again.select("token", F.col("node").alias(s), F.col("component").alias(f"c_{s}"), F.col("n_shingles").alias(f"n_{s}"), F.col("sig").alias(f"sig_{s}")) for s in "ab")
+    across = left.join(right, "token").where((F.col("a") < F.col("b")) & (F.col("c_a") != F.col("c_b")) & (F.least("n_a", "n_b") * 100 >= F.greatest("n_a", "n_b") * percent))
+    near = _near_enough(across.select("a", "b", "n_a", "n_b", "sig_a", "sig_b"), percent).distinct()
+    before = tried.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b"))
+    tried = materialise(near.join(before, ["a", "b"], "left_anti"), "pairs")
+    discard(rest, filed_again)
+    if not tried.isEmpty():
+        more = materialise(_confirm(tried, _of(source, tried), words, percent), "links")
+        if not more.isEmpty():
             discard(component)
-        component = materialise(connected_components(links.select(F.col("a").alias("src"), F.col("b").alias("dst"))), "component")
-        # The exact rest: pairs under a shared key that lie in different components.
-        placed = members.select("k", "node").join(component, "node", "left").withColumn("component", F.coalesce("component", "node"))
-        mixed = placed.groupBy("k").agg(F.min("component").alias("lo"), F.max("component").alias("hi")).where("lo < hi").select("k")
-        rest = materialise(placed.join(mixed, "k"), "rest")
-        left, right = (rest.select("k", F.col("node").alias(s), F.col("component").alias(f"c_{s}")) for s in "ab")
-        across = left.join(side["a"], "a").join(right.join(side["b"], "b"), "k").where((F.col("c_a") < F.col("c_b")) & (F.least("n_a", "n_b") * 100 >= F.greatest("n_a", "n_b") * percent))
-        across = across.select(F.least("a", "b").alias("a2"), F.greatest("a", "b").alias("b2"), "n_a", "n_b", F.when(F.col("a") < F.col("b"), F.col("sig_a")).otherwise(F.col("sig_b")).alias("s1"), F.when(F.col("a") < F.col("b"), F.col("sig_b")).otherwise(F.col("sig_a")).alias("s2"))
-        fresh = across.dropDuplicates(["a2", "b2"]).toDF("a", "b", "n_a", "n_b", "sig_a", "sig_b").join(tried, ["a", "b"], "left_anti")
-        tried = materialise(_near_enough(fresh, percent), "pairs")
-        discard(rest)
-        if tried.isEmpty():
-            break
-    else:
-        raise RuntimeError(f"links between components still turn up after {max_rounds} rounds")
+            component = materialise(_components(links.unionAll(more)), "component")
     whole = nodes.select("set_digest", "node").join(component, "node", "left").select("set_digest", F.coalesce("component", "node").alias("component_id"))
     placed = features.where("set_digest is not null").select(key, "n_shingles", "set_digest").join(whole, "set_digest").select(key, "n_shingles", "component_id")
     lone = features.where("set_digest is null").select(key, "n_shingles", F.col(key).alias("component_id"))
     return placed.unionAll(lone).withColumn("kept", F.col(key) == F.col("component_id"))
 
 
+def _components(links: DataFrame) -> DataFrame:
+    return connected_components(links.select(F.col("a").alias("src"), F.col("b").alias("dst")))
+
+
 def _of(source: DataFrame, pairs: DataFrame) -> DataFrame:
     """Texts of the nodes in ``pairs``, one row a node."""
     ids = pairs.select(F.col("a").alias("node")).unionAll(pairs.select(F.col("b").alias("node"))).distinct()
