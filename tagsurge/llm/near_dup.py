@@ -34,11 +34,17 @@ from tagsurge.llm.common import connected_components, discard, materialise, ship
 COMPONENTS, CHUNK = 32, 4
 #: Nodes whose shingles are counted, and counts kept, to put rare shingles first.
 ORDER_NODES, ORDER_TOKENS = 2000, 200_000
-#: Signature distance beyond which a candidate is not compared: a pair at similarity 0.8 exceeds it once in 10^7.
-FARTHEST = 20
+#: Components that may differ in a candidate's signatures: a pair at similarity 0.8 exceeds it once in a million.
+FARTHEST = 18
+#: Bits of a sketch, and how many of them may differ: a pair at similarity 0.8 exceeds it once in a million.
+SKETCH_BITS, FARTHEST_BITS = 256, 51
+#: Nodes of a block when sets are compared.
+BLOCK = 128
 _SEED = np.random.default_rng(20240229)
 _MULTIPLIERS = (_SEED.integers(1, 1 << 63, COMPONENTS, dtype=np.uint64) << np.uint64(1)) | np.uint64(1)
 _OFFSETS = _SEED.integers(0, 1 << 63, COMPONENTS, dtype=np.uint64)
+_SKETCH_MULTIPLIERS = (_SEED.integers(1, 1 << 63, SKETCH_BITS, dtype=np.uint64) << np.uint64(1)) | np.uint64(1)
+_SKETCH_OFFSETS = _SEED.integers(0, 1 << 63, SKETCH_BITS, dtype=np.uint64)
 _BYTE_CODES = _SEED.integers(1, 1 << 63, 256, dtype=np.uint64)
 _BYTE_CODES[65:91] = _BYTE_CODES[97:123]
 _SPACES = np.zeros(256, bool)
@@ -150,27 +156,41 @@ def _near_enough(pairs: DataFrame, percent: int) -> DataFrame:
 
 
 def _confirm(pairs: DataFrame, texts: DataFrame, words: int, percent: int) -> DataFrame:
-    """Of (a, b) pairs those whose full shingle sets reach the similarity. ``texts``: (node, text), a row a node.
+    """Of distinct (a, b) pairs those whose full shingle sets reach the similarity. ``texts``: (node, text), a row a node.
 
-    The second text of a pair travels once a pair, the first once a node; rows come sorted by the
-    first, whose set is kept for the run.
+    Nodes with one smallest partner form a family, a family of many nodes several blocks by a hash,
+    and a pair belongs to its two blocks. A text travels once for each couple of blocks it has
+    pairs in, not once a pair, and its set is made once there.
     """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        last, set_a = None, None
+        place, sets = None, {}
         for batch in batches:
-            ok = []
-            for a, text_a, text_b in zip(*(batch.column(k).to_pylist() for k in (0, 2, 3)), strict=True):
-                if a != last:
-                    last, set_a = a, shingle_set(text_a, words)
-                set_b = shingle_set(text_b, words)
-                both = len(np.intersect1d(set_a, set_b, assume_unique=True))
-                ok.append(100 * both >= percent * (len(set_a) + len(set_b) - both) and both > 0)
-            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1)], names=["a", "b"]).filter(pa.array(ok, pa.bool_()))
-
-    second = pairs.join(texts.select(F.col("node").alias("b"), F.col("text").alias("text_b")), "b").select("a", "b", "text_b")
-    both = second.join(texts.select(F.col("node").alias("a"), F.col("text").alias("text_a")), "a")
-    return both.select("a", "b", "text_a", "text_b").mapInArrow(run, "a bigint, b bigint")
+            left, right = [], []
+            for g, a, b, text in zip(*(batch.column(k).to_pylist() for k in range(4)), strict=True):
+                if g != place:
+                    place, sets = g, {}
+                if b is None:
+                    sets[a] = shingle_set(text, words)
+                    continue
+                x, y = sets[a], sets[b]
+                both = len(x) + len(y) - len(np.union1d(x, y))
+                if both and 100 * both >= percent * (len(x) + len(y) - both):
+                    left.append(a)
+                    right.append(b)
+            yield pa.RecordBatch.from_arrays([pa.array(left, pa.int64()), pa.array(right, pa.int64())], names=["a", "b"])
+
+    ends = pairs.select(F.col("a").alias("node"), F.col("b").alias("other")).unionAll(pairs.select(F.col("b").alias("node"), F.col("a").alias("other")))
+    family = ends.groupBy("node").agg(F.least("node", F.min("other")).alias("family"))
+    blocks = F.ceil(F.col("n") / BLOCK).cast("bigint")
+    block = family.join(family.groupBy("family").agg(F.count("*").alias("n")), "family").select("node", F.xxhash64("family", F.pmod(F.xxhash64("node"), blocks)).alias("block"))
+    block = materialise(block, "blocks")
+    placed = pairs.join(block.toDF("a", "block_a"), "a").join(block.toDF("b", "block_b"), "b")
+    placed = materialise(placed.select(F.xxhash64(F.least("block_a", "block_b"), F.greatest("block_a", "block_b")).alias("g"), "a", "b"), "placed")
+    wanted = placed.select("g", F.col("a").alias("node")).unionAll(placed.select("g", F.col("b").alias("node"))).distinct()
+    rows = wanted.join(texts, "node").select("g", F.col("node").alias("a"), F.lit(None).cast("bigint").alias("b"), "text")
+    rows = rows.unionAll(placed.select("g", "a", "b", F.lit(None).cast("string").alias("text")))
+    return rows.repartition("g").sortWithinPartitions("g", F.col("b").asc_nulls_first()).mapInArrow(run, "a bigint, b bigint")
 
 
 def _token_order(texts: DataFrame, words: int) -> tuple[np.ndarray, np.ndarray]:
@@ -195,28 +215,43 @@ def _token_order(texts: DataFrame, words: int) -> tuple[np.ndarray, np.ndarray]:
     return token[order], count[order]
 
 
+def sketch(shingles: np.ndarray) -> np.ndarray:
+    """One bit of each of 256 minima, as four 64-bit integers."""
+    low = np.full(SKETCH_BITS, np.iinfo(np.uint64).max, np.uint64)
+    for at in range(0, len(shingles), 256):
+        np.minimum(low, (shingles[at : at + 256, None] * _SKETCH_MULTIPLIERS + _SKETCH_OFFSETS).min(0), out=low)
+    return np.packbits((_mix(low) & np.uint64(1)).astype(bool)).view(np.int64)
+
+
 def _prefixes(texts: DataFrame, words: int, percent: int) -> DataFrame:
-    """(token, node, component): each node's rarest shingles, so many that two sets of the similarity
-    asked for must share one of them (prefix filtering)."""
+    """(token, node, component, n, s0..s3): each node's rarest shingles, so many that two sets of the
+    similarity asked for must share one of them (prefix filtering), with its size and sketch."""
     shared = texts.sparkSession.sparkContext.broadcast(_token_order(texts, words))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         known, count = shared.value
         for batch in batches:
-            tokens, nodes, places = [], [], []
             for node, text, component in zip(*(batch.column(k).to_pylist() for k in range(3)), strict=True):
                 s = shingle_set(text, words)
+                if not len(s):
+                    continue
+                fixed = [node, component, len(s), *sketch(s)]
                 n = len(s) + percent * len(s) // -100 + 1
                 if len(known):
                     at = np.minimum(np.searchsorted(known, s), len(known) - 1)
                     s = s[np.argsort(np.where(known[at] == s, count[at], 0), kind="stable")]
-                tokens.append(s[:n].view(np.int64))
-                nodes += [node] * n
-                places += [component] * n
-            if tokens:
-                yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(tokens)), pa.array(nodes, pa.int64()), pa.array(places, pa.int64())], names=["token", "node", "component"])
+                columns = [pa.array(s[:n].view(np.int64)), *(pa.array(np.full(len(s[:n]), x, np.int64)) for x in fixed)]
+                yield pa.RecordBatch.from_arrays(columns, names=["token", "node", "component", "n", "s0", "s1", "s2", "s3"])
+
+    return texts.select("node", "text", "component").mapInArrow(run, "token bigint, node bigint, component bigint, n bigint, s0 bigint, s1 bigint, s2 bigint, s3 bigint")
 
-    return texts.select("node", "text", "component").mapInArrow(run, "token bigint, node bigint, component bigint")
+
+def _across(filed: DataFrame, percent: int) -> DataFrame:
+    """Distinct (a, b) pairs of different components that share a prefix shingle and whose sizes and sketches allow the similarity."""
+    left, right = (filed.select("token", *(F.col(c).alias(f"{c}_{s}") for c in filed.columns if c != "token")) for s in "ab")
+    apart = sum((F.bit_count(F.col(f"s{k}_a").bitwiseXOR(F.col(f"s{k}_b"))) for k in range(1, 4)), F.bit_count(F.col("s0_a").bitwiseXOR(F.col("s0_b"))))
+    able = (F.col("node_a") < F.col("node_b")) & (F.col("component_a") != F.col("component_b")) & (F.least("n_a", "n_b") * 100 >= F.greatest("n_a", "n_b") * percent)
+    return left.join(right, "token").where(able & (apart <= FARTHEST_BITS)).select(F.col("node_a").alias("a"), F.col("node_b").alias("b")).distinct()
 
 
 def near_duplicates(docs: DataFrame, words: int = 5, percent: int = 80, key: str = "doc_id", text: str = "text") -> DataFrame:
@@ -239,25 +274,25 @@ def near_duplicates(docs: DataFrame, words: int = 5, percent: int = 80, key: str
     pairs = pairs.join(pairs.select(F.col("b").alias("a"), F.col("a").alias("b")).where("a < b"), ["a", "b"], "left_anti")
     tried = materialise(_near_enough(pairs.join(side["b"], "b").join(side["a"], "a"), percent), "pairs")
     source = docs.select(F.col(key).cast("bigint").alias("node"), F.col(text).alias("text")).where("text is not null")
-    links = materialise(_confirm(tried, _of(source, tried), words, percent), "links")
+    # Texts of all that meet another node anywhere, brought out of the table once for both rounds.
+    texts = source.join(members.select("node").distinct(), "node", "left_semi").dropDuplicates(["node"])
+    texts = materialise(texts, "texts")
+    links = materialise(_confirm(tried, texts, words, percent), "links")
     component = materialise(_components(links), "component")
     # The exact rest: nodes under a shared key that lie in different components.
     placed = members.select("k", "node").join(component, "node", "left").withColumn("component", F.coalesce("component", "node"))
     mixed = placed.groupBy("k").agg(F.min("component").alias("lo"), F.max("component").alias("hi")).where("lo < hi").select("k")
     rest = materialise(placed.join(mixed, "k").select("node", "component").distinct(), "rest")
-    filed_again = _prefixes(source.join(rest, "node").select("node", "text", "component").dropDuplicates(["node"]), words, percent)
-    filed_again = materialise(filed_again.join(about, "node"), "prefixes")
-    left, right = (filed_again.select("token", F.col("node").alias(s), F.col("component").alias(f"c_{s}"), F.col("n_shingles").alias(f"n_{s}"), F.col("sig").alias(f"sig_{s}")) for s in "ab")
-    across = left.join(right, "token").where((F.col("a") < F.col("b")) & (F.col("c_a") != F.col("c_b")) & (F.least("n_a", "n_b") * 100 >= F.greatest("n_a", "n_b") * percent))
-    near = _near_enough(across.select("a", "b", "n_a", "n_b", "sig_a", "sig_b"), percent).distinct()
+    filed_again = materialise(_prefixes(texts.join(rest, "node"), words, percent), "prefixes")
     before = tried.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b"))
-    tried = materialise(near.join(before, ["a", "b"], "left_anti"), "pairs")
+    tried = materialise(_across(filed_again, percent).join(before, ["a", "b"], "left_anti"), "pairs")
     discard(rest, filed_again)
     if not tried.isEmpty():
-        more = materialise(_confirm(tried, _of(source, tried), words, percent), "links")
+        more = materialise(_confirm(tried, texts, words, percent), "links")
         if not more.isEmpty():
             discard(component)
             component = materialise(_components(links.unionAll(more)), "component")
+    discard(texts)
     whole = nodes.select("set_digest", "node").join(component, "node", "left").select("set_digest", F.coalesce("component", "node").alias("component_id"))
     placed = features.where("set_digest is not null").select(key, "n_shingles", "set_digest").join(whole, "set_digest").select(key, "n_shingles", "component_id")
     lone = features.where("set_digest is null").select(key, "n_shingles", F.col(key).alias("component_id"))
@@ -268,12 +303,6 @@ def _components(links: DataFrame) -> DataFrame:
     return connected_components(links.select(F.col("a").alias("src"), F.col("b").alias("dst")))
 
 
-def _of(source: DataFrame, pairs: DataFrame) -> DataFrame:
-    """Texts of the nodes in ``pairs``, one row a node."""
-    ids = pairs.select(F.col("a").alias("node")).unionAll(pairs.select(F.col("b").alias("node"))).distinct()
-    return source.join(ids, "node", "left_semi").dropDuplicates(["node"])
-
-
 def one_of_each(docs: DataFrame, words: int = 5, percent: int = 80, key: str = "doc_id", text: str = "text") -> DataFrame:
     """The document with the smallest id of each component; columns as they are.
 
