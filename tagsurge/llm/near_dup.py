@@ -33,7 +33,7 @@ from tagsurge.llm.common import connected_components, discard, materialise, ship
 
 COMPONENTS, CHUNK = 32, 4
 #: Nodes whose shingles are counted, and counts kept, to put rare shingles first.
-ORDER_NODES, ORDER_TOKENS = 2000, 200_000
+ORDER_NODES, ORDER_TOKENS = 10_000, 200_000
 #: Components that may differ in a candidate's signatures: a pair at similarity 0.8 exceeds it once in a million.
 FARTHEST = 18
 #: Bits of a sketch, and how many of them may differ: a pair at similarity 0.8 exceeds it once in a million.
@@ -224,8 +224,9 @@ def sketch(shingles: np.ndarray) -> np.ndarray:
 
 
 def _prefixes(texts: DataFrame, words: int, percent: int) -> DataFrame:
-    """(token, node, component, n, s0..s3): each node's rarest shingles, so many that two sets of the
-    similarity asked for must share one of them (prefix filtering), with its size and sketch."""
+    """(token, node, component, n, ahead, s0..s3): each node's rarest shingles, so many that two sets of the
+    similarity asked for must share one of them (prefix filtering), with its size, how many of its
+    shingles are as common or more, and its sketch."""
     shared = texts.sparkSession.sparkContext.broadcast(_token_order(texts, words))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -240,17 +241,22 @@ def _prefixes(texts: DataFrame, words: int, percent: int) -> DataFrame:
                 if len(known):
                     at = np.minimum(np.searchsorted(known, s), len(known) - 1)
                     s = s[np.argsort(np.where(known[at] == s, count[at], 0), kind="stable")]
-                columns = [pa.array(s[:n].view(np.int64)), *(pa.array(np.full(len(s[:n]), x, np.int64)) for x in fixed)]
-                yield pa.RecordBatch.from_arrays(columns, names=["token", "node", "component", "n", "s0", "s1", "s2", "s3"])
+                columns = [pa.array(s[:n].view(np.int64)), pa.array(len(s) - np.arange(len(s[:n]))), *(pa.array(np.full(len(s[:n]), x, np.int64)) for x in fixed)]
+                yield pa.RecordBatch.from_arrays(columns, names=["token", "ahead", "node", "component", "n", "s0", "s1", "s2", "s3"])
 
-    return texts.select("node", "text", "component").mapInArrow(run, "token bigint, node bigint, component bigint, n bigint, s0 bigint, s1 bigint, s2 bigint, s3 bigint")
+    return texts.select("node", "text", "component").mapInArrow(run, "token bigint, ahead bigint, node bigint, component bigint, n bigint, s0 bigint, s1 bigint, s2 bigint, s3 bigint")
 
 
 def _across(filed: DataFrame, percent: int) -> DataFrame:
-    """Distinct (a, b) pairs of different components that share a prefix shingle and whose sizes and sketches allow the similarity."""
+    """Distinct (a, b) pairs of different components that share a prefix shingle and can be similar enough.
+
+    Under its first shared shingle a pair has all it shares still ahead in both sets, so a pair of
+    the similarity asked for passes there. Copies with many edits of their own have those first, and
+    too little ahead when they come to what they share.
+    """
     left, right = (filed.select("token", *(F.col(c).alias(f"{c}_{s}") for c in filed.columns if c != "token")) for s in "ab")
     apart = sum((F.bit_count(F.col(f"s{k}_a").bitwiseXOR(F.col(f"s{k}_b"))) for k in range(1, 4)), F.bit_count(F.col("s0_a").bitwiseXOR(F.col("s0_b"))))
-    able = (F.col("node_a") < F.col("node_b")) & (F.col("component_a") != F.col("component_b")) & (F.least("n_a", "n_b") * 100 >= F.greatest("n_a", "n_b") * percent)
+    able = (F.col("node_a") < F.col("node_b")) & (F.col("component_a") != F.col("component_b")) & (F.least("ahead_a", "ahead_b") * (100 + percent) >= (F.col("n_a") + F.col("n_b")) * percent)
     return left.join(right, "token").where(able & (apart <= FARTHEST_BITS)).select(F.col("node_a").alias("a"), F.col("node_b").alias("b")).distinct()
 
 
