@@ -17,7 +17,7 @@ from pyspark.sql import functions as F
 from tagsurge.llm.common import materialise
 from tagsurge.llm.decontaminate import without_leaks
 from tagsurge.llm.near_dup import one_of_each
-from tagsurge.llm.piece_codec import decode_pieces, encode_pieces
+from tagsurge.llm.piece_codec import round_trip
 from tagsurge.llm.suffix_dedup import without_repeats
 from tagsurge.llm.toxicity import fit_toxicity, without_toxic
 
@@ -49,8 +49,7 @@ def decontaminate(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFram
 
 def sentencepiece(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """doc_id, ids, their number, and the text they decode to."""
-    path = _tokenizer_assets.path("piece_bpe_32k.model")
-    return decode_pieces(encode_pieces(docs.select("doc_id", "text"), path).select("doc_id", "ids", "n_tokens"), path)
+    return round_trip(docs, _tokenizer_assets.path("piece_bpe_32k.model"))
 
 
 STAGES = [

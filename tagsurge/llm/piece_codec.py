@@ -280,6 +280,24 @@ def decode_pieces(encoded: DataFrame, path: str, ids: str = "ids", out: str = "d
     return encoded.select(*keep).mapInArrow(run, f"{kinds}, `{out}` string")
 
 
+def round_trip(docs: DataFrame, path: str, key: str = "doc_id", text: str = "text") -> DataFrame:
+    """(key, ids, n_tokens, decoded) a document, encoded and decoded in one pass: one codec a worker, few rows at a time."""
+    ship(docs.sparkSession)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        c = codec(path)
+        for batch in batches:
+            for at in range(0, len(batch), 256):
+                part = batch.slice(at, 256)
+                ids = [c.encode(t) for t in part.column(1).to_pylist()]
+                yield pa.RecordBatch.from_arrays(
+                    [part.column(0), pa.array(ids, pa.list_(pa.int32())), pa.array([len(x) for x in ids], pa.int64()), pa.array([c.decode(x) for x in ids], pa.string())],
+                    names=[key, "ids", "n_tokens", "decoded"],
+                )
+
+    return docs.select(key, text).mapInArrow(run, f"`{key}` {docs.schema[key].dataType.simpleString()}, ids array<int>, n_tokens bigint, decoded string")
+
+
 def round_trip_digests(docs: DataFrame, path: str, key: str = "doc_id", text: str = "text") -> DataFrame:
     """Encode, decode and digest in one pass, so that ids need not travel: the contract's columns."""
     ship(docs.sparkSession)

@@ -38,7 +38,7 @@ def nothing(docs):
 def test_pieces_equal_the_library(spark, docs, nothing):
     import sentencepiece
 
-    from tagsurge.llm.piece_codec import PieceCodec, decode_pieces, encode_pieces, round_trip_digests
+    from tagsurge.llm.piece_codec import PieceCodec, decode_pieces, encode_pieces, round_trip, round_trip_digests
 
     path = _tokenizer_assets.path("piece_bpe_32k.model")
     library, own = sentencepiece.SentencePieceProcessor(model_file=path), PieceCodec(path)
@@ -50,6 +50,8 @@ def test_pieces_equal_the_library(spark, docs, nothing):
         assert own.encode(t) == ids
         assert own.decode(ids) == library.decode(ids)
     back = decode_pieces(encode_pieces(docs, path), path).collect()
+    at_once = {r.doc_id: (r.ids, r.decoded) for r in round_trip(docs, path).collect()}
+    assert at_once == {r.doc_id: (r.ids, r.decoded) for r in back}
     assert all(r.decoded == library.decode(library.encode(r.text or "")) for r in back)
     for r in round_trip_digests(docs, path).collect():
         ids = library.encode(dict(TEXTS)[r.doc_id] or "")
