@@ -6,25 +6,29 @@ when some stretch of the document is within ``share * n`` word edits of the item
 Windows of an item's size are compared by an embedding that turns edit distance into Hamming
 distance: a random walk copies the current word to the output and moves on, or stays, by a random
 bit of (step, word); two walks with the same bits fall into step again after an edit. Repeated
-draws of a few output places are the hash functions of a bit-sampling LSH; repetitions are enough
-for the target recall at the largest distance allowed. Windows that share a hash with the item are
-then verified by the exact edit distance.
+draws of a few output places are the hash functions of a bit-sampling LSH. How often a hash agrees
+at the largest distance allowed is measured on edited copies of random words for the item's length,
+and repetitions follow from the worst copy and the target recall; where they would be more than
+``MOST_REPEATS``, or the item is longer than ``LONGEST_MEASURED``, every candidate goes to the exact
+distance. Windows that share a hash with the item are then verified by the exact edit distance.
 
 Only windows that can match at all are embedded. Cut into one piece more than the edits allowed,
 an item keeps at least one piece whole, so every match holds a piece's first words at a known
-offset; and it holds all words of the item but the edited ones. Both tests lose no match.
+offset (as many words as the item's shortest piece has, ``PIECE`` at most); and it holds all words
+of the item but the edited ones. Both tests lose no match.
 
 The items are a table of bounded size a block: they are gathered in blocks of ``BLOCK_BYTES`` of
 text, each shipped to all tasks, as many blocks as the table needs.
 
-Defined results: null texts hold nothing; items without ``LEAST_WORDS`` words take no part; items
-that repeat an item_id count as one item each and report under that id.
+Defined results: null texts hold nothing; items without a word take no part, and items too short
+for an edit are held by texts that have them word for word; items that repeat an item_id count as one item each and report under that id.
 """
 
 from __future__ import annotations
 
 from collections.abc import Iterator
 from dataclasses import dataclass, field
+from functools import cache
 
 import numpy as np
 import pyarrow as pa
@@ -35,15 +39,18 @@ from tagsurge.llm.common import ship
 from tagsurge.llm.near_dup import _mix, word_hashes
 
 BLOCK_BYTES = 32 << 20
-LEAST_WORDS = 8
 PIECE = 4
 STRETCH = 3
+MOST_REPEATS = 512
+LONGEST_MEASURED = 160
 _PAD = np.uint64(0)
 
 
-def repetitions(target: float, agreement: float, sampled: int) -> int:
-    """How many hash functions of ``sampled`` places reach the target recall at this share of agreeing places."""
-    return max(1, int(np.ceil(np.log(1 - target) / np.log(1 - agreement**sampled))))
+def repetitions(target: float, agreement: float) -> int:
+    """How many hash functions reach the target recall where each agrees this often."""
+    if agreement >= 1:
+        return 1
+    return max(1, int(np.ceil(np.log(1 - target) / np.log(1 - agreement)))) if agreement > 0 else MOST_REPEATS + 1
 
 
 def walk(words: np.ndarray, lengths: np.ndarray, steps: int, seeds: np.ndarray, places: np.ndarray) -> np.ndarray:
@@ -66,6 +73,33 @@ def walk(words: np.ndarray, lengths: np.ndarray, steps: int, seeds: np.ndarray,
     return out
 
 
+@cache
+def measured_agreement(n: int, limit: int, sampled: int, copies: int = 24, trials: int = 128, seed: int = 11) -> float:
+    """Least share of hash functions, over edited copies of random words, on which some window agrees.
+
+    Copies have ``limit`` edits: substitutions spread evenly or at random, insertions and deletions, or all three.
+    """
+    rng = np.random.default_rng(seed)
+    seeds = rng.integers(1, 1 << 63, trials, dtype=np.uint64) | np.uint64(1)
+    places = (rng.random((trials, sampled)) * STRETCH * n).astype(np.int64)
+    item = rng.integers(1, 1 << 63, n, dtype=np.uint64)
+    own = walk(item[None, :], np.array([n]), STRETCH * n, seeds, places)
+    starts = np.arange(2 * limit + 1)
+    least = 1.0
+    for c in range(copies):
+        copy = item.tolist()
+        for e in range(limit):
+            at = (2 * e + 1) * n // (2 * limit) if c % 4 == 0 else int(rng.integers(len(copy)))
+            kind = (0, 0, 1 + int(rng.integers(2)), int(rng.integers(3)))[c % 4]
+            copy[at : at + (kind != 1)] = [] if kind == 2 else [int(rng.integers(1, 1 << 63))]
+        around = [rng.integers(1, 1 << 63, size, dtype=np.uint64) for size in (limit, n + limit)]
+        text = np.concatenate((around[0], np.array(copy, np.uint64), around[1]))
+        windows = text[starts[:, None] + np.arange(n)[None, :]]
+        met = walk(windows, np.full(len(starts), n), STRETCH * n, seeds, places) == own
+        least = min(least, float(met.any(1).mean()))
+    return least
+
+
 def edits_within(item: np.ndarray, text: np.ndarray) -> tuple[int, int]:
     """Fewest word edits that turn the item into some stretch of the text, and where that stretch ends."""
     steps = np.arange(len(text) + 1)
@@ -89,73 +123,97 @@ class ItemIndex:
     sampled: int
     recall: float
     seed: int = 3
-    table: dict[int, list[tuple[int, int]]] = field(default_factory=dict)
+    tables: dict[int, dict[int, list[tuple[int, int]]]] = field(default_factory=dict)
 
     def __post_init__(self):
         self.limits = [int(self.share * len(w)) for w in self.words]
         for k, w in enumerate(self.words):
             pieces = self.limits[k] + 1
+            size = min(PIECE, len(w) // pieces)
+            table = self.tables.setdefault(size, {})
             for p in range(pieces):
                 at = p * len(w) // pieces
-                self.table.setdefault(int(self.grams(w[at : at + PIECE])[0]), []).append((k, at))
-        self.grams_sorted = np.array(sorted(self.table), np.uint64)
-        self.bits = np.zeros(1 << 22, bool)
-        self.bits[(self.grams_sorted >> np.uint64(42)).astype(np.int64)] = True
+                table.setdefault(int(self.grams(w[at : at + size], size)[0]), []).append((k, at))
+        self.sorted = {size: np.array(sorted(table), np.uint64) for size, table in self.tables.items()}
+        self.bits = {size: np.zeros(1 << 22, bool) for size in self.tables}
+        for size, grams in self.sorted.items():
+            self.bits[size][(grams >> np.uint64(42)).astype(np.int64)] = True
         rng = np.random.default_rng(self.seed)
-        # A word edit changes about STRETCH places of a walk of STRETCH places a word.
-        agree = 1 - self.share
-        self.repeats = repetitions(self.recall, agree, self.sampled)
-        self.seeds = rng.integers(1, 1 << 63, self.repeats, dtype=np.uint64) | np.uint64(1)
-        self.draws = rng.random((self.repeats, self.sampled))
+        self.repeats = {n: self._repeats(n) for n in {len(w) for w in self.words}}
+        most = max(self.repeats.values(), default=0)
+        self.seeds = rng.integers(1, 1 << 63, most, dtype=np.uint64) | np.uint64(1)
+        self.draws = rng.random((most, self.sampled))
         self.hashes: dict[int, np.ndarray] = {}
 
+    def _repeats(self, n: int) -> int:
+        """Hash functions for items of n words; 0 where candidates go to the exact distance at once."""
+        limit = int(self.share * n)
+        if limit == 0:
+            return 1
+        if n > LONGEST_MEASURED:
+            return 0
+        found = repetitions(self.recall, measured_agreement(n, limit, self.sampled))
+        return found if found <= MOST_REPEATS else 0
+
     @staticmethod
-    def grams(words: np.ndarray) -> np.ndarray:
-        n = len(words) - PIECE + 1
-        h = np.full(max(0, n), np.uint64(PIECE), np.uint64)
-        for k in range(PIECE if n > 0 else 0):
+    def grams(words: np.ndarray, size: int = PIECE) -> np.ndarray:
+        n = len(words) - size + 1
+        h = np.full(max(0, n), np.uint64(size), np.uint64)
+        for k in range(size if n > 0 else 0):
             h = _mix(h * np.uint64(0xD6E8FEB86659FD93) + words[k : k + n])
         return h
 
     def _collides(self, k: int, text: np.ndarray, starts: np.ndarray) -> bool:
-        """Whether any window of the item's size at these starts shares a hash with the item."""
+        """Whether any window of the item's size at these starts shares a hash with the item; hash functions in growing groups, to the first that agrees."""
         item = self.words[k]
         n = len(item)
-        places = (self.draws * STRETCH * n).astype(np.int64)
+        repeats = self.repeats[n]
+        if not repeats:
+            return True
+        places = (self.draws[:repeats] * STRETCH * n).astype(np.int64)
         if k not in self.hashes:
-            self.hashes[k] = walk(item[None, :], np.array([n]), STRETCH * n, self.seeds, places)
+            self.hashes[k] = walk(item[None, :], np.array([n]), STRETCH * n, self.seeds[:repeats], places)
         padded = np.concatenate((text, np.zeros(n, np.uint64)))
         windows = padded[starts[:, None] + np.arange(n)[None, :]]
         lengths = np.minimum(n, len(text) - starts)
-        return bool((walk(windows, lengths, STRETCH * n, self.seeds, places) == self.hashes[k]).any())
+        at, size = 0, 8
+        while at < repeats:
+            group = slice(at, at + size)
+            if (walk(windows, lengths, STRETCH * n, self.seeds[:repeats][group], places[group]) == self.hashes[k][group]).any():
+                return True
+            at, size = at + size, 2 * size
+        return False
+
+    def _candidates(self, words: np.ndarray) -> Iterator[tuple[int, int]]:
+        """(item, start) of every piece of an item that the text holds."""
+        for size, table in self.tables.items():
+            grams = self.grams(words, size)
+            near = np.flatnonzero(self.bits[size][(grams >> np.uint64(42)).astype(np.int64)])
+            near = near[np.isin(grams[near], self.sorted[size])] if len(near) else near
+            for p in near.tolist():
+                for k, offset in table[int(grams[p])]:
+                    yield k, p - offset
 
     def leaks(self, text: str | None) -> list[tuple[int, int, int, int]]:
         """(item id, edits, item words, word at which the stretch ends) of every item the text holds."""
         words = word_hashes(text)
-        grams = self.grams(words)
-        if not len(grams):
-            return []
-        near = np.flatnonzero(self.bits[(grams >> np.uint64(42)).astype(np.int64)])
-        near = near[np.isin(grams[near], self.grams_sorted)] if len(near) else near
         best: dict[int, tuple[int, int]] = {}
         tried: set[tuple[int, int]] = set()
-        for p in near.tolist():
-            for k, offset in self.table[int(grams[p])]:
-                item, limit = self.words[k], self.limits[k]
-                start = p - offset
-                if (k, start) in tried or (k in best and best[k][0] == 0):
-                    continue
-                tried.add((k, start))
-                lo, hi = max(0, start - limit), min(len(words), start + len(item) + limit)
-                part = words[lo:hi]
-                if np.isin(item, part).sum() < len(item) - limit:
-                    continue
-                starts = np.arange(lo, max(lo, min(start + limit, hi - 1)) + 1) - lo
-                if not self._collides(k, part, starts):
-                    continue
-                edits, end = edits_within(item, part)
-                if edits <= limit and (k not in best or edits < best[k][0]):
-                    best[k] = (edits, lo + end)
+        for k, start in self._candidates(words):
+            item, limit = self.words[k], self.limits[k]
+            if (k, start) in tried or (k in best and best[k][0] == 0):
+                continue
+            tried.add((k, start))
+            lo, hi = max(0, start - limit), min(len(words), start + len(item) + limit)
+            part = words[lo:hi]
+            if np.isin(item, part).sum() < len(item) - limit:
+                continue
+            starts = np.arange(lo, max(lo, min(start + limit, hi - 1)) + 1) - lo
+            if not self._collides(k, part, starts):
+                continue
+            edits, end = edits_within(item, part)
+            if edits <= limit and (k not in best or edits < best[k][0]):
+                best[k] = (edits, lo + end)
         return [(self.ids[k], e, len(self.words[k]), end) for k, (e, end) in sorted(best.items())]
 
 
@@ -166,7 +224,7 @@ def item_blocks(items: DataFrame, share: float, sampled: int, recall: float, key
     blocks = max(1, -(-total // BLOCK_BYTES))
     for b in range(blocks):
         rows = usable.where(F.pmod(F.xxhash64("i", "t"), F.lit(blocks)) == b).distinct().orderBy("i", "t").collect()
-        known = [(r["i"], w) for r in rows if len(w := word_hashes(r["t"])) >= LEAST_WORDS]
+        known = [(r["i"], w) for r in rows if len(w := word_hashes(r["t"]))]
         yield ItemIndex([i for i, _ in known], [w for _, w in known], share, sampled, recall)
 
 

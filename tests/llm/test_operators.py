@@ -233,6 +233,32 @@ def test_leaks_found_and_clean_documents_left(spark):
     assert edits_within(np.array([1, 2, 3], np.uint64), np.array([9, 1, 3, 9], np.uint64))[0] == 1
 
 
+def test_leaks_of_every_length_at_the_edit_limit():
+    from tagsurge.llm.decontaminate import ItemIndex, edits_within
+    from tagsurge.llm.near_dup import word_hashes
+
+    rng = random.Random(12)
+    items = [" ".join(f"i{n}x{k}" for k in range(n)) for n in range(1, 62)] + [" ".join(f"long{n}x{k}" for k in range(n)) for n in (90, 170)]
+    hashed = [word_hashes(t) for t in items]
+    index = ItemIndex(list(range(len(items))), hashed, 0.2, 6, 0.9999)
+    w = items[14].split()
+    w[3] = w[8] = w[12] = "EDIT"
+    copies = [(14, w)]
+    for k, text in enumerate(items):
+        for c in range(12):
+            w, limit = text.split(), len(text.split()) // 5
+            for e in range(limit + (c == 11)):
+                kind = 0 if c < 6 else rng.randrange(3)
+                at = (2 * e + 1) * len(w) // (2 * limit) if c == 0 else rng.randrange(len(w))
+                w[at : at + (kind != 1)] = [] if kind == 2 else [f"edit{e}"]
+            copies.append((k, w))
+    for k, w in copies:
+        text = " ".join([f"a{x}" for x in range(rng.randrange(40))] + w + [f"z{x}" for x in range(rng.randrange(40))])
+        edits = edits_within(hashed[k], word_hashes(text))[0]
+        found = {i: e for i, e, _, _ in index.leaks(text)}
+        assert found == ({k: edits} if edits <= len(hashed[k]) // 5 else {})
+
+
 def test_toxicity_orders_severity(spark, docs, nothing):
     from tagsurge.llm.toxicity import fit_ordinal, fit_toxicity, graded, without_toxic
 
