@@ -4,15 +4,18 @@ A page is a stream of tags and text slots. Repeats in it are folded into groups,
 what is left of a page is its skeleton, and pages of a template share few skeletons however long
 their lists are. All distinct skeletons of a host are aligned one after the other into a union-free
 regular expression: items that all share are required, items that some lack become optional
-groups, items that repeat anywhere become repeated groups, text becomes slots. Beside it the mass
-of text in each container path of the host is summed over all its pages; together they name the
-content roots of the host: its articles, else the container that holds most of the text.
+groups, items that repeat anywhere become repeated groups, text becomes slots. Every skeleton is
+then matched against the expression, so that the texts of all pages meet in its slots; a slot with
+the same text on ``LEAST_PAGES`` or more pages of different text, and no other text anywhere, is
+the template's. Slots that vary, and those too rare to tell, are the page's.
 
-Extraction walks a page once: text below a content root and outside menus, headers, footers,
-sidebars, notices, adverts, forms, scripts, styles and comments is gathered in blocks.
+Extraction takes the page's slots below the content roots (the host's articles, else its main
+elements, else the whole page) and outside what tag names, roles and class words set apart: menus,
+headers, footers, sidebars, notices, adverts, forms, scripts, styles and comments.
 
-Only outlines are shuffled, pre-aggregated per host. Wrappers join their pages by broadcast while
-their total size is below ``BROADCAST_BYTES`` and by a shuffle join that AQE can split beyond it.
+Only outlines and digests of constant slots are shuffled, pre-aggregated per host. Roots and
+template slots join their pages by broadcast while their total size is below ``BROADCAST_BYTES``
+and by a shuffle join that AQE can split beyond it.
 
 Defined results: null or empty html gives an empty text; a page without a usable host shares the
 wrapper of the empty host; a page that lacks its host's roots is read by the rules alone.
@@ -20,12 +23,15 @@ wrapper of the empty host; a page that lacks its host's roots is read by the rul
 
 from __future__ import annotations
 
+import hashlib
 import html as entities
 import json
 import re
+from bisect import bisect_right
 from collections import defaultdict
 from collections.abc import Iterator
 from difflib import SequenceMatcher
+from itertools import count
 
 import pyarrow as pa
 from pyspark.sql import DataFrame
@@ -36,6 +42,8 @@ from tagsurge.llm.common import materialise, ship
 BROADCAST_BYTES = 8 << 20
 #: Longest group of tokens that folding looks for.
 LONGEST_GROUP = 12
+#: So many pages of different text must agree in a slot before it counts as the template's.
+LEAST_PAGES = 3
 
 _TOKEN = re.compile(
     r"<!--.*?(?:-->|\Z)"
@@ -46,6 +54,8 @@ _TOKEN = re.compile(
     re.S | re.I,
 )
 _ATTRIBUTE = re.compile(r"\b(class|id|role|hidden|aria-hidden|style)\b(?:\s*=\s*(\"[^\"]*\"|'[^']*'|[^\s>]+))?", re.I)
+#: Class names lose what has a meaning in skeletons.
+_PLAIN = str.maketrans("()+#", "____")
 _WORD = re.compile(r"[a-z]+|[0-9]+", re.I)
 
 _INLINE = frozenset("a abbr acronym b bdi bdo big cite code del dfn em font i ins kbd label mark q rp rt ruby s samp small span strike strong sub sup time tt u var wbr data".split())
@@ -144,10 +154,14 @@ class _Walk:
         return "/".join(self.labels[:n])
 
 
-def fold(tokens: list[str]) -> list[str]:
-    """Replace neighbouring repeats of a group by the group with a plus, shortest groups first."""
+def fold_slots(tokens: list[str]) -> tuple[list[str], list[list[tuple[int, int]]]]:
+    """Folded tokens and, for each, (slot inside it, running number of the text) of the texts it covers."""
+    widths = [int(t == "#") for t in tokens]
+    numbers = count()
+    covers = [[(0, next(numbers))] if w else [] for w in widths]
     for size in range(1, LONGEST_GROUP + 1):
         out: list[str] = []
+        held, wide = [], []
         k = 0
         while k < len(tokens):
             group = tokens[k : k + size]
@@ -157,32 +171,76 @@ def fold(tokens: list[str]) -> list[str]:
             if n > 1:
                 body = " ".join(group)
                 out.append(body if size == 1 and body.endswith("+") else f"({body})+")
+                starts = [sum(widths[k : k + j]) for j in range(size)]
+                held.append([(starts[j] + slot, text) for r in range(n) for j in range(size) for slot, text in covers[k + r * size + j]])
+                wide.append(sum(widths[k : k + size]))
                 k += n * size
             else:
                 out.append(tokens[k])
+                held.append(covers[k])
+                wide.append(widths[k])
                 k += 1
-        tokens = out
-    return tokens
+        tokens, covers, widths = out, held, wide
+    return tokens, covers
 
 
-def outline(page: str | None) -> tuple[str, dict[str, tuple[int, int]]]:
-    """(skeleton, container path -> (characters of text, of them in links) outside what stands apart)."""
+def fold(tokens: list[str]) -> list[str]:
+    """Replace neighbouring repeats of a group by the group with a plus, shortest groups first."""
+    return fold_slots(tokens)[0]
+
+
+class _Texts:
+    """Numbers the text slots of a page: neighbouring texts with no tag but inline ones between are one."""
+
+    def __init__(self):
+        self.number, self.open = -1, False
+
+    def see(self, kind: str, what: str) -> int:
+        if kind == "text" and not self.open and not what.isspace():
+            self.number, self.open = self.number + 1, True
+        elif kind in ("open", "close"):
+            self.open = False
+        return self.number
+
+
+def slotted(page: str | None) -> tuple[str, list[int], list[str], dict[str, tuple[int, int]]]:
+    """(skeleton, slot in it of each text, the texts outside what stands apart or '', mass as of outline)."""
     tokens: list[str] = []
+    texts: list[list[str]] = []
     mass: dict[str, list[int]] = defaultdict(lambda: [0, 0])
-    walk = _Walk(page or "")
+    walk, numbers = _Walk(page or ""), _Texts()
     for kind, what in walk:
+        number = numbers.see(kind, what)
         if kind == "text":
             size = len(what.strip())
             if size:
-                if not tokens or tokens[-1] != "#":
+                if number == len(texts):
                     tokens.append("#")
+                    texts.append([])
                 if not walk.hidden():
+                    texts[number].append(what)
                     cell = mass[walk.path()]
                     cell[0] += size
                     cell[1] += size if walk.links else 0
         elif kind in ("open", "close"):
-            tokens.append(what)
-    return " ".join(fold(tokens)), {p: (a, b) for p, (a, b) in mass.items()}
+            tokens.append(what.translate(_PLAIN))
+    folded, covers = fold_slots(tokens)
+    slots, first = [0] * len(texts), 0
+    for cover in covers:
+        for slot, text in cover:
+            slots[text] = first + slot
+        first += 1 + max((slot for slot, _ in cover), default=-1)
+    return " ".join(folded), slots, [" ".join("".join(t).split()) for t in texts], {p: (a, b) for p, (a, b) in mass.items()}
+
+
+def outline(page: str | None) -> tuple[str, dict[str, tuple[int, int]]]:
+    """(skeleton, container path -> (characters of text, of them in links) outside what stands apart)."""
+    skeleton, _, _, mass = slotted(page)
+    return skeleton, mass
+
+
+def digest(text: str) -> int:
+    return int.from_bytes(hashlib.blake2b(text.encode("utf-8", "surrogatepass"), digest_size=8).digest(), "big", signed=True)
 
 
 Item = tuple[str, bool, bool]
@@ -224,46 +282,93 @@ def infer(skeletons: list[str]) -> list[Item]:
     return wrapper
 
 
+def match(wrapper: list[Item], items: list[Item]) -> list[int] | None:
+    """The place in the wrapper of each item of a page, with no required place left out; None where it does not fit."""
+    places: dict[str, list[int]] = defaultdict(list)
+    for k, (body, _, _) in enumerate(wrapper):
+        places[body].append(k)
+    required = [k for k, x in enumerate(wrapper) if not x[2]]
+
+    def choices(n: int, last: int) -> Iterator[int]:
+        found = places.get(items[n][0], [])
+        r = bisect_right(required, last)
+        end = required[r] if r < len(required) else len(wrapper)
+        return iter(found[bisect_right(found, last) : bisect_right(found, end)])
+
+    if not items:
+        return None if required else []
+    path: list[int] = []
+    open_choices, failed = [choices(0, -1)], set()
+    while open_choices:
+        k = next((k for k in open_choices[-1] if (len(path), k) not in failed), None)
+        if k is None:
+            open_choices.pop()
+            if path:
+                failed.add((len(path) - 1, path.pop()))
+        elif len(path) + 1 < len(items):
+            path.append(k)
+            open_choices.append(choices(len(path), k))
+        elif not required or k >= required[-1]:
+            return [*path, k]
+    return None
+
+
+def template_slots(wrapper: list[Item], skeletons: dict[str, dict[int, tuple[int, int]]]) -> dict[str, list[int]]:
+    """Slots of each skeleton that the template fills.
+
+    ``skeletons`` has, by skeleton and slot, the digest of its only text and a 63-bit map of the pages
+    that hold it; slots that vary are left out.
+    """
+    where: dict[str, list[tuple[int, int]]] = {}
+    only: dict[tuple[int, int], tuple[int | None, int]] = {}
+    for skeleton, constant in skeletons.items():
+        items = _items(skeleton)
+        found = match(wrapper, items)
+        if found is None:
+            continue
+        slots = [(k, j) for k, (body, _, _) in zip(found, items, strict=True) for j in range(sum(t.strip("()+") == "#" for t in body.split(" ")))]
+        where[skeleton] = slots
+        for n, slot in enumerate(slots):
+            text, pages = constant.get(n, (None, 0))
+            known, before = only.get(slot, (text, 0))
+            only[slot] = (text if text == known else None, pages | before)
+    kept = {slot for slot, (text, pages) in only.items() if text is not None and pages.bit_count() >= LEAST_PAGES}
+    marked = {skeleton: [n for n, slot in enumerate(slots) if slot in kept] for skeleton, slots in where.items()}
+    return {skeleton: slots for skeleton, slots in marked.items() if slots}
+
+
 def expression(wrapper: list[Item]) -> str:
     """The wrapper as a regular expression over tags and #, its text slots."""
     return " ".join(f"({body}){'+' if repeated else ''}{'?' if optional else ''}" if repeated or optional else body for body, repeated, optional in wrapper)
 
 
 def content_roots(wrapper: list[Item], mass: dict[str, tuple[int, int]]) -> list[str]:
-    """Paths whose text is the page's: articles the wrapper has, main elements, else the heaviest container."""
+    """Paths of the host's articles, else of its main elements; none where the whole page counts."""
     tags = {t.lstrip("(").split(".")[0] for body, _, _ in wrapper for t in body.split(" ")}
     for kind in ("article", "main"):
         roots = {"/".join(parts[: k + 1]) for p in mass for parts in [p.split("/")] for k, x in enumerate(parts) if x.split(".")[0] == kind and not any(y.split(".")[0] == kind for y in parts[:k])}
         if kind in tags and roots:
             return sorted(roots)
-    free = {p: a - b for p, (a, b) in mass.items() if a > b}
-    if not free:
-        return []
-    below: dict[str, int] = defaultdict(int)
-    for p, n in free.items():
-        parts = p.split("/")
-        for k in range(len(parts)):
-            below["/".join(parts[: k + 1])] += n
-    total = sum(free.values())
-    return [max((p for p, n in below.items() if n >= 0.6 * total), key=lambda p: (p.count("/"), below[p], p), default=sorted(below)[0])]
-
-
-def main_text(page: str | None, roots: list[str]) -> str:
-    """The page's blocks below the roots, each on a line."""
+    return []
+
+
+def main_text(page: str | None, roots: list[str], template: frozenset[int] = frozenset()) -> str:
+    """The page's blocks below the roots without the template's slots, each on a line."""
     if not page:
         return ""
+    dropped = frozenset(n for n, slot in enumerate(slotted(page)[1]) if slot in template) if template else template
     if roots:
-        found = _blocks(page, roots)
+        found = _blocks(page, roots, dropped)
         if found is not None:
             return found
-    return _blocks(page, []) or ""
+    return _blocks(page, [], dropped) or ""
 
 
-def _blocks(page: str, roots: list[str]) -> str | None:
+def _blocks(page: str, roots: list[str], dropped: frozenset[int]) -> str | None:
     """None where no root occurs. The path is compared only when the containers change."""
     blocks: list[str] = []
     held: list[str] = []
-    walk = _Walk(page)
+    walk, numbers = _Walk(page), _Texts()
     seen = not roots
     inside = not roots
 
@@ -275,8 +380,9 @@ def _blocks(page: str, roots: list[str]) -> str | None:
             held.clear()
 
     for kind, what in walk:
+        number = numbers.see(kind, what) if dropped else -1
         if kind == "text":
-            if inside and not walk.hidden():
+            if inside and number not in dropped and not walk.hidden():
                 held.append(what)
         elif kind == "inline":
             if what == "br":
@@ -300,21 +406,30 @@ def host_of(url):
 
 
 def infer_wrappers(pages: DataFrame, url: str = "url", page: str = "html") -> DataFrame:
-    """(host, pages, expression, roots array<string>) of every host, from the outlines of all its pages."""
+    """(host, pages, expression, roots array<string>, template map<skeleton digest, slots>) of every host, from the outlines of all its pages."""
     ship(pages.sparkSession)
 
     def outlines(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            hosts, kinds, what, text, linked = [], [], [], [], []
+            sums: dict[tuple[str, str, str], list[int]] = defaultdict(lambda: [0, 0])
+            slots: dict[tuple[str, str, int], list[int]] = {}
             for host, p in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
-                skeleton, mass = outline(p)
+                skeleton, places, texts, mass = slotted(p)
                 for kind, name, (a, b) in [("s", skeleton, (1, 0)), *(("m", k, v) for k, v in mass.items())]:
-                    hosts.append(host)
-                    kinds.append(kind)
-                    what.append(name)
-                    text.append(a)
-                    linked.append(b)
-            yield pa.RecordBatch.from_arrays([pa.array(hosts, pa.string()), pa.array(kinds, pa.string()), pa.array(what, pa.string()), pa.array(text, pa.int64()), pa.array(linked, pa.int64())], names=["host", "kind", "what", "a", "b"])
+                    cell = sums[host, kind, name]
+                    cell[0] += a
+                    cell[1] += b
+                bit = 1 << digest("\n".join(texts)) % 63
+                for place, text in zip(places, texts, strict=True):
+                    if not text:
+                        continue
+                    d = digest(text)
+                    cell = slots.setdefault((host, skeleton, place), [d, d, 0])
+                    cell[0], cell[1], cell[2] = min(cell[0], d), max(cell[1], d), cell[2] | bit
+            rows = [(*key, None, a, b, None, None, None) for key, (a, b) in sums.items()]
+            rows += [(host, "s", skeleton, place, 0, 0, *cell) for (host, skeleton, place), cell in slots.items()]
+            cols = list(zip(*rows, strict=True)) or [[]] * 9
+            yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(cols, [pa.string()] * 3 + [pa.int32()] + [pa.int64()] * 5, strict=True)], names=["host", "kind", "what", "slot", "a", "b", "low", "high", "bits"])
 
     def wrap(key, rows):
         import pandas as pd
@@ -323,28 +438,49 @@ def infer_wrappers(pages: DataFrame, url: str = "url", page: str = "html") -> Da
         skeletons = rows[rows.kind == "s"]
         wrapper = infer(skeletons.what.tolist())
         mass = {r.what: (r.a, r.b) for r in rows[rows.kind == "m"].itertuples()}
-        return pd.DataFrame({"host": [key[0]], "pages": [int(skeletons.a.sum())], "expression": [expression(wrapper)], "roots": [json.dumps(content_roots(wrapper, mass))]})
+        constant = {r.what: {int(n): (int(d), int(bits)) for n, d, bits in (x.split(" ") for x in r.constant)} for r in skeletons.itertuples()}
+        template = {str(digest(k)): v for k, v in template_slots(wrapper, constant).items()}
+        return pd.DataFrame({"host": [key[0]], "pages": [int(skeletons.a.sum())], "expression": [expression(wrapper)], "roots": [json.dumps(content_roots(wrapper, mass))], "template": [json.dumps(template)]})
+
+    found = pages.select(host_of(F.col(url)).alias("host"), F.col(page).alias("page")).mapInArrow(outlines, "host string, kind string, what string, slot int, a bigint, b bigint, low bigint, high bigint, bits bigint")
+    each = found.groupBy("host", "kind", "what", "slot").agg(F.sum("a").alias("a"), F.sum("b").alias("b"), F.min("low").alias("low"), F.max("high").alias("high"), F.bit_or("bits").alias("bits"))
+    same = F.when(F.col("low") == F.col("high"), F.concat_ws(" ", F.col("slot").cast("string"), F.col("low").cast("string"), F.col("bits").cast("string")))
+    summed = each.groupBy("host", "kind", "what").agg(F.sum("a").alias("a"), F.sum("b").alias("b"), F.collect_list(same).alias("constant"))
+    wrappers = summed.groupBy("host").applyInPandas(wrap, "host string, pages bigint, expression string, roots string, template string")
+    return wrappers.select("host", "pages", "expression", F.from_json("roots", "array<string>").alias("roots"), F.from_json("template", "map<string, array<int>>").alias("template"))
 
-    found = pages.select(host_of(F.col(url)).alias("host"), F.col(page).alias("page")).mapInArrow(outlines, "host string, kind string, what string, a bigint, b bigint")
-    summed = found.groupBy("host", "kind", "what").agg(F.sum("a").alias("a"), F.sum("b").alias("b"))
-    wrappers = summed.groupBy("host").applyInPandas(wrap, "host string, pages bigint, expression string, roots string")
-    return wrappers.select("host", "pages", "expression", F.from_json("roots", "array<string>").alias("roots"))
+
+def _with(pages: DataFrame, side: DataFrame, on: list[str]) -> DataFrame:
+    """Left join that broadcasts a side of string columns of a checked size only."""
+    size = side.agg(F.coalesce(F.sum(sum((F.coalesce(F.octet_length(c), F.lit(0)) for c in side.columns), F.lit(32))), F.lit(0))).first()[0]
+    return pages.join(F.broadcast(side) if size <= BROADCAST_BYTES else side, on, "left")
 
 
 def extract_main_text(pages: DataFrame, keep: list[str], url: str = "url", page: str = "html") -> DataFrame:
     """``keep`` columns with text and n_chars (code points) of every page."""
     ship(pages.sparkSession)
-    wrappers = materialise(infer_wrappers(pages, url, page), "wrappers").select(F.col("host").alias("_host"), F.array_join("roots", "\n").alias("_roots"))
-    size = wrappers.agg(F.coalesce(F.sum(F.octet_length("_host") + F.octet_length("_roots") + 32), F.lit(0))).first()[0]
-    if size <= BROADCAST_BYTES:
-        wrappers = F.broadcast(wrappers)
+    wrappers = materialise(infer_wrappers(pages, url, page).drop("expression"), "wrappers").withColumnRenamed("host", "_host")
+    roots = wrappers.select("_host", F.array_join("roots", "\n").alias("_roots"), F.when(F.size("template") > 0, "y").alias("_some"))
+    template = wrappers.select("_host", F.explode("template").alias("_skeleton", "_slots")).withColumn("_slots", F.array_join("_slots", " "))
     slim = pages.select(*keep, F.col(page).alias("_page"), host_of(F.col(url)).alias("_host"))
-    met = slim.join(wrappers, "_host", "left").select(*keep, "_page", "_roots")
+    met = _with(slim, roots, ["_host"]).select(*keep, "_page", "_roots", "_host", "_some")
+    at = len(keep)
+
+    def skeletons(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            found = [str(digest(slotted(p)[0])) if some else None for p, some in zip(batch.column(at).to_pylist(), batch.column(at + 3).to_pylist(), strict=True)]
+            yield pa.RecordBatch.from_arrays([*batch.columns[: at + 3], pa.array(found, pa.string())], names=[*batch.schema.names[: at + 3], "_skeleton"])
+
+    if template.limit(1).count():
+        named = met.mapInArrow(skeletons, ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in met.schema.fields[: at + 3]) + ", _skeleton string")
+        met = _with(named, template, ["_host", "_skeleton"]).select(*keep, "_page", "_roots", "_slots")
+    else:
+        met = met.select(*keep, "_page", "_roots", F.lit(None).cast("string").alias("_slots"))
     kinds = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in met.schema.fields if f.name in keep)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            texts = [main_text(p, r.split("\n") if r else []) for p, r in zip(batch.column(len(keep)).to_pylist(), batch.column(len(keep) + 1).to_pylist(), strict=True)]
-            yield pa.RecordBatch.from_arrays([*[batch.column(k) for k in range(len(keep))], pa.array(texts, pa.string()), pa.array([len(t) for t in texts], pa.int64())], names=[*keep, "text", "n_chars"])
+            texts = [main_text(p, r.split("\n") if r else [], frozenset(map(int, s.split(" "))) if s else frozenset()) for p, r, s in zip(*(batch.column(at + k).to_pylist() for k in range(3)), strict=True)]
+            yield pa.RecordBatch.from_arrays([*[batch.column(k) for k in range(at)], pa.array(texts, pa.string()), pa.array([len(t) for t in texts], pa.int64())], names=[*keep, "text", "n_chars"])
 
     return met.mapInArrow(run, f"{kinds}, text string, n_chars bigint")

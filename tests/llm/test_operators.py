@@ -117,6 +117,27 @@ def test_main_text_and_wrappers(spark):
     assert infer_wrappers(pages.limit(0)).count() == 0
 
 
+def test_wrapper_slots_decide_what_is_template(spark):
+    from tagsurge.llm.wrapper_extract import extract_main_text, infer, match, slotted, template_slots
+
+    wrapper = [("a", False, True), ("b", False, False), ("a", False, False), ("c", False, True)]
+    assert match(wrapper, [("b", False, False), ("a", True, False)]) == [1, 2]
+    assert match(wrapper, [("a", False, False), ("b", False, False), ("a", False, False)]) == [0, 1, 2]
+    assert match(wrapper, [("a", False, False), ("b", False, False)]) is None
+    html = '<body><div class="top">Call <b>us</b></div><div class="one"><p>{0} lead</div><div class="two"><p>{0} long rest of the page {0}<p>{0} and more of it{1}</div><div class="end">Call us</div>'
+    pages = [("http://h/%d" % k, html.format(k, "<p>extra" if k % 2 else "")) for k in range(6)]
+    pages += [("http://few/%d" % k, html.format(k, "")) for k in range(2)] + [("http://copies/", html.format(1, ""))] * 4
+    skeletons = sorted({slotted(p)[0] for _, p in pages[:6]})
+    bits = {0: (5, 0b111), 3: (6, 0b1)}
+    assert template_slots(infer(skeletons[:1]), {skeletons[0]: bits}) == {skeletons[0]: [0]}
+    table = spark.createDataFrame([(n, *p) for n, p in enumerate(pages)], "page_id bigint, url string, html string")
+    found = {r.page_id: r.text for r in extract_main_text(table, ["page_id"]).collect()}
+    for n, (url, _) in enumerate(pages):
+        k = 1 if "copies" in url else int(url[-1])
+        own = f"{k} lead\n{k} long rest of the page {k}\n{k} and more of it" + ("\nextra" if "/h/" in url and k % 2 else "")
+        assert found[n] == (own if "/h/" in url else f"Call us\n{own}\nCall us")
+
+
 def removed_by_force(texts, length):
     data = [(t or "").encode() for t in texts]
     seen = defaultdict(int)
