@@ -16,7 +16,8 @@ tried in this one round, so no link that joins two components is lost.
 
 Defined results: a document of fewer words than a shingle has one shingle, all its words; a null
 or wordless text has an empty set, no link, and is a component of its own. Rows that repeat a
-doc_id share its component.
+doc_id with other texts are documents of their own: a component is named by the smallest id whose
+first set (by digest) it holds, or by the id that all its sets repeat.
 """
 
 from __future__ import annotations
@@ -116,13 +117,13 @@ def chunk_keys(sig: np.ndarray) -> np.ndarray:
 
 
 def document_features(docs: DataFrame, words: int, key: str = "doc_id", text: str = "text") -> DataFrame:
-    """(key, n_shingles, set_digest, sig, keys) a document; nulls for the last three without words."""
+    """(key, text_hash, n_shingles, set_digest, sig, keys) a document; nulls for the last three without words."""
     ship(docs.sparkSession)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             n, digest, sig, keys = [], [], [], []
-            for t in batch.column(1).to_pylist():
+            for t in batch.column(2).to_pylist():
                 s = shingle_set(t, words)
                 n.append(len(s))
                 if len(s):
@@ -135,11 +136,11 @@ def document_features(docs: DataFrame, words: int, key: str = "doc_id", text: st
                     sig.append(None)
                     keys.append(None)
             yield pa.RecordBatch.from_arrays(
-                [batch.column(0), pa.array(n, pa.int64()), pa.array(digest, pa.binary()), pa.array(sig, pa.binary()), pa.array(keys, pa.list_(pa.int64()))],
-                names=[key, "n_shingles", "set_digest", "sig", "keys"],
+                [batch.column(0), batch.column(1), pa.array(n, pa.int64()), pa.array(digest, pa.binary()), pa.array(sig, pa.binary()), pa.array(keys, pa.list_(pa.int64()))],
+                names=[key, "text_hash", "n_shingles", "set_digest", "sig", "keys"],
             )
 
-    return docs.select(F.col(key).cast("bigint").alias(key), text).mapInArrow(run, f"`{key}` bigint, n_shingles bigint, set_digest binary, sig binary, keys array<bigint>")
+    return docs.select(F.col(key).cast("bigint").alias(key), F.xxhash64(text).alias("text_hash"), text).mapInArrow(run, f"`{key}` bigint, text_hash bigint, n_shingles bigint, set_digest binary, sig binary, keys array<bigint>")
 
 
 def _near_enough(pairs: DataFrame, percent: int) -> DataFrame:
@@ -262,10 +263,29 @@ def _across(filed: DataFrame, percent: int) -> DataFrame:
 
 def near_duplicates(docs: DataFrame, words: int = 5, percent: int = 80, key: str = "doc_id", text: str = "text") -> DataFrame:
     """(key, n_shingles, component_id, kept) a document; see the module's text."""
+    return _placed(docs, words, percent, key, text).select(key, "n_shingles", "component_id", "kept")
+
+
+def _nodes(features: DataFrame, key: str) -> DataFrame:
+    """(set_digest, node, id, text_hash, n_shingles, sig, keys) a shingle set: the row with its smallest id.
+
+    A node is that id; of several sets with one smallest id all but the first get a number of their own.
+    """
+    nodes = features.where("set_digest is not null").groupBy("set_digest").agg(F.min(F.struct(F.col(key).alias("id"), "text_hash", "n_shingles", "sig", "keys")).alias("x"))
+    nodes = materialise(nodes.select("set_digest", "x.id", "x.text_hash", "x.n_shingles", "x.sig", "x.keys"), "nodes")
+    clash = nodes.groupBy("id").agg(F.count("*").alias("sets"), F.min("set_digest").alias("first")).where("sets > 1").select("id", "first")
+    if clash.isEmpty():
+        return nodes.withColumn("node", F.col("id"))
+    own = F.lit(1 << 62) + F.pmod(F.xxhash64("set_digest"), F.lit(1 << 62))
+    numbered = nodes.join(clash, "id", "left").withColumn("node", F.when(F.col("set_digest") != F.col("first"), own).otherwise(F.col("id")))
+    return materialise(numbered.drop("first"), "nodes")
+
+
+def _placed(docs: DataFrame, words: int, percent: int, key: str, text: str) -> DataFrame:
+    """(key, text_hash, n_shingles, component_id, kept, node) a document."""
     ship(docs.sparkSession)
     features = materialise(document_features(docs, words, key, text), "features")
-    nodes = features.where("set_digest is not null").groupBy("set_digest").agg(F.min(F.struct(F.col(key).alias("node"), "n_shingles", "sig", "keys")).alias("x"))
-    nodes = materialise(nodes.select("set_digest", "x.node", "x.n_shingles", "x.sig", "x.keys"), "nodes")
+    nodes = _nodes(features, key)
     filed = nodes.select("node", F.explode("keys").alias("k"))
     shared = materialise(filed.groupBy("k").agg(F.count("*").alias("n")).where("n > 1"), "shared-keys")
     members = materialise(filed.join(shared, "k"), "members")
@@ -279,9 +299,10 @@ def near_duplicates(docs: DataFrame, words: int = 5, percent: int = 80, key: str
     pairs = members.where("hub <> node").select(F.col("hub").alias("a"), F.col("node").alias("b")).distinct()
     pairs = pairs.join(pairs.select(F.col("b").alias("a"), F.col("a").alias("b")).where("a < b"), ["a", "b"], "left_anti")
     tried = materialise(_near_enough(pairs.join(side["b"], "b").join(side["a"], "a"), percent), "pairs")
-    source = docs.select(F.col(key).cast("bigint").alias("node"), F.col(text).alias("text")).where("text is not null")
+    source = docs.select(F.col(key).cast("bigint").alias("id"), F.xxhash64(text).alias("text_hash"), F.col(text).alias("text")).where("text is not null")
     # Texts of all that meet another node anywhere, brought out of the table once for both rounds.
-    texts = source.join(members.select("node").distinct(), "node", "left_semi").dropDuplicates(["node"])
+    wanted = nodes.join(members.select("node").distinct(), "node", "left_semi").select("node", "id", "text_hash")
+    texts = source.join(wanted, ["id", "text_hash"]).select("node", "text").dropDuplicates(["node"])
     texts = materialise(texts, "texts")
     links = materialise(_confirm(tried, texts, words, percent), "links")
     component = materialise(_components(links), "component")
@@ -299,10 +320,18 @@ def near_duplicates(docs: DataFrame, words: int = 5, percent: int = 80, key: str
             discard(component)
             component = materialise(_components(links.unionAll(more)), "component")
     discard(texts)
-    whole = nodes.select("set_digest", "node").join(component, "node", "left").select("set_digest", F.coalesce("component", "node").alias("component_id"))
-    placed = features.where("set_digest is not null").select(key, "n_shingles", "set_digest").join(whole, "set_digest").select(key, "n_shingles", "component_id")
-    lone = features.where("set_digest is null").select(key, "n_shingles", F.col(key).alias("component_id"))
-    return placed.unionAll(lone).withColumn("kept", F.col(key) == F.col("component_id"))
+    whole = nodes.select("set_digest", "node", "id").join(component, "node", "left").withColumn("component", F.coalesce("component", "node"))
+    # Components without any id's first set are named by the id that their first node repeats.
+    renamed = nodes.where(F.col("node") != F.col("id")).select(F.col("node").alias("component"), F.col("id").alias("name"))
+    if renamed.isEmpty():
+        whole = whole.withColumn("name", F.col("component"))
+    else:
+        whole = whole.join(renamed, "component", "left").withColumn("name", F.coalesce("name", "component"))
+    whole = whole.select("set_digest", "node", F.col("name").alias("component_id"), F.when(F.col("node") == F.col("component"), F.col("id")).alias("first_id"))
+    placed = features.where("set_digest is not null").select(key, "text_hash", "n_shingles", "set_digest").join(whole, "set_digest")
+    placed = placed.select(key, "text_hash", "n_shingles", "component_id", F.coalesce(F.col(key) == F.col("first_id"), F.lit(False)).alias("kept"), "node")
+    lone = features.where("set_digest is null").select(key, "text_hash", "n_shingles", F.col(key).alias("component_id"), F.col(key).isNotNull().alias("kept"), F.col("text_hash").alias("node"))
+    return placed.unionAll(lone)
 
 
 def _components(links: DataFrame) -> DataFrame:
@@ -310,13 +339,13 @@ def _components(links: DataFrame) -> DataFrame:
 
 
 def one_of_each(docs: DataFrame, words: int = 5, percent: int = 80, key: str = "doc_id", text: str = "text") -> DataFrame:
-    """The document with the smallest id of each component; columns as they are.
+    """The document that names each component; columns as they are.
 
-    Of rows that repeat a kept id one stays. Rows with a null id are no group's first and all stay.
+    Of rows with one id and one shingle set one stays. Rows with a null id are no group's first and all stay.
     """
     named = docs.where(F.col(key).isNotNull())
-    kept = near_duplicates(named.select(key, text), words, percent, key, text).where("kept").select(F.col(key).alias("_kept_id")).distinct()
-    chosen = named.join(kept, named[key].cast("bigint") == kept["_kept_id"], "left_semi")
+    kept = _placed(named.select(key, text), words, percent, key, text).where("kept").select(F.col(key).alias("_kept_id"), F.col("text_hash").alias("_kept_hash"), F.col("node").alias("_node")).distinct()
+    chosen = named.join(kept, (named[key].cast("bigint") == kept["_kept_id"]) & (F.xxhash64(named[text]) == kept["_kept_hash"]))
     if not named.groupBy(key).count().where("count > 1").isEmpty():
-        chosen = chosen.dropDuplicates([key])
-    return chosen.unionAll(docs.where(F.col(key).isNull()))
+        chosen = chosen.dropDuplicates([key, "_node"])
+    return chosen.select(*docs.columns).unionAll(docs.where(F.col(key).isNull()))

@@ -234,6 +234,22 @@ def test_near_duplicates_against_force(spark, docs):
     assert sorted(r.doc_id for r in one_of_each(docs).collect()) == [1, 3, 4, 5, 6, 7, 8, 9, 10]
 
 
+def test_near_duplicates_with_repeated_ids(spark):
+    from tagsurge.llm.near_dup import near_duplicates, one_of_each
+
+    rng = random.Random(13)
+    texts = [[f"{c}{rng.randrange(10**6)}" for _ in range(60)] for c in "abcd"]
+    near = [t[:-1] + ["edit"] for t in texts]
+    rows = [(5, texts[0]), (5, texts[1]), (5, texts[2]), (5, near[2]), (7, near[0]), (8, near[1]), (9, texts[3]), (9, texts[3]), (9, near[3])]
+    for order in (rows, rows[::-1]):
+        table = spark.createDataFrame([(i, " ".join(t)) for i, t in order], "doc_id bigint, text string").repartition(3)
+        left = [(r.doc_id, r.text[0]) for r in one_of_each(table, 4, 80).collect()]
+        # One row of each family, whatever ids its rows repeat.
+        assert sorted(x for _, x in left) == ["a", "b", "c", "d"]
+        found = near_duplicates(table, 4, 80).collect()
+        assert len(found) == len(rows) and {r.component_id for r in found} <= {5, 7, 8, 9}
+
+
 def test_leaks_found_and_clean_documents_left(spark):
     from tagsurge.llm.decontaminate import edits_within, leaked_items, without_leaks
 
