@@ -68,8 +68,11 @@ class OrdinalModel:
         return self.grades(score).sum(1)
 
 
-def fit_ordinal(texts: list[str], grades: list[int], config: ToxicityConfig = ToxicityConfig()) -> OrdinalModel:
-    """Fit on texts with grades 0..G; one row in five is kept out to set the bound."""
+def fit_ordinal(texts: list[str], grades: list[int], config: ToxicityConfig = ToxicityConfig(), stand_for: list[float] | None = None) -> OrdinalModel:
+    """Fit on texts with grades 0..G; one row in five is kept out to set the bound.
+
+    ``stand_for``: how many rows of the labelled table each text stands for, one where not given. The bound's precision is the table's.
+    """
     top = max(grades, default=0)
     if top < 1 or min(grades) > 0:
         return OrdinalModel({}, np.full(max(top, 1), 5.0), np.inf)
@@ -118,7 +121,8 @@ def fit_ordinal(texts: list[str], grades: list[int], config: ToxicityConfig = To
     z = np.bincount(rows, last[cols], n)[use] if v else np.zeros(use.sum())
     severity, bad = model.expected(z), y[use] > 0
     order = np.argsort(-severity, kind="stable")
-    right = np.cumsum(bad[order]) / np.arange(1, len(order) + 1)
+    weight = (np.ones(n) if stand_for is None else np.array(stand_for, float))[use][order]
+    right = np.cumsum(bad[order] * weight) / np.cumsum(weight)
     # The lowest severity down to which flagged rows are still as precise as asked, at the end of a tie.
     ends = np.append(severity[order][1:] < severity[order][:-1] - 1e-9, True)
     base = float(model.expected(np.zeros(1))[0])
@@ -144,13 +148,14 @@ def fit_toxicity(docs: DataFrame, labels: DataFrame, config: ToxicityConfig = To
     """Fit on a bounded sample of labelled documents, ``sample`` rows of each class in expectation."""
     marks = labels.where(F.col(label).isNotNull() & F.col(key).isNotNull()).groupBy(F.col(key).alias("k")).agg(F.max(F.col(label)).cast("int").alias("y"))
     counts = {r["y"]: r["count"] for r in marks.groupBy("y").count().collect()}
+    share = {y: min(1.0, config.sample / n) for y, n in counts.items()}
     draw = F.pmod(F.xxhash64(F.col("k"), F.lit(config.seed)), F.lit(1 << 30))
     chosen = F.lit(False)
-    for y, n in counts.items():
-        chosen = chosen | ((F.col("y") == y) & (draw < int((1 << 30) * min(1.0, config.sample / n))))
+    for y in counts:
+        chosen = chosen | ((F.col("y") == y) & (draw < int((1 << 30) * share[y])))
     sample = docs.select(F.col(key).alias("k"), F.col(text).alias("t")).where("t is not null").join(F.broadcast(marks.where(chosen)), "k").toPandas().sort_values(["k", "t"])
     texts, toxic = sample["t"].tolist(), sample["y"].tolist()
-    return fit_ordinal(texts, graded(texts, toxic, config), config)
+    return fit_ordinal(texts, graded(texts, toxic, config), config, [1 / share[y] for y in toxic])
 
 
 def score_toxicity(docs: DataFrame, model: OrdinalModel, text: str = "text") -> DataFrame:

@@ -318,6 +318,23 @@ def test_toxicity_orders_severity(spark, docs, nothing):
     assert without_toxic(docs, free).count() == len(TEXTS) and without_toxic(nothing, free).count() == 0
 
 
+def test_toxicity_bound_holds_for_the_whole_table(spark):
+    from tagsurge.llm.toxicity import ToxicityConfig, fit_toxicity, score_toxicity
+
+    rng = random.Random(21)
+    plain = ["word" + chr(97 + k) for k in range(6)]
+    rows = []
+    for k in range(8800):
+        bad = k % 11 == 0
+        extra = ["grim"] + (["vile"] if k % 2 else []) if bad else ["grim"] if rng.random() < 0.02 else []
+        rows.append((k, " ".join(plain + extra), int(bad)))
+    table = spark.createDataFrame(rows, "doc_id bigint, text string, toxic int")
+    model = fit_toxicity(table.select("doc_id", "text"), table.select("doc_id", "toxic"), ToxicityConfig(sample=800))
+    truth = {i: bad for i, _, bad in rows}
+    flagged = [truth[r.doc_id] for r in score_toxicity(table.select("doc_id", "text"), model).collect() if r.toxic]
+    assert len(flagged) > 300 and np.mean(flagged) >= 0.97
+
+
 def test_top_k_against_products(spark):
     from tagsurge.llm.topk import best_of_block, block_lists, top_k
 
