@@ -1,22 +1,30 @@
 """Exact top-k inner products by aggregation of sorted lists without random access.
 
 Candidate vectors are packed into blocks; a block holds, for every dimension, its rows in the
-order of that component. A query reads all lists of a block in step, from the end that its own
-component's sign makes the best. A row's lower bound takes the list's last value for what has not
-been seen of it, the upper bound takes the value the list has come to. Reading stops when no row
-outside the k best lower bounds can exceed the k-th of them; the rows still in question then get
-their final scores. Blocks answer alone, the k best of all blocks are merged at the end.
+order of that component, and each row's length. A query reads all lists of a block in step, from the
+end that its own component's sign makes the best. Of what has not been seen of a row, each list
+bounds its part by the value it has come to (above) and its last value (below), and the lengths of
+the unseen parts of row and query bound their product; the tighter of the two counts. Reading
+stops when no row outside the best can exceed the k-th lower bound but for a few, which then get their final
+scores. Blocks answer alone, the k best of all blocks are merged at the end.
+
+All queries of a batch read a list's entries together: at one depth the entries seen are the same for
+all queries of one sign, so totals and bounds of a batch are products with the block's seen entries. The
+first queries of a block try depths from shallow to deep, the others begin where these ended.
 
 The stated query set meets the candidates block by block: query blocks are dealt to every group of
 candidate blocks and joined on the group, so neither side is broadcast or held whole.
 
 Defined results: vectors that are null, empty, or hold a null or non-finite component take no
 part. Vectors of different lengths are not compared. Rows with the query's own id are no candidates
-for it; other rows that repeat an id are all candidates.
+for it; other rows that repeat an id are all candidates. Queries that repeat an id with other
+vectors are ranked apart under that id, those that repeat the vector too count once. Where scores could leave the range
+of 64-bit integers an OverflowError is raised.
 """
 
 from __future__ import annotations
 
+import hashlib
 from collections.abc import Iterator
 
 import numpy as np
@@ -26,8 +34,14 @@ from pyspark.sql import functions as F
 
 from tagsurge.llm.common import ship
 
-BLOCK_ROWS = 4096
-QUERY_ROWS = 256
+BLOCK_ROWS = 8192
+QUERY_ROWS = 128
+#: Shares of the lists after which bounds are compared.
+DEPTHS = (1 / 16, 1 / 8, 1 / 4, 3 / 8, 1 / 2, 5 / 8, 3 / 4, 7 / 8, 1)
+#: Queries of a block that look for the depth at which the others begin.
+PILOTS = 8
+#: Share of |query| * |row| by which rounding may move a bound.
+_ROUNDING = 1e-9
 
 
 def integer_vectors(vectors: DataFrame, key: str, column: str, scale: int) -> DataFrame:
@@ -47,6 +61,8 @@ def _packed(vectors: DataFrame, rows: int) -> DataFrame:
         def close(dim: int) -> pa.RecordBatch:
             ids, parts = held.pop(dim)
             ids = np.array(ids, np.int64)
+            if np.abs(np.array(parts, np.int64).astype(np.float64)).max() >= 1 << 62:
+                raise OverflowError("a component leaves the range of 64-bit integers")
             return pa.RecordBatch.from_pydict({"dim": pa.array([dim], pa.int32()), "block": pa.array([int(ids[0]) ^ len(ids)], pa.int64()), "ids": pa.array([ids.tobytes()], pa.binary()), "matrix": pa.array([np.array(parts, np.int64).tobytes()], pa.binary())})
 
         for batch in batches:
@@ -62,48 +78,86 @@ def _packed(vectors: DataFrame, rows: int) -> DataFrame:
     return vectors.select("id", "v", "dim").mapInArrow(run, "dim int, block bigint, ids binary, matrix binary")
 
 
-def block_lists(matrix: np.ndarray) -> np.ndarray:
-    """For each dimension the block's rows in ascending order of that component."""
-    return np.ascontiguousarray(np.argsort(matrix, 0, kind="stable").T)
-
-
-def best_of_block(query: np.ndarray, own: np.ndarray, matrix: np.ndarray, lists: np.ndarray, k: int, first_depth: int = 256, floats: np.ndarray | None = None) -> tuple[np.ndarray, int]:
-    """(rows that may be among the k best, depth read). ``own`` marks rows that are no candidates."""
-    n, dim = matrix.shape
-    used = np.flatnonzero(query)
-    free = n - int(own.sum())
-    # Scores are whole numbers below 2^53, which doubles add without error.
-    if free <= k or not len(used):
-        return np.flatnonzero(~own), 0
-    q = query[used].astype(np.float64)
-    down = np.where((q > 0)[:, None], lists[used][:, ::-1], lists[used])
-    whole = matrix.astype(np.float64)[:, used] if floats is None else floats[:, used]
-    last = q * matrix[down[:, -1], used]
-    seen = np.zeros((len(used), n))
-    total = np.zeros(n)
-    depth, step = 0, first_depth
-    while depth < n:
-        stop = min(n, depth + step)
-        at = down[:, depth:stop]
-        gain = matrix[at, used[:, None]] * q[:, None]
-        total += np.bincount(at.ravel(), gain.ravel(), n)
-        np.put_along_axis(seen, at, 1.0, 1)
-        depth, step = stop, stop
-        came_to = q * matrix[down[:, depth - 1], used]
-        unseen = np.stack((last, came_to)) @ seen
-        lower, upper = total + last.sum() - unseen[0], total + came_to.sum() - unseen[1]
-        lower[own] = upper[own] = -np.inf
-        bar = np.partition(lower, n - k)[n - k]
-        open_rows = np.flatnonzero(upper >= bar)
-        # Few rows left in question: their final scores cost less than reading on.
-        if len(open_rows) <= max(4 * k, n // 8):
-            break
-        # Bounds that hardly part the rows after a step will not do so soon: the lists are then
-        # read to their ends at once, which gives every row its final score.
-        if len(open_rows) > n // 2:
-            lower = upper = np.where(own, -np.inf, whole @ q)
-            bar, depth = np.partition(lower, n - k)[n - k], n
-    return np.flatnonzero((upper >= bar) & ~own), depth
+class Lists:
+    """A block's sorted lists, one a dimension, and the lengths of its rows."""
+
+    def __init__(self, ids: np.ndarray, matrix: np.ndarray):
+        self.ids, self.matrix = ids, matrix
+        self.values = matrix.astype(np.float64)
+        order = np.argsort(matrix, 0, kind="stable")
+        self.place = np.empty(matrix.shape, np.int32)
+        np.put_along_axis(self.place, order, np.arange(len(matrix), dtype=np.int32)[:, None], 0)
+        self.ascending = np.take_along_axis(self.values, order, 0)
+        self.squares = self.values**2
+        self.lengths = self.squares.sum(1)
+        self.largest = int(np.abs(matrix).max(initial=0))
+        self.begin = 0
+        self._seen: tuple = (None, None)
+
+    def seen(self, depth: int) -> list[np.ndarray]:
+        """Transposed marks, values and squares of the entries among the ``depth`` best, then the ``depth`` worst of each list."""
+        if self._seen[0] != depth:
+            found = []
+            for mark in (self.place >= len(self.place) - depth, self.place < depth):
+                found += [np.ascontiguousarray(x.T, np.float64) for x in (mark, np.where(mark, self.values, 0), np.where(mark, self.squares, 0))]
+            self._seen = (depth, found)
+        return self._seen[1]
+
+    def bounds(self, queries: np.ndarray, depth: int) -> tuple[np.ndarray, np.ndarray]:
+        """Lower and upper bound of every (query, row) score when ``depth`` entries of each list have been read."""
+        n = len(self.place)
+        up, down = np.maximum(queries, 0), np.minimum(queries, 0)
+        top, top_values, top_squares, low, low_values, low_squares = self.seen(depth)
+        total = up @ top_values + down @ low_values
+        if depth >= n:
+            return total, total
+        came_to = up * self.ascending[n - depth], down * self.ascending[depth - 1]
+        last = up * self.ascending[0], down * self.ascending[-1]
+        upper = sum(x.sum(1) for x in came_to)[:, None] - came_to[0] @ top - came_to[1] @ low
+        lower = sum(x.sum(1) for x in last)[:, None] - last[0] @ top - last[1] @ low
+        row_rest = self.lengths - (queries > 0) @ top_squares - (queries < 0) @ low_squares
+        query_rest = (queries**2).sum(1)[:, None] - (up**2) @ top - (down**2) @ low
+        reach = np.sqrt(np.maximum(row_rest, 0) * np.maximum(query_rest, 0))
+        reach += _ROUNDING * np.sqrt(self.lengths)[None, :] * np.sqrt((queries**2).sum(1))[:, None]
+        return total + np.maximum(lower, -reach), total + np.minimum(upper, reach)
+
+    def _read(self, queries: np.ndarray, own: np.ndarray, k: int, begin: int) -> list[tuple[np.ndarray, int, int]]:
+        """For each query the rows that may be among its best, the depth read and its number in DEPTHS."""
+        n = len(self.place)
+        out: list = [None] * len(queries)
+        live = np.arange(len(queries))
+        for number in range(begin, len(DEPTHS)):
+            depth = min(n, max(1, int(np.ceil(DEPTHS[number] * n))))
+            lower, upper = self.bounds(queries[live], depth)
+            lower[own[live]] = -np.inf
+            bar = np.partition(lower, n - k, 1)[:, n - k] if n > k else np.full(len(live), -np.inf)
+            # Scores that bounds settle to within rounding may tie with the k-th.
+            opened = (upper >= (bar - _ROUNDING * np.abs(bar))[:, None]) & ~own[live]
+            done = (opened.sum(1) <= max(4 * k, n // 16)) | (depth >= n)
+            for q in np.flatnonzero(done):
+                out[live[q]] = np.flatnonzero(opened[q]), depth, number
+            live = live[~done]
+            if not len(live):
+                break
+        return out
+
+    def best(self, names: np.ndarray, queries: np.ndarray, k: int) -> list[tuple[np.ndarray, np.ndarray, int]]:
+        """(rows, scores, depth read) of each query's k best rows of the block, ties to the smaller id."""
+        if self.largest * int(np.abs(queries).max(initial=0)) * queries.shape[1] >= 1 << 63:
+            raise OverflowError("scores may leave the range of 64-bit integers")
+        own = self.ids[None, :] == names[:, None]
+        asked = queries.astype(np.float64)
+        found = []
+        if not self.begin:
+            found = self._read(asked[:PILOTS], own[:PILOTS], k, 0)
+            self.begin = int(np.median([number for _, _, number in found])) if found else 0
+        found += self._read(asked[len(found) :], own[len(found) :], k, self.begin)
+        out = []
+        for q, (rows, depth, _) in zip(queries, found, strict=True):
+            score = self.matrix[rows] @ q
+            first = np.lexsort((self.ids[rows], -score))[:k]
+            out.append((rows[first], score[first], depth))
+        return out
 
 
 def top_k(vectors: DataFrame, queries: DataFrame, k: int, key: str = "vec_id", column: str = "embedding", scale: int = 1024, groups: int | None = None) -> DataFrame:
@@ -112,26 +166,23 @@ def top_k(vectors: DataFrame, queries: DataFrame, k: int, key: str = "vec_id", c
     ship(spark)
     groups = groups or max(8, int(spark.conf.get("spark.sql.shuffle.partitions")))
     lists = _packed(integer_vectors(vectors, key, column, scale), BLOCK_ROWS).withColumn("g", F.pmod(F.xxhash64("block"), F.lit(groups)).cast("int"))
-    asked = _packed(integer_vectors(queries, key, column, scale).repartition(groups, "id"), QUERY_ROWS).select("dim", F.col("ids").alias("q_ids"), F.col("matrix").alias("q_matrix"), F.explode(F.sequence(F.lit(0), F.lit(groups - 1))).alias("g"))
+    wanted = integer_vectors(queries, key, column, scale).distinct().repartition(groups, "id")
+    asked = _packed(wanted, QUERY_ROWS).select("dim", F.col("ids").alias("q_ids"), F.col("matrix").alias("q_matrix"), F.explode(F.sequence(F.lit(0), F.lit(groups - 1))).alias("g"))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        kept_ids, kept = None, None
+        kept_ids, block = None, None
         for batch in batches:
             for dim, ids, matrix, q_ids, q_matrix in zip(*(batch.column(c).to_pylist() for c in range(5)), strict=True):
                 if kept_ids != ids:
-                    x = np.frombuffer(matrix, np.int64).reshape(-1, dim)
-                    kept_ids, kept = ids, (np.frombuffer(ids, np.int64), x, block_lists(x), x.astype(np.float64))
-                who, x, order, floats = kept
-                out: list[list[np.ndarray]] = [[], [], []]
-                for name, q in zip(np.frombuffer(q_ids, np.int64), np.frombuffer(q_matrix, np.int64).reshape(-1, dim), strict=True):
-                    rows, _ = best_of_block(q, who == name, x, order, k, floats=floats)
-                    score = x[rows] @ q
-                    best = np.lexsort((who[rows], -score))[:k]
-                    for column_, values in zip(out, (np.full(len(best), name), who[rows][best], score[best]), strict=True):
-                        column_.append(values)
-                yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(c), pa.int64()) for c in out], names=["query_id", "vec_id", "score"])
+                    kept_ids, block = ids, Lists(np.frombuffer(ids, np.int64), np.frombuffer(matrix, np.int64).reshape(-1, dim))
+                names, asked_for = np.frombuffer(q_ids, np.int64), np.frombuffer(q_matrix, np.int64).reshape(-1, dim)
+                found = block.best(names, asked_for, k)
+                many = [len(rows) for rows, _, _ in found]
+                digests = [int.from_bytes(hashlib.blake2b(q.tobytes(), digest_size=8).digest(), "big", signed=True) for q in asked_for]
+                columns = [np.repeat(names, many), np.repeat(np.array(digests, np.int64), many), *(np.concatenate(c) for c in ([block.ids[r] for r, _, _ in found], [s for _, s, _ in found]))]
+                yield pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in columns], names=["query_id", "query", "vec_id", "score"])
 
     met = lists.join(asked, ["dim", "g"]).select("dim", "ids", "matrix", "q_ids", "q_matrix")
-    found = met.mapInArrow(run, "query_id bigint, vec_id bigint, score bigint")
-    order = Window.partitionBy("query_id").orderBy(F.col("score").desc(), "vec_id")
+    found = met.mapInArrow(run, "query_id bigint, query bigint, vec_id bigint, score bigint")
+    order = Window.partitionBy("query_id", "query").orderBy(F.col("score").desc(), "vec_id")
     return found.withColumn("rank", F.row_number().over(order)).where(F.col("rank") <= k).select("query_id", "rank", "vec_id", "score")

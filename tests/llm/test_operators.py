@@ -8,6 +8,7 @@ from collections import defaultdict
 import numpy as np
 from tagsurge import _tokenizer_assets
 import pytest
+from pyspark.sql import functions as F
 
 TEXTS = [
     (1, "one two three four five six seven eight nine ten " * 12),
@@ -336,7 +337,7 @@ def test_toxicity_bound_holds_for_the_whole_table(spark):
 
 
 def test_top_k_against_products(spark):
-    from tagsurge.llm.topk import best_of_block, block_lists, top_k
+    from tagsurge.llm.topk import Lists, top_k
 
     rng = np.random.default_rng(6)
     rows = [(i, rng.normal(size=8).astype(float).tolist()) for i in range(120)] + [(500, None), (600, [float("nan")] * 8), (700, [None] * 8), (800, [1.0, 2.0]), (5, rng.normal(size=8).tolist()), (900, [])]
@@ -349,9 +350,35 @@ def test_top_k_against_products(spark):
         vector = dict(live)[q]
         want = sorted(((int(vector @ v), i) for i, v in live if i != q), key=lambda x: (-x[0], x[1]))[:4]
         assert got[q] == want
-    x = np.stack([v for _, v in live])
-    found, _ = best_of_block(x[3], np.zeros(len(x), bool), x, block_lists(x), 5, 8)
-    assert set(np.argsort(-(x @ x[3]), kind="stable")[:5]) <= set(found.tolist())
+    twice = spark.createDataFrame([(30, [1.0] * 8), (30, [-1.0] * 8), (30, [1.0] * 8)], "vec_id bigint, embedding array<float>")
+    apart = sorted((r["rank"], r.vec_id) for r in top_k(table, twice, 2).collect())
+    best = [sorted(((int(v @ np.full(8, s * 1024)), i) for i, v in live if i != 30), key=lambda x: (-x[0], x[1]))[:2] for s in (1, -1)]
+    assert apart == sorted((n, i) for b in best for n, (_, i) in enumerate(b, 1))
+    assert top_k(table.limit(0), table, 3).count() == 0 == top_k(table, table.limit(0), 3).count()
+    with pytest.raises(Exception, match="64-bit"):
+        top_k(spark.createDataFrame([(1, [1e17, 1.0]), (100, [2.0, 1.0])], "vec_id bigint, embedding array<double>"), twice.select("vec_id", F.array(F.lit(1e17), F.lit(1e17)).alias("embedding")), 3).collect()
+
+
+def test_bounds_end_the_reading_of_lists():
+    from tagsurge.llm.topk import Lists
+
+    rng = np.random.default_rng(16)
+    x = rng.normal(size=(4000, 64))
+    x = np.floor(1024 * x / np.linalg.norm(x, axis=1)[:, None]).astype(np.int64)
+    x[100:160] = x[7]
+    skewed = np.floor(x * np.exp(-np.arange(64) / 4)).astype(np.int64)
+    for matrix, deepest in ((x, 0.8), (skewed, 0.5)):
+        block = Lists(np.arange(4000), matrix)
+        for at in (0, 20, 40):
+            names = np.arange(at, at + 20)
+            for name, (rows, score, depth) in zip(names, block.best(names, matrix[names], 10), strict=True):
+                whole = matrix @ matrix[name]
+                want = sorted((-int(s), i) for i, s in enumerate(whole) if i != name)[:10]
+                assert [(-int(s), int(r)) for r, s in zip(rows, score, strict=True)] == want
+                assert depth <= deepest * 4000
+        lower, upper = block.bounds(matrix[:5].astype(float), 900)
+        product = matrix[:5] @ matrix.T
+        assert (lower <= product).all() and (product <= upper).all()
 
 
 def test_length_tables(spark, docs, nothing):
