@@ -2,29 +2,36 @@
 
 Each document's text is encoded with a ``tokenizers`` vocabulary file, an end id is appended, and
 documents are laid out in ascending doc_id order: a range partition of the ids is a shard, a shard
-is a run of blocks of bounded size. Inside a block frequent adjacent id pairs are replaced by
-nonterminals, round after round; the block holds the rules, what each rule expands to in length,
-the remaining symbols and the documents' lengths, so one document can be decoded alone.
+is a run of blocks of bounded size. Inside a block the most frequent adjacent id pairs are replaced by
+nonterminals, round after round, until no pair is left that repays its rule; the block holds the rules, what each
+rule expands to in length, the remaining symbols and the documents' lengths, so one document can be
+decoded alone.
 
 The store is a Parquet folder with one row a block (binary ``payload`` beside the block's range of
 ids and sizes): Spark's committer makes it safe against lost executors and readers can skip blocks
 by min/max statistics.
 
-Block payload, little endian: 4-byte magic ``RPB1``; then five uint32: documents, rules, symbols,
-terminal alphabet size, ids; then int64 doc ids, uint32 document lengths, uint32 rule pairs
-(left, right), uint32 rule expansion lengths, and the symbols as uint16 where the alphabet with its
-rules stays below 65,536 and uint32 otherwise; all after the magic deflated as one stream.
+Block payload, little endian: 4-byte magic ``RPB2``; uint32 size of the head; the head, deflated;
+the symbols in chunks of ``CHUNK_SYMBOLS``, each deflated by itself. The head has six uint32 (documents, terminals,
+rules, symbols, ids, chunks); then int64 doc ids, uint32 document lengths, uint32 terminals (the ids that
+symbols below their number stand for), uint32 rule pairs (left, right; rule k is the symbol after all
+terminals and k rules), uint32 rule expansion lengths, and for each chunk its size in bytes and the
+ids it expands to, both uint32. Symbols are uint16 where 65,536 suffice and uint32 otherwise. A document is read from the
+head and the chunks that it lies in.
 
 Defined results: a null text counts as empty and gives the end id alone. Rows that repeat a doc_id
-stay apart, in text order. A null doc_id sorts first and is kept as null.
+stay apart, in text order. A null doc_id sorts first and is kept as null (the smallest long stands for it in the file).
+A vocabulary whose splitter is not the one known here is encoded text by text by the library alone.
 """
 
 from __future__ import annotations
 
+import json
 import os
 import re
 import struct
 import zlib
+from array import array
 from collections.abc import Iterator
 
 import numpy as np
@@ -35,17 +42,34 @@ from pyspark.sql import functions as F
 
 from tagsurge.llm.common import ship
 
-MAGIC = b"RPB1"
+MAGIC = b"RPB2"
 #: Words and word bases kept in each of two generations: the older goes when the newer is full.
-MEMO_ENTRIES, BASE_ENTRIES = 400_000, 600_000
+MEMO_ENTRIES, BASE_ENTRIES = 300_000, 400_000
 #: A block closes once it holds so many ids.
 BLOCK_IDS = 2_000_000
+#: Symbols that are inflated together.
+CHUNK_SYMBOLS = 1 << 16
+#: Places from which a rule of 12 bytes repays itself in symbols of two bytes.
+LEAST_PLACES = 8
 _NULL_ID = -(1 << 63)
 #: ASCII and Latin-1 letters: composed already, and lower-cased alike by Python and the library.
 _PLAIN = re.compile(r"[\x21-\x7e\xc0-\xd6\xd8-\xf6\xf8-\xff]+")
 _TAILED = re.compile(r"([a-z0-9\xdf-\xf6\xf8-\xff]+)([.,;:!?*#$%&]+)")
+_TAILS = frozenset(".,;:!?")
 #: Separators of str.split() that the vocabulary's pattern does not take for white space.
 _ODD_SPACE = re.compile("[\x1c-\x1f]")
+# The normaliser and splitter under which texts may be encoded word by word.
+_KNOWN = {
+    "normalizer": {"type": "Sequence", "normalizers": [{"type": "NFC"}, {"type": "Replace", "pattern": {"Regex": "\\s+"}, "content": " "}, {"type": "Lowercase"}]},
+    "pre_tokenizer": {
+        "type": "Sequence",
+        "pretokenizers": [
+            {"type": "Split", "pattern": {"Regex": "'s|'t|'re|'ve|'m|'ll|'d|[\\p{L}]+|[\\p{N}]|[^\\s\\p{L}\\p{N}]+"}, "behavior": "Removed", "invert": True},
+            {"type": "ByteLevel", "add_prefix_space": False, "trim_offsets": True, "use_regex": False},
+        ],
+    },
+    "post_processor": None,
+}
 
 
 class WordEncoder:
@@ -53,7 +77,9 @@ class WordEncoder:
 
     The vocabulary's splitter never joins text across white space, so a text's ids are the ids of
     its words in a row. A word of ASCII or Latin-1 letters is lower-cased and its trailing punctuation, a piece of its
-    own for the splitter, is encoded apart: fewer distinct words reach the library.
+    own for the splitter, is encoded apart: fewer distinct words reach the library. Words of lower-case ASCII
+    letters, which the normaliser and splitter leave as they are, go to the library's model at once.
+    Under any other normaliser or splitter whole texts go to the library.
     """
 
     def __init__(self, path: str):
@@ -61,38 +87,50 @@ class WordEncoder:
         from tokenizers import Tokenizer
 
         self.library = Tokenizer.from_file(path)
-        self.kind = np.uint16 if self.library.get_vocab_size() < 1 << 16 else np.uint32
+        told = json.loads(self.library.to_str())
+        self.wordwise = all(told[k] == v for k, v in _KNOWN.items())
+        self.special = [t["content"].lower() for t in told["added_tokens"]]
+        self.tokenize = self.library.model.tokenize
+        self.code, self.kind = ("H", np.uint16) if self.library.get_vocab_size() < 1 << 16 else ("I", np.uint32)
         self.memo: dict[str, bytes] = {}
         self.older_memo: dict[str, bytes] = {}
         self.bases: dict[str, bytes] = {}
         self.older: dict[str, bytes] = {}
 
-    def _base(self, base: str) -> bytes:
+    def _base(self, base: str, letters: bool = False) -> bytes:
         found = self.bases.get(base)
         if found is None:
             if len(self.bases) >= BASE_ENTRIES:
                 self.older, self.bases = self.bases, {}
             found = self.older.pop(base, None)
             if found is None:
-                found = self._whole(base)
+                found = array(self.code, [t.id for t in self.tokenize(base)]).tobytes() if letters else self._whole(base)
             if len(base) <= 64:
                 self.bases[base] = found
         return found
 
     def _whole(self, text: str) -> bytes:
-        return np.array(self.library.encode(text, add_special_tokens=False).ids, self.kind).tobytes()
+        return array(self.code, self.library.encode(text, add_special_tokens=False).ids).tobytes()
+
+    def _split(self, word: str) -> bytes:
+        if word.isascii():
+            if word.isalpha():
+                return self._base(word.lower(), True)
+            body = word[:-1]
+            if word[-1] in _TAILS and body.isalpha():
+                return self._base(body.lower(), True) + self._base(word[-1])
+        low = word.lower()
+        if not _PLAIN.fullmatch(word) or any(x in low for x in self.special):
+            return self._base(word)
+        tailed = _TAILED.fullmatch(low)
+        return self._base(tailed[1]) + self._base(tailed[2]) if tailed else self._base(low)
 
     def _word(self, word: str) -> bytes:
         if len(self.memo) >= MEMO_ENTRIES:
             self.older_memo, self.memo = self.memo, {}
         ids = self.older_memo.pop(word, None)
         if ids is None:
-            if _PLAIN.fullmatch(word):
-                low = word.lower()
-                tailed = _TAILED.fullmatch(low)
-                ids = self._base(tailed[1]) + self._base(tailed[2]) if tailed else self._base(low)
-            else:
-                ids = self._base(word)
+            ids = self._split(word)
         if len(word) <= 64:
             self.memo[word] = ids
         return ids
@@ -100,10 +138,10 @@ class WordEncoder:
     def encode(self, text: str | None) -> np.ndarray:
         if not text:
             return np.empty(0, self.kind)
-        if _ODD_SPACE.search(text):
+        if not self.wordwise or _ODD_SPACE.search(text):
             return np.frombuffer(self._whole(text), self.kind)
-        miss = self._word
-        return np.frombuffer(b"".join([self.memo.get(w) or miss(w) for w in text.split()]), self.kind)
+        get, miss = self.memo.get, self._word
+        return np.frombuffer(b"".join([get(w) or miss(w) for w in text.split()]), self.kind)
 
 
 _ENCODERS: dict[str, WordEncoder] = {}
@@ -118,120 +156,131 @@ def encoder(path: str) -> WordEncoder:
 # ---------------------------------------------------------------- grammar
 
 
-def compress_ids(ids: np.ndarray, alphabet: int, rounds: int = 3, rules_a_round: int = 4096, least: int = 12) -> tuple[np.ndarray, np.ndarray]:
-    """(rules as pairs, remaining symbols). Rule k makes the symbol alphabet + k.
-
-    A round counts all adjacent pairs, takes the most frequent ones and replaces their occurrences
-    that do not overlap; where two overlap the more frequent pair wins. Rounds end early when no
-    pair is frequent enough to repay its rule.
+def _apart(pairs: np.ndarray, shift: int) -> np.ndarray:
+    """Of pairs by falling frequency those whose places never overlap: no symbol is the left one of a chosen pair and the right one of another."""
+    side: dict[int, int] = {}
+    out = []
+    for k, pair in enumerate(pairs.tolist()):
+        a, b = pair >> shift, pair & (1 << shift) - 1
+        if a == b:
+            if a not in side:
+                side[a] = 2
+                out.append(k)
+        elif side.get(a, 0) == 0 and side.get(b, 1) == 1:
+            side[a], side[b] = 0, 1
+            out.append(k)
+    return pairs[out]
+
+
+def compress_ids(ids: np.ndarray, least: int = LEAST_PLACES, pairs_a_round: int = 8192) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(terminals, rules as pairs, remaining symbols). Symbol k is the k-th terminal, then come the rules' symbols.
+
+    A round counts all adjacent pairs that do not overlap their own like, goes through the frequent
+    ones from the most frequent on, takes those that cannot overlap one already taken, and replaces them
+    everywhere. The rest are counted anew in the next round. It ends when no pair has ``least`` places.
     """
-    room = (1 << 16) - alphabet
-    wide = room < 1
-    seq = ids.astype(np.uint32)
+    terminals = np.flatnonzero(np.bincount(ids)) if len(ids) else np.empty(0, np.int64)
+    dense = np.zeros(int(terminals[-1]) + 1 if len(terminals) else 1, np.uint32)
+    dense[terminals] = np.arange(len(terminals))
+    seq = dense[ids]
     rules: list[np.ndarray] = []
-    made = 0
-    for _ in range(rounds):
-        if len(seq) < 2:
-            break
-        keys = seq[:-1].astype(np.uint64) << np.uint64(32) | seq[1:] if wide else seq[:-1] << np.uint32(16) | seq[1:]
-        ordered = np.sort(keys)
-        starts = np.flatnonzero(np.concatenate(([True], ordered[1:] != ordered[:-1])))
-        counts = np.diff(np.append(starts, len(ordered)))
-        frequent = np.flatnonzero(counts >= least)
-        take = rules_a_round if wide else min(rules_a_round, room - made)
-        if not len(frequent) or take < 1:
-            break
-        if len(frequent) > take:
-            frequent = frequent[np.argpartition(-counts[frequent], take - 1)[:take]]
-        frequent = frequent[np.argsort(-counts[frequent], kind="stable")]
-        chosen = ordered[starts[frequent]]
-        # Open table by a multiplicative hash, small enough for the cache; of two chosen pairs in a
-        # slot the more frequent stays, the other waits for the next round.
-        slot = lambda k: (k.astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15)) >> np.uint64(46)
-        table = np.zeros(1 << 18, np.int32)
-        table[slot(chosen)[::-1]] = np.arange(len(chosen), 0, -1)
-        number = table[slot(keys)]
-        hit = np.flatnonzero(number)
-        number[hit[chosen[number[hit] - 1] != keys[hit]]] = 0
+    made = len(terminals)
+    while len(seq) > least:
+        wide = made > 1 << 16
+        shift = 32 if wide else 16
+        keys = (seq[:-1].astype(np.uint64) << np.uint64(32)) | seq[1:] if wide else (seq[:-1] << np.uint32(16)) | seq[1:]
         # In a run of one id every second pair overlaps the one before it.
         alike = np.flatnonzero(keys[1:] == keys[:-1]) + 1
         if len(alike):
-            starts_run = np.concatenate(([True], alike[1:] != alike[:-1] + 1))
-            offset = alike - np.maximum.accumulate(np.where(starts_run, alike, 0)) + 1
-            number[alike[offset % 2 == 1]] = 0
-        # Low numbers are frequent pairs. A place wins over equal ones to its right only.
-        cost = np.where(number > 0, number, np.iinfo(np.int32).max)
-        wins = number > 0
-        wins[1:] &= cost[1:] < cost[:-1]
-        wins[:-1] &= cost[:-1] <= cost[1:]
-        at = np.flatnonzero(wins)
-        if not len(at):
+            begins = np.concatenate(([True], alike[1:] != alike[:-1] + 1))
+            alike = alike[(alike - np.maximum.accumulate(np.where(begins, alike, 0))) % 2 == 0]
+        ordered = np.sort(np.delete(keys, alike) if len(alike) else keys)
+        frequent = np.flatnonzero(ordered[least - 1 :] == ordered[: len(ordered) - least + 1])
+        if not len(frequent):
             break
-        used, place = np.unique(number[at], return_inverse=True)
-        seq[at] = alphabet + made + place
-        seq = np.delete(seq, at + 1)
-        pairs = chosen[used - 1]
-        rules.append(np.stack(((pairs >> pairs.dtype.type(32 if wide else 16)).astype(np.uint32), (pairs & pairs.dtype.type(0xFFFFFFFF if wide else 0xFFFF)).astype(np.uint32)), 1))
-        made += len(used)
-    return (np.concatenate(rules) if rules else np.empty((0, 2), np.uint32)), seq
-
-
-def rule_lengths(rules: np.ndarray, alphabet: int) -> np.ndarray:
-    """Ids each rule expands to; rules refer to earlier rules only."""
-    out = np.ones(len(rules), np.uint32)
-    low = rules < alphabet
-    done = 0
-    while done < len(rules):
-        # A stretch of rules that refer only to what is done already.
-        need = np.where(low, 0, rules.astype(np.int64) - alphabet + 1).max(1)
-        stop = done + int(np.argmax(np.append(need[done:] > done, True)))
-        part = rules[done:stop]
-        lengths = np.where(part < alphabet, 1, out[np.where(part < alphabet, 0, part - alphabet)])
-        out[done:stop] = lengths.sum(1)
-        done = stop
-    return out
-
+        first = np.flatnonzero(np.concatenate(([True], ordered[frequent[1:]] != ordered[frequent[:-1]])))
+        pairs, counts = ordered[frequent[first]], np.diff(np.append(first, len(frequent)))
+        chosen = _apart(pairs[np.argsort(-counts, kind="stable")[:pairs_a_round]], shift)
+        left, right = (chosen >> chosen.dtype.type(shift)).astype(np.int64), (chosen & chosen.dtype.type((1 << shift) - 1)).astype(np.int64)
+        is_left, is_right = np.zeros(made, bool), np.zeros(made, bool)
+        is_left[left], is_right[right] = True, True
+        able = is_left[seq[:-1]] & is_right[seq[1:]]
+        able[alike] = False
+        at = np.flatnonzero(able)
+        by_key = np.argsort(chosen)
+        found = np.minimum(np.searchsorted(chosen[by_key], keys[at]), len(chosen) - 1)
+        number = by_key[found]
+        same = chosen[number] == keys[at]
+        at = at[same]
+        seq[at] = made + number[same]
+        stays = np.ones(len(seq), bool)
+        stays[at + 1] = False
+        seq = seq[stays]
+        rules.append(np.stack((left, right), 1).astype(np.uint32))
+        made += len(chosen)
+    return terminals.astype(np.uint32), np.concatenate(rules) if rules else np.empty((0, 2), np.uint32), seq
+
+
+def _ragged(starts: np.ndarray, lengths: np.ndarray) -> np.ndarray:
+    """All positions of the given stretches in a row."""
+    ends = np.cumsum(lengths)
+    return np.repeat(starts - ends + lengths, lengths) + np.arange(int(ends[-1]) if len(ends) else 0)
+
+
+class Grammar:
+    """What every symbol expands to, laid out in one array."""
+
+    def __init__(self, terminals: np.ndarray, rules: np.ndarray, lengths: np.ndarray | None = None):
+        n = len(terminals)
+        pairs = rules.astype(np.int64)
+        self.lengths = np.ones(n + len(rules), np.int64)
+        stages, done = [], 0
+        # Stretches of rules that refer to what is done already only.
+        reach = pairs.max(1, initial=0) - n + 1
+        while done < len(rules):
+            stop = done + int(np.argmax(np.append(reach[done:] > done, True)))
+            stages.append((done, stop))
+            self.lengths[n + done : n + stop] = self.lengths[pairs[done:stop]].sum(1)
+            done = stop
+        if lengths is not None and not np.array_equal(lengths, self.lengths[n:]):
+            raise ValueError("expansion lengths do not fit the rules")
+        self.starts = np.cumsum(self.lengths) - self.lengths
+        self.flat = np.empty(int(self.lengths.sum()), np.uint32)
+        self.flat[:n] = terminals
+        for a, b in stages:
+            self.flat[self.starts[n + a] : self.starts[n + b - 1] + self.lengths[n + b - 1]] = self.expand(pairs[a:b].ravel())
 
-def expand(seq: np.ndarray, rules: np.ndarray, alphabet: int) -> np.ndarray:
-    """The ids of a run of symbols: all nonterminals are replaced by their pairs until none is left."""
-    while True:
-        high = seq >= alphabet
-        if not high.any():
-            return seq
-        width = 1 + high.astype(np.int64)
-        at = np.cumsum(width) - width
-        out = np.empty(int(width.sum()), np.uint32)
-        out[at] = np.where(high, 0, seq)
-        pair = rules[seq[high] - alphabet]
-        out[at[high]] = pair[:, 0]
-        out[at[high] + 1] = pair[:, 1]
-        seq = out
+    def expand(self, symbols: np.ndarray) -> np.ndarray:
+        return self.flat[_ragged(self.starts[symbols], self.lengths[symbols])]
 
 
-def pack_block(doc_ids: list[int | None], docs: list[np.ndarray], alphabet: int, rounds: int = 3) -> bytes:
+def pack_block(doc_ids: list[int | None], docs: list[np.ndarray], least: int = LEAST_PLACES) -> bytes:
     ids = np.concatenate(docs) if docs else np.empty(0, np.uint32)
-    rules, seq = compress_ids(ids, alphabet, rounds)
-    head = struct.pack("<5I", len(docs), len(rules), len(seq), alphabet, len(ids))
-    kind = "<u2" if alphabet + len(rules) <= 1 << 16 else "<u4"
+    terminals, rules, seq = compress_ids(ids, least)
+    lengths = Grammar(terminals, rules).lengths
+    kind = "<u2" if len(lengths) <= 1 << 16 else "<u4"
+    parts = [seq[at : at + CHUNK_SYMBOLS] for at in range(0, len(seq), CHUNK_SYMBOLS)]
+    chunks = [zlib.compress(part.astype(kind).tobytes(), 1) for part in parts]
     body = [
-        np.array([_NULL_ID if d is None else d for d in doc_ids], "<i8"),
-        np.array([len(d) for d in docs], "<u4"),
-        rules.astype("<u4"),
-        rule_lengths(rules, alphabet).astype("<u4"),
-        seq.astype(kind),
+        struct.pack("<6I", len(docs), len(terminals), len(rules), len(seq), len(ids), len(chunks)),
+        np.array([_NULL_ID if d is None else d for d in doc_ids], "<i8").tobytes(),
+        *(np.array(x, "<u4").tobytes() for x in ([len(d) for d in docs], terminals, rules.ravel(), lengths[len(terminals) :], [len(c) for c in chunks], [int(lengths[part].sum()) for part in parts])),
     ]
-    return MAGIC + zlib.compress(head + b"".join(x.tobytes() for x in body), 1)
+    head = zlib.compress(b"".join(body), 1)
+    return MAGIC + struct.pack("<I", len(head)) + head + b"".join(chunks)
 
 
 class Block:
-    """A decoded header and the parts of a payload; documents expand one by one or all at once."""
+    """A payload's head; documents expand one by one, from the chunks they lie in, or all at once."""
 
     def __init__(self, payload: bytes):
         if payload[:4] != MAGIC:
             raise ValueError("not a block of this store")
-        raw = zlib.decompress(payload[4:])
-        n, r, s, self.alphabet, self.n_ids = struct.unpack_from("<5I", raw)
-        at = 20
+        self.payload = payload
+        size = struct.unpack_from("<I", payload, 4)[0]
+        raw = zlib.decompress(payload[8 : 8 + size])
+        n, t, r, self.n_symbols, self.n_ids, c = struct.unpack_from("<6I", raw)
+        at = 24
 
         def part(kind: str, count: int) -> np.ndarray:
             nonlocal at
@@ -241,34 +290,46 @@ class Block:
 
         self.doc_ids = part("<i8", n)
         self.lengths = part("<u4", n).astype(np.int64)
-        self.rules = part("<u4", 2 * r).reshape(-1, 2)
-        self.rule_lengths = part("<u4", r).astype(np.int64)
-        self.symbols = part("<u2" if self.alphabet + r <= 1 << 16 else "<u4", s).astype(np.uint32)
+        terminals, self.rules, self.rule_lengths = part("<u4", t), part("<u4", 2 * r).reshape(-1, 2), part("<u4", r)
+        self.chunk_ends = 8 + size + np.cumsum(part("<u4", c), dtype=np.int64)
+        self.chunk_starts = np.append(8 + size, self.chunk_ends[:-1])
+        self.ids_until = np.cumsum(part("<u4", c), dtype=np.int64)
+        self.kind = "<u2" if t + r <= 1 << 16 else "<u4"
         self.starts = np.cumsum(self.lengths) - self.lengths
+        self.grammar = Grammar(terminals, self.rules, self.rule_lengths)
+        self.inflated = 0
+
+    def symbols(self, chunk: int) -> np.ndarray:
+        self.inflated += 1
+        return np.frombuffer(zlib.decompress(self.payload[self.chunk_starts[chunk] : self.chunk_ends[chunk]]), self.kind)
 
     def all_ids(self) -> np.ndarray:
-        return expand(self.symbols, self.rules, self.alphabet)
+        chunks = [self.grammar.expand(self.symbols(k)) for k in range(len(self.chunk_ends))]
+        return np.concatenate(chunks) if chunks else np.empty(0, np.uint32)
 
     def document(self, k: int) -> np.ndarray:
-        """Ids of the k-th document, from the symbols that overlap it only."""
-        width = np.where(self.symbols < self.alphabet, 1, self.rule_lengths[np.where(self.symbols < self.alphabet, 0, self.symbols - self.alphabet)] if len(self.rules) else 1)
-        ends = np.cumsum(width)
+        """Ids of the k-th document, from the chunks and symbols that overlap it only."""
         lo, hi = int(self.starts[k]), int(self.starts[k] + self.lengths[k])
-        first, last = int(np.searchsorted(ends, lo, "right")), int(np.searchsorted(ends, hi, "left"))
-        skip = lo - int(ends[first] - width[first]) if first < len(ends) else 0
-        return expand(self.symbols[first : last + 1], self.rules, self.alphabet)[skip : skip + hi - lo]
+        first, last = int(np.searchsorted(self.ids_until, lo, "right")), int(np.searchsorted(self.ids_until, hi, "left"))
+        out = []
+        for chunk in range(first, last + 1 if hi > lo else first):
+            symbols = self.symbols(chunk)
+            ends = np.cumsum(self.grammar.lengths[symbols]) + (self.ids_until[chunk - 1] if chunk else 0)
+            a, b = int(np.searchsorted(ends, lo, "right")), int(np.searchsorted(ends, hi, "left"))
+            skip = max(0, lo - int(ends[a] - self.grammar.lengths[symbols[a]]))
+            out.append(self.grammar.expand(symbols[a : b + 1])[skip:])
+        return np.concatenate(out)[: hi - lo] if out else np.empty(0, np.uint32)
 
 
 # ---------------------------------------------------------------- Spark
 
 
-def write_store(docs: DataFrame, path: str, vocabulary: str, end_id: int, key: str = "doc_id", text: str = "text", rounds: int = 3) -> None:
+def write_store(docs: DataFrame, path: str, vocabulary: str, end_id: int, key: str = "doc_id", text: str = "text") -> None:
     """Encode and write all documents in ascending key order; one shuffle by range of the key."""
     ship(docs.sparkSession)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         enc = encoder(vocabulary)
-        alphabet = enc.library.get_vocab_size()
         end = np.array([end_id], enc.kind)
         shard = TaskContext.get().partitionId()
         keys: list = []
@@ -281,7 +342,7 @@ def write_store(docs: DataFrame, path: str, vocabulary: str, end_id: int, key: s
                 {
                     "shard": pa.array([shard], pa.int32()), "block": pa.array([number], pa.int32()), "min_id": pa.array([min(known, default=None)], pa.int64()), "max_id": pa.array([max(known, default=None)], pa.int64()),
                     "n_docs": pa.array([len(keys)], pa.int64()), "n_ids": pa.array([size], pa.int64()), "ids_before": pa.array([before], pa.int64()),
-                    "payload": pa.array([pack_block(keys, held, alphabet, rounds)], pa.binary()),
+                    "payload": pa.array([pack_block(keys, held)], pa.binary()),
                 }
             )
 

@@ -80,12 +80,60 @@ def test_id_store_round_trip_and_random_access(spark, docs, nothing, tmp_path):
     assert read_index(spark, f"{tmp_path}/none").count() == 0
     rng = np.random.default_rng(1)
     parts = [np.tile(rng.integers(0, 50, 7), n).astype(np.uint16) for n in (1, 40, 900, 3)] + [np.zeros(5000, np.uint16)]
-    block = Block(pack_block(list(range(5)), parts, 49_408, rounds=12))
-    assert len(block.symbols) < block.n_ids / 4
+    block = Block(pack_block(list(range(5)), parts))
+    assert block.n_symbols < block.n_ids / 20
     assert np.array_equal(block.all_ids(), np.concatenate(parts))
     assert all(np.array_equal(block.document(k), p) for k, p in enumerate(parts))
 
 
+def test_grammar_ends_when_no_pair_repays_its_rule():
+    from tagsurge.llm.id_store import LEAST_PLACES, Block, compress_ids, pack_block
+
+    rng = np.random.default_rng(14)
+    periodic = np.tile(np.arange(300, dtype=np.uint16), 2000)
+    terminals, rules, left = compress_ids(periodic)
+    assert len(left) + 2 * len(rules) < len(periodic) / 100
+    zipf = np.minimum(rng.zipf(1.3, 300_000), 40_000).astype(np.uint16)
+    for ids in (zipf, np.zeros(1001, np.uint16), rng.integers(0, 2, 5000).astype(np.uint16), np.empty(0, np.uint16), np.array([7], np.uint16)):
+        terminals, rules, left = compress_ids(ids)
+        places, before = defaultdict(int), defaultdict(lambda: -2)
+        for k, pair in enumerate(zip(left[:-1].tolist(), left[1:].tolist(), strict=True)):
+            if before[pair] != k - 1 or pair[0] != pair[1]:
+                places[pair] += 1
+                before[pair] = k
+        assert max(places.values(), default=0) < LEAST_PLACES
+        cuts = np.sort(rng.integers(0, len(ids) + 1, 40))
+        parts = np.split(ids, cuts)
+        block = Block(pack_block(list(range(41)), parts))
+        assert np.array_equal(block.all_ids(), ids)
+        assert all(np.array_equal(block.document(k), p) for k, p in enumerate(parts))
+    whole = Block(pack_block(list(range(41)), np.split(zipf, np.arange(1, 41) * 7000)))
+    whole.document(3)
+    assert whole.inflated <= 2 < len(whole.chunk_ends)
+
+
+def test_words_are_encoded_as_texts_are(tmp_path):
+    import json
+
+    import pyarrow.parquet as pq
+    from tokenizers import Tokenizer
+
+    from tagsurge.llm.id_store import WordEncoder
+
+    path = _tokenizer_assets.path("word_bpe_49k.json")
+    library, own = Tokenizer.from_file(path), WordEncoder(path)
+    texts = pq.read_table("/root/testdata/sf0.001/documents.parquet").column("text").to_pylist()
+    texts += ["<|ENDOFTEXT|> <|endoftext|>. x<|startoftext|>y", "It's DON'T we'LL 'Tis rock'n'roll", "ÀÉ. straße! ẞ İ ﬁ K e\u0301 \u00a0x\u2003y\u200bz", "a\x85b\x1fc d\x0be", "İstanbul, NAÏVE; x2y 3.14 100% C++ #tag @you"]
+    assert own.wordwise
+    for t in texts:
+        assert own.encode(t).tolist() == (library.encode(t, add_special_tokens=False).ids if t else [])
+    cased = json.load(open(path))
+    cased["normalizer"] = None
+    (tmp_path / "cased.json").write_text(json.dumps(cased))
+    other, whole = WordEncoder(str(tmp_path / "cased.json")), Tokenizer.from_file(str(tmp_path / "cased.json"))
+    assert not other.wordwise and all(other.encode(t).tolist() == whole.encode(t, add_special_tokens=False).ids for t in texts[-5:])
+
+
 def test_language_model_held_out_and_edges(spark, nothing):
     from tagsurge.llm.language_id import LanguageConfig, fit_languages, predict_languages
 
