@@ -12,8 +12,15 @@ from pyspark.sql import functions as F
 _PACKAGE_ROOT = os.path.dirname(os.path.dirname(os.path.dirname(os.path.abspath(__file__))))
 
 
+#: Bytes of one batch between Spark and a Python worker, where the session sets none: what a worker holds must not
+#: grow with the length of texts.
+ARROW_BYTES = 4 << 20
+
+
 def ship(spark: SparkSession) -> None:
-    """Let Python workers started for this session import the package from where the driver has it."""
+    """Let Python workers started for this session import the package from where the driver has it, and get batches of bounded size."""
+    if spark.conf.get("spark.sql.execution.arrow.maxBytesPerBatch", None) is None:
+        spark.conf.set("spark.sql.execution.arrow.maxBytesPerBatch", str(ARROW_BYTES))
     env = spark.sparkContext.environment
     known = env.get("PYTHONPATH", os.environ.get("PYTHONPATH", ""))
     if _PACKAGE_ROOT not in known.split(":"):
@@ -30,6 +37,14 @@ def shared_dir(spark: SparkSession) -> str:
     return found.rstrip("/")
 
 
+def unused(columns: list[str], name: str) -> str:
+    """A column name like ``name`` that none of ``columns`` has, whatever its case."""
+    taken = {c.lower() for c in columns}
+    while name.lower() in taken:
+        name = f"_{name}"
+    return name
+
+
 def materialise(df: DataFrame, label: str, repeated: int | None = None) -> DataFrame:
     """Cut lineage by writing ``df`` as Parquet into the shared folder and reading it back.
 

@@ -55,7 +55,8 @@ _NULL_ID = -(1 << 63)
 #: ASCII and Latin-1 letters: composed already, and lower-cased alike by Python and the library.
 _PLAIN = re.compile(r"[\x21-\x7e\xc0-\xd6\xd8-\xf6\xf8-\xff]+")
 _TAILED = re.compile(r"([a-z0-9\xdf-\xf6\xf8-\xff]+)([.,;:!?*#$%&]+)")
-_TAILS = frozenset(".,;:!?")
+#: Letters alone, with a mark of punctuation after them at most.
+_LETTERS = re.compile(r"([A-Za-z\xc0-\xd6\xd8-\xf6\xf8-\xff]+)([.,;:!?]?)")
 #: Separators of str.split() that the vocabulary's pattern does not take for white space.
 _ODD_SPACE = re.compile("[\x1c-\x1f]")
 # The normaliser and splitter under which texts may be encoded word by word.
@@ -77,16 +78,19 @@ class WordEncoder:
 
     The vocabulary's splitter never joins text across white space, so a text's ids are the ids of
     its words in a row. A word of ASCII or Latin-1 letters is lower-cased and its trailing punctuation, a piece of its
-    own for the splitter, is encoded apart: fewer distinct words reach the library. Words of lower-case ASCII
-    letters, which the normaliser and splitter leave as they are, go to the library's model at once.
+    own for the splitter, is encoded apart: fewer distinct words reach the library. Words of letters alone,
+    which the normaliser and splitter leave in one piece, go to the library's model at once, their bytes spelt as
+    its byte-level step spells them.
     Under any other normaliser or splitter whole texts go to the library.
     """
 
     def __init__(self, path: str):
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
-        from tokenizers import Tokenizer
+        from tokenizers import Tokenizer, pre_tokenizers
 
         self.library = Tokenizer.from_file(path)
+        spell = pre_tokenizers.ByteLevel(add_prefix_space=False, use_regex=False).pre_tokenize_str
+        self.spelt = {c: spell(chr(c))[0][0] for c in range(0xC0, 0x100)}
         told = json.loads(self.library.to_str())
         self.wordwise = all(told[k] == v for k, v in _KNOWN.items())
         self.special = [t["content"].lower() for t in told["added_tokens"]]
@@ -104,7 +108,7 @@ class WordEncoder:
                 self.older, self.bases = self.bases, {}
             found = self.older.pop(base, None)
             if found is None:
-                found = array(self.code, [t.id for t in self.tokenize(base)]).tobytes() if letters else self._whole(base)
+                found = array(self.code, [t.id for t in self.tokenize(base if base.isascii() else base.translate(self.spelt))]).tobytes() if letters else self._whole(base)
             if len(base) <= 64:
                 self.bases[base] = found
         return found
@@ -113,12 +117,11 @@ class WordEncoder:
         return array(self.code, self.library.encode(text, add_special_tokens=False).ids).tobytes()
 
     def _split(self, word: str) -> bytes:
-        if word.isascii():
-            if word.isalpha():
-                return self._base(word.lower(), True)
-            body = word[:-1]
-            if word[-1] in _TAILS and body.isalpha():
-                return self._base(body.lower(), True) + self._base(word[-1])
+        plain = _LETTERS.fullmatch(word)
+        if plain:
+            body, tail = plain.groups()
+            ids = self._base(body.lower(), True)
+            return ids + self._base(tail) if tail else ids
         low = word.lower()
         if not _PLAIN.fullmatch(word) or any(x in low for x in self.special):
             return self._base(word)

@@ -221,21 +221,63 @@ def test_repeated_spans_against_force(spark, docs):
     assert got == want
     kept = without_repeats(docs, 200)
     assert kept.columns == docs.columns and kept.count() == len(TEXTS)
+    clash = docs.withColumns({"_repeat_doc": F.lit("mine"), "_REPEAT_runs": F.lit(7)})
+    assert {(r["_repeat_doc"], r["_REPEAT_runs"]) for r in without_repeats(clash, 200).collect()} == {("mine", 7)}
+    assert without_repeats(docs.limit(0), 200).count() == 0
+    with pytest.raises(ValueError):
+        removal_digests(table, 8)
+
+
+@pytest.mark.parametrize("length", [16, 40, 1500])
+def test_repeated_spans_of_other_lengths(spark, length):
+    from tagsurge.llm.suffix_dedup import removal_digests
+
+    rng = random.Random(length)
+    passage = "".join(rng.choices("abcdefgh", k=4 * length))
+    rows = []
+    for i in range(24):
+        own = "".join(rng.choices("ijklmnop\x00", k=rng.randrange(3 * length)))
+        cut = passage[rng.randrange(2 * length) :][: rng.randrange(length // 2, 2 * length)]
+        rows.append((i, own + cut + own[: length - 1]))
+    data, cover = removed_by_force([t for _, t in rows], length)
+    got = {r.doc_id: r.n_removed for r in removal_digests(spark.createDataFrame(rows, "doc_id bigint, text string"), length).collect()}
+    assert got == {i: int(c.sum()) for (i, _), c in zip(rows, cover, strict=True)}
+
+
+@pytest.mark.parametrize("hot", [4, 40])
+def test_hot_anchors_are_parted_without_loss(spark, monkeypatch, hot):
+    from tagsurge.llm import suffix_dedup
+
+    monkeypatch.setattr(suffix_dedup, "HOT_REGIONS", hot)
+    monkeypatch.setattr(suffix_dedup, "BATCH_WINDOWS", 300)
+    rng = random.Random(hot)
+    line, passage = ("".join(rng.choices("abcdefgh", k=n)) for n in (90, 260))
+    rows = []
+    for i in range(120):
+        around = ["".join(rng.choices("ijkl", k=150)) for _ in range(2)]
+        middle = passage if i % 3 == 0 else passage[:100] + "X" + passage[100:] if i % 3 == 1 else line
+        rows.append((i, around[0] + middle + (around[1] if i % 4 else "same end of some " * 12)))
+    data, cover = removed_by_force([t for _, t in rows], 200)
+    got = {r.doc_id: r.n_removed for r in suffix_dedup.removal_digests(spark.createDataFrame(rows, "doc_id bigint, text string"), 200).collect()}
+    assert got == {i: int(c.sum()) for (i, _), c in zip(rows, cover, strict=True)}
 
 
 def test_suffix_family_levels(spark):
     from tagsurge.llm.suffix_dedup import SuffixFamily
 
     rng = np.random.default_rng(2)
-    windows = rng.integers(97, 100, (600, 6)).astype(np.uint8)
+    text = rng.integers(97, 100, 605).astype(np.uint8)
     family, hit = SuffixFamily(6), set()
     for k in range(0, 600, 50):
-        hit |= set(family.add(windows[k : k + 50], np.arange(k, k + 50)).tolist())
-    sizes = [len(x[0]) for x in family.levels]
-    assert all(a > 2 * b for a, b in zip(sizes, sizes[1:], strict=False))
+        hit |= set(family.add(text[k : k + 55], np.arange(50), np.arange(k, k + 50)).tolist())
+        for level, places, _ in family.levels:
+            heads = [level[p : p + 6].tobytes() for p in places]
+            assert heads == sorted(heads)
+    sizes = [len(x[1]) for x in family.levels]
+    assert sum(sizes) == 600 and len(sizes) < 12
     seen = defaultdict(list)
-    for k, w in enumerate(windows):
-        seen[w.tobytes()].append(k)
+    for k in range(600):
+        seen[text[k : k + 6].tobytes()].append(k)
     assert hit == {k for v in seen.values() if len(v) > 1 for k in v}
 
 
