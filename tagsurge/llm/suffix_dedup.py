@@ -308,11 +308,12 @@ def _parted(pieces: DataFrame, length: int) -> DataFrame:
     met = slots.groupBy(*key).agg(F.count("*").alias("n")).where("n > 1")
     shared = materialise(slots.join(met.hint("merge"), key), "shared")
     few = shared.where(F.col("n") <= HOT_REGIONS).drop("n").repartition(*key).sortWithinPartitions(*key)
-    found = _compare(few, length)
+    found = materialise(_compare(few, length), "compared")
     hashes = materialise(_window_hashes(shared.where(F.col("n") > HOT_REGIONS).drop("n"), length), "windows")
     twice = hashes.groupBy("h1", "h2").agg(F.count("*").alias("n")).where("n > 1").select("h1", "h2")
     counted = hashes.where("not settled").join(twice.hint("merge"), ["h1", "h2"]).select("doc", "twin", "at", F.lit(1).alias("many"))
-    return materialise(found.unionAll(counted), "parted")
+    # Written by itself, so that AQE may split the windows of a very common string.
+    return found.unionAll(materialise(counted, "counted"))
 
 
 def duplicate_windows(docs: DataFrame, length: int) -> DataFrame:
