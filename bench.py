@@ -1,10 +1,11 @@
-"""Headline queries at $BENCH_SF_DIR on local[$BENCH_CPUS]; one JSON line with seconds a query."""
+"""Headline queries and single evaluation phases at $BENCH_SF_DIR on local[$BENCH_CPUS]; one JSON line with seconds a query."""
 
 from __future__ import annotations
 
 import json
 import os
 import time
+from collections import defaultdict
 
 os.environ.setdefault("PYTHONPATH", os.path.dirname(os.path.abspath(__file__)))
 
@@ -12,6 +13,8 @@ os.environ.setdefault("PYTHONPATH", os.path.dirname(os.path.abspath(__file__)))
 def main() -> None:
     from pyspark.sql import SparkSession
 
+    from tagsurge.operators.detector_queries import STREAM
+    from tagsurge.operators.phases import Phases
     from tagsurge.operators.registry import QUERIES
 
     sf_dir = os.environ.get("BENCH_SF_DIR", "/root/testdata/sf0.1")
@@ -34,10 +37,17 @@ def main() -> None:
     for name in names:
         began = time.perf_counter()
         result = QUERIES[name](spark, sf_dir)
-        evaluations = result.groupBy("e").count().count()
+        result.write.format("noop").mode("overwrite").save()
         seconds[name] = round(time.perf_counter() - began, 3)
-        per_evaluation[name] = round(seconds[name] / max(1, evaluations), 4)
-    print(json.dumps({"metric": "total_seconds", "value": round(sum(seconds.values()), 3), "unit": "sec", "queries": seconds, "per_evaluation": per_evaluation, "sf": os.path.basename(sf_dir.rstrip("/"))}))
+        per_evaluation[name] = round(seconds[name] / max(1, result.select("e").distinct().count()), 4)
+    # Phases one by one, with merging and without tagging: what the published runtimes are. Two evaluations each.
+    phases = defaultdict(list)
+    for stream in ("events", "documents"):
+        adapter, cfg = STREAM[stream]
+        for variant, rho, _, _, _, took in Phases(adapter(spark, sf_dir), cfg).timed((10, 20, 40, 70, 100, None), (2, 4), 2):
+            phases[f"{stream}_{variant}_rho{rho}"].append(took)
+    means = {k: round(sum(v) / len(v), 3) for k, v in phases.items()}
+    print(json.dumps({"metric": "total_seconds", "value": round(sum(seconds.values()), 3), "unit": "sec", "queries": seconds, "per_evaluation": per_evaluation, "seconds_a_phase": means, "sf": os.path.basename(sf_dir.rstrip("/"))}))
     spark.stop()
 
 

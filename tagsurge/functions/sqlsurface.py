@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql.functions import pandas_udf, udtf
 
@@ -20,11 +21,11 @@ class TagPairs:
 
 
 def forecast_udf(weights: list[float]):
-    """A pandas aggregate of values in the order of their time, for tests of the closed form."""
+    """A pandas aggregate of (time, value), for tests of the closed form."""
 
     @pandas_udf("double")
-    def smoothed(values: "pd.Series") -> float:  # noqa: F821
-        newest = list(values)[::-1][: len(weights)]
+    def smoothed(times: pd.Series, values: pd.Series) -> float:
+        newest = values.iloc[times.argsort().to_numpy()[::-1]].tolist()[: len(weights)]
         return float(sum(v * w for v, w in zip(newest, weights, strict=False)))
 
     return smoothed
@@ -35,20 +36,33 @@ def register_functions(spark: SparkSession) -> None:
 
 
 _STATEMENT = """
-WITH dt AS (SELECT floor(unix_seconds(ts) / {step}) AS e, doc, explode(array_distinct(array_compact(tags))) AS tag FROM {view}),
-sizes AS (SELECT floor(unix_seconds(ts) / {step}) AS e, count(*) AS n FROM {view} GROUP BY 1),
+WITH dealt AS (SELECT doc, tags, explode(sequence(floor(unix_seconds(ts) / {step}), floor((unix_seconds(ts) + {window}) / {step}) - 1)) AS e FROM {view}
+    WHERE floor(unix_seconds(ts) / {step}) <= floor((unix_seconds(ts) + {window}) / {step}) - 1),
+dt AS (SELECT e, doc, explode(array_distinct(array_compact(tags))) AS tag FROM dealt),
+sizes AS (SELECT e, count(*) AS n FROM dealt GROUP BY e),
 q AS (SELECT e, tag, count(*) AS c FROM dt GROUP BY e, tag HAVING count(*) > :min_docs),
-kept AS (SELECT dt.e, doc, dt.tag, c FROM dt JOIN q ON q.e = dt.e AND q.tag = dt.tag),
+seeds AS (SELECT e, tag, c, {is_seed} AS is_seed FROM q),
+kept AS (SELECT dt.e, doc, dt.tag, c, is_seed FROM dt JOIN seeds s ON s.e = dt.e AND s.tag = dt.tag),
 pairs AS (SELECT a.e, a.tag AS t1, b.tag AS t2, count(*) AS n12, max(a.c) AS c1, max(b.c) AS c2
-    FROM kept a JOIN kept b ON a.e = b.e AND a.doc = b.doc AND a.tag < b.tag GROUP BY a.e, a.tag, b.tag HAVING count(*) > :min_docs)
-SELECT pairs.*, sizes.n, n12 / (c1 + c2 - n12) * (n12 / n) AS corr, n12 / n AS pop FROM pairs JOIN sizes ON sizes.e = pairs.e
+    FROM kept a JOIN kept b ON a.e = b.e AND a.doc = b.doc AND a.tag < b.tag AND (a.is_seed OR b.is_seed) GROUP BY a.e, a.tag, b.tag HAVING count(*) > :min_docs)
+SELECT pairs.*, sizes.n, {corr} AS corr, n12 / n AS pop FROM pairs JOIN sizes ON sizes.e = pairs.e
 """
+_CORRELATIONS = {"product": "n12 / (c1 + c2 - n12) * (n12 / n)", "jaccard": "n12 / (c1 + c2 - n12)", "support": "n12 / n"}
+
+
+def _seed_rule(cfg: DetectorConfig) -> str:
+    if cfg.seed_mode == "all" or cfg.seed_mode == "popularity" and cfg.seed_count is None and cfg.seed_percent >= 100:
+        return "true"
+    if cfg.seed_mode != "popularity":
+        raise ValueError(f"the SQL statement has seeds by popularity or all tags, not {cfg.seed_mode}")
+    bound = cfg.seed_count if cfg.seed_count is not None else f"floor((count(*) OVER (PARTITION BY e) * {cfg.seed_percent} + 99) / 100)"
+    return f"row_number() OVER (PARTITION BY e ORDER BY c DESC, tag) <= {bound}"
 
 
 def pairs_sql(spark: SparkSession, tagged: DataFrame, cfg: DetectorConfig, view: str = "tagsurge_tagged") -> DataFrame:
-    """Pair statistics by the statement above, over a temp view; tumbling windows, all tags as seeds."""
+    """Pair statistics by the statement above, over a temp view; any window, correlation, and seeds by popularity."""
     tagged.createOrReplaceTempView(view)
-    return spark.sql(_STATEMENT.format(step=cfg.step, view=view), args={"min_docs": cfg.min_docs})
+    return spark.sql(_STATEMENT.format(step=cfg.step, window=cfg.window, view=view, is_seed=_seed_rule(cfg), corr=_CORRELATIONS[cfg.corr_kind]), args={"min_docs": cfg.min_docs})
 
 
 def detect_sql(spark: SparkSession, tagged: DataFrame, cfg: DetectorConfig) -> DataFrame:
@@ -57,4 +71,4 @@ def detect_sql(spark: SparkSession, tagged: DataFrame, cfg: DetectorConfig) -> D
     from tagsurge.operators.windows import evaluation_calendar, window_sizes
 
     calendar = evaluation_calendar(window_sizes(tagged, cfg))
-    return top_topics(score_history(densify_history(pairs_sql(spark, tagged, cfg), calendar, cfg.rho), cfg), cfg.k)
+    return top_topics(score_history(densify_history(pairs_sql(spark, tagged, cfg), calendar, cfg.rho), cfg), cfg.k, warmup=cfg.warmup)

@@ -64,13 +64,16 @@ def score_events(groups: DataFrame, bursty: DataFrame, pop: DataFrame) -> DataFr
     return joined.select("e", "component", "tags", "avg_burstiness", "pop", score.alias("score"))
 
 
+def rank_events(scored: DataFrame, k: int) -> DataFrame:
+    order = Window.partitionBy("e").orderBy(F.round("score", 9).desc(), "tags")
+    return scored.withColumn("rank", F.row_number().over(order)).where(F.col("rank") <= k).select("e", "rank", "tags", "avg_burstiness", "pop", "score")
+
+
 def detect_bursts(tagged: DataFrame, cfg: DetectorConfig, edge_min: int | None = None, frequency: str = "count") -> DataFrame:
     """(e, rank, tags, avg_burstiness, pop, score): the k best groups of each evaluation."""
     bursty = bursty_tags(tag_stats(tagged, cfg), window_sizes(tagged, cfg), cfg, frequency)
     groups = group_bursty(bursty_graph(tagged, bursty, cfg, edge_min), bursty)
-    scored = score_events(groups, bursty, event_popularity(groups, tagged, cfg))
-    order = Window.partitionBy("e").orderBy(F.round("score", 9).desc(), "tags")
-    return scored.withColumn("rank", F.row_number().over(order)).where(F.col("rank") <= cfg.k).select("e", "rank", "tags", "avg_burstiness", "pop", "score")
+    return rank_events(score_events(groups, bursty, event_popularity(groups, tagged, cfg)), cfg.k)
 
 
 def hot_topics(pairs: DataFrame, k: int) -> DataFrame:

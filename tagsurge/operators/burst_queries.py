@@ -176,12 +176,17 @@ for _overlap in ("jaccard", "min", "both"):
 register("diversify_planted", _diverse(lambda s, d: planted_stream(events_stream(s, d), ONSET), EVENTS, "jaccard"), f"{grouped_sql((PLANTED_DOCS, PLANTED_TAGS), EVENTS, 'jaccard')} {GROUPED_OUT}")
 
 
-def _three_days(s, d):
-    tagged = planted_stream(events_stream(s, d), ONSET)
-    return diversify(detect_emergent(tagged, EVENTS), tagged, EVENTS).where(F.col("e").between(ONSET, ONSET + 2)).select("e", "rank", "tags", F.round("score", 6).alias("score"))
+def _three_days(adapter):
+    def run(s, d):
+        tagged = adapter(s, d)
+        return diversify(detect_emergent(tagged, EVENTS), tagged, EVENTS).where(F.col("e").between(ONSET, ONSET + 2)).select("e", "rank", "tags", F.round("score", 6).alias("score"))
+
+    return run
 
 
-register("events_three_days", _three_days, f"{grouped_sql((PLANTED_DOCS, PLANTED_TAGS), EVENTS, 'jaccard')} SELECT e, CAST(rank AS INTEGER) AS rank, tags, round(score, 6) AS score FROM grouped WHERE e BETWEEN {ONSET} AND {ONSET + 2}")
+_THREE_OUT = f"SELECT e, CAST(rank AS INTEGER) AS rank, tags, round(score, 6) AS score FROM grouped WHERE e BETWEEN {ONSET} AND {ONSET + 2}"
+register("events_three_days", _three_days(events_stream), f"{grouped_sql('events', EVENTS, 'jaccard')} {_THREE_OUT}")
+register("events_three_days_planted", _three_days(lambda s, d: planted_stream(events_stream(s, d), ONSET)), f"{grouped_sql((PLANTED_DOCS, PLANTED_TAGS), EVENTS, 'jaccard')} {_THREE_OUT}")
 
 
 # Personal order, samples, time lines.

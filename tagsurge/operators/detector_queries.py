@@ -15,7 +15,7 @@ from tagsurge.operators.pairs import bucket_filtered_pairs, pair_stats, related_
 from tagsurge.operators.registry import register
 from tagsurge.operators.seeds import choose_seeds, initial_pairs, seeds_all, with_change
 from tagsurge.operators.windows import evaluation_calendar, qualify_tags, tag_stats, window_sizes, with_popularity
-from tagsurge.sources.streams import documents_stream, events_stream, orders_stream, user_day_stream
+from tagsurge.sources.streams import conversations_stream, documents_stream, events_stream, orders_stream, pages_stream, user_day_stream
 
 DAY = 86_400
 EVENTS = DetectorConfig(window=DAY, min_docs=2, decay=DECAY_MICROBLOG)
@@ -23,6 +23,8 @@ ORDERS = DetectorConfig(window=30 * DAY, min_docs=3, decay=DECAY_NEWS)
 DOCUMENTS = DetectorConfig(window=7200, min_docs=2, decay=DECAY_NEWS)
 USER_DAYS = DetectorConfig(window=DAY, min_docs=1, decay=DECAY_MICROBLOG)
 SLIDING = replace(EVENTS, slide=DAY // 4)
+PAGES = DetectorConfig(window=1800, min_docs=1, decay=DECAY_NEWS)
+CONVERSATIONS = DetectorConfig(window=12_000, min_docs=1, decay=DECAY_NEWS)
 STREAM = {"events": (events_stream, EVENTS), "orders": (orders_stream, ORDERS), "documents": (documents_stream, DOCUMENTS), "user_days": (user_day_stream, USER_DAYS)}
 
 
@@ -48,6 +50,10 @@ register("calendar_events", lambda s, d: evaluation_calendar(window_sizes(events
 register("tag_stats_sliding_panes", lambda s, d: tag_stats(events_stream(s, d), SLIDING), f"WITH {sql.base('events', SLIDING)} SELECT e, tag, c FROM stats")
 register("qualified_tags_documents", lambda s, d: qualify_tags(tag_stats(documents_stream(s, d), DOCUMENTS), 2), f"WITH {sql.base('documents', DOCUMENTS)} SELECT e, tag, c FROM q")
 
+for _name, _adapter, _cfg in (("pages", pages_stream, PAGES), ("conversations", conversations_stream, CONVERSATIONS)):
+    register(f"tag_stats_{_name}", lambda s, d, a=_adapter, c=_cfg: tag_stats(a(s, d), c), f"WITH {sql.base(_name, _cfg)} SELECT e, tag, c FROM stats")
+    register(f"psd_{_name}", lambda s, d, a=_adapter, c=_cfg: ranking_out(detect_emergent(a(s, d), c)), f"{sql.detector(_name, _cfg)} {sql.RANKING_OUT}")
+
 # Seeds.
 for _name, _cfg in {
     "popularity_count": replace(EVENTS, seed_count=10),
@@ -59,7 +65,7 @@ for _name, _cfg in {
 
     def _seeds(s, d, cfg=_cfg):
         stats = tag_stats(events_stream(s, d), cfg)
-        return choose_seeds(qualify_tags(stats, cfg.min_docs), cfg, stats).select("e", "tag", "c", F.col("seed_rank").cast("int").alias("seed_rank"), "is_seed")
+        return choose_seeds(qualify_tags(stats, cfg.min_docs), cfg, stats, ranked=True).select("e", "tag", "c", F.col("seed_rank").cast("int").alias("seed_rank"), "is_seed")
 
     register(f"seeds_{_name}", _seeds, f"WITH {sql.base('events', _cfg)}, {sql.seeds(_cfg)} SELECT e, tag, c, CAST(seed_rank AS INTEGER) AS seed_rank, is_seed FROM seeds")
     if _name != "all":

@@ -13,11 +13,13 @@ from tagsurge.operators import measures as m
 from tagsurge.operators import oracle_text as sql
 from tagsurge.operators.burst import detect_bursts
 from tagsurge.operators.burst_queries import ONSET, baseline, grouped_sql, tag_history, topic_docs_sql
-from tagsurge.operators.detect import detect_emergent
+from tagsurge.operators.detect import detect_emergent, sweep_seeds
 from tagsurge.operators.detector_queries import DOCUMENTS, EVENTS, ORDERS, STREAM
+from tagsurge.operators.phases import LOG_SCHEMA, run_log
 from tagsurge.operators.registry import register
 from tagsurge.operators.topics import diversify, group_documents, topic_documents
 from tagsurge.operators.windows import tag_stats
+from tagsurge.plans.stored import stored
 from tagsurge.sources.streams import documents_stream, events_stream, load, orders_stream, planted_hot, planted_stream
 
 # Judgements: a stand-in from labels, both systems judged by the same rule.
@@ -82,26 +84,58 @@ register(
 _FISHER_EXACT = f"""{JUDGED}, {DIFFS}, numbered AS (SELECT row_number() OVER (ORDER BY judge, e) - 1 AS i, d FROM diffs),
     trials AS (SELECT id, sum(CASE WHEN (id >> i) & 1 = 1 THEN d ELSE -d END) AS s FROM (SELECT unnest(range(CAST(pow(2, (SELECT count(*) FROM numbered)) AS BIGINT))) AS id) CROSS JOIN numbered GROUP BY id)
     SELECT (SELECT CAST(count(*) AS INTEGER) FROM numbered) AS n, count(*) AS permutations, round(count(*) FILTER (abs(s) >= abs((SELECT sum(d) FROM numbered)) - 1e-9) / CAST(count(*) AS DOUBLE), 9) AS p FROM trials"""
-register("fisher_exact", lambda s, d: m.fisher(m.paired_differences(judged(s, d), "psd", "bg")).select("n", "permutations", F.round("p", 9).alias("p")), _FISHER_EXACT)
-register("fisher_sampled", lambda s, d: m.fisher(m.paired_differences(judged(s, d), "psd", "bg"), exact_up_to=0))
+register("fisher_exact", lambda s, d: m.fisher(stored(m.paired_differences(judged(s, d), "psd", "bg"), "differences")).select("n", "permutations", F.round("p", 9).alias("p")), _FISHER_EXACT)
+register("fisher_sampled", lambda s, d: m.fisher(stored(m.paired_differences(judged(s, d), "psd", "bg"), "differences"), exact_up_to=0))
+register(
+    "fisher_sampled_agrees",
+    lambda s, d: m.fisher_agreement(stored(m.paired_differences(judged(s, d), "psd", "bg"), "differences")).select("n", F.round("exact", 9).alias("exact"), "close"),
+    f"SELECT n, p AS exact, true AS close FROM ({_FISHER_EXACT})",
+)
+# The same tests over NDCG.
+_NDCG_DIFFS = """ideal AS (SELECT *, row_number() OVER (PARTITION BY system, judge, e ORDER BY relevant DESC, rank) AS best FROM judged),
+    each AS (SELECT system, judge, e, CASE WHEN top > 0 THEN dcg / top ELSE 0 END AS p FROM (SELECT system, judge, e, sum(CASE WHEN rank <= 20 THEN round(relevant / log2(rank + 1), 12) ELSE 0 END) AS dcg,
+        sum(CASE WHEN best <= 20 THEN round(relevant / log2(best + 1), 12) ELSE 0 END) AS top FROM ideal GROUP BY ALL)),
+    diffs AS (SELECT a.judge, a.e, a.p - b.p AS d FROM each a JOIN each b USING (judge, e) WHERE a.system = 'psd' AND b.system = 'bg')"""
+
+
+def _ndcg_differences(s, d):
+    return m.paired_differences(judged(s, d), "psd", "bg", measure="ndcg")
+
+
+register(
+    "paired_t_ndcg",
+    lambda s, d: m.paired_t(_ndcg_differences(s, d)).select("n", F.round("t", 6).alias("t"), "df"),
+    f"{JUDGED}, {_NDCG_DIFFS} SELECT count(d) AS n, round(avg(d) / nullif(stddev_samp(d) / sqrt(count(d)), 0), 6) AS t, count(d) - 1 AS df FROM diffs",
+)
+register("fisher_exact_ndcg", lambda s, d: m.fisher(stored(_ndcg_differences(s, d), "differences")).select("n", "permutations", F.round("p", 9).alias("p")), _FISHER_EXACT.replace(DIFFS, _NDCG_DIFFS))
+
+
+def _t_p_values(s, d):
+    rows = judged(s, d)
+    tests = [m.paired_t(m.paired_differences(rows, "psd", "bg", measure=x)).select(F.lit(x).alias("measure"), "n", "t", "df") for x in ("precision", "ndcg")]
+    return m.t_p_values(tests[0].unionAll(tests[1]))
+
+
+register("paired_t_p_values", _t_p_values)
 
 # Relative accuracy of seed shares.
 _SHARES = (10, 20, 40, 70)
 
 
-def _relacc(stream):
-    adapter, cfg = STREAM[stream]
+def _accuracies(tagged, cfg, shares=_SHARES):
+    """(percent, evaluations, accuracy): all shares from one pass over the pairs."""
+    swept = stored(sweep_seeds(tagged, cfg, [*shares, 100]), "sweep")
+    full = swept.where("percent = 100")
+    out = None
+    for p in shares:
+        row = m.relative_accuracy(swept.where(F.col("percent") == p), full, ["t1", "t2"]).select(F.lit(p).alias("percent"), "evaluations", F.round("accuracy", 6).alias("accuracy"))
+        out = row if out is None else out.unionAll(row)
+    return out
 
-    def run(s, d):
-        tagged = adapter(s, d)
-        full = detect_emergent(tagged, cfg)
-        out = None
-        for p in _SHARES:
-            row = m.relative_accuracy(detect_emergent(tagged, replace(cfg, seed_percent=p)), full, ["t1", "t2"]).select(F.lit(p).alias("percent"), "evaluations", F.round("accuracy", 6).alias("accuracy"))
-            out = row if out is None else out.unionAll(row)
-        return out
 
-    return run
+def _relacc(stream):
+    adapter, cfg = STREAM[stream]
+    return lambda s, d: _accuracies(stored(adapter(s, d), "tagged"), cfg)
 
 
 def _relacc_sql(stream):
@@ -146,18 +180,38 @@ register(
 )
 
 
+# What single evaluation phases take. The clock is the machine's, so there is no SQL.
+#: Evaluations timed for each variant.
+TIMED = 2
+_LOGS: dict[tuple[str, str, str], list] = {}
+
+
+def phase_log(s, d, stream: str = "documents") -> DataFrame:
+    """Phases of all shares, both history lengths and the baseline; measured once a session and table."""
+    key = (s.sparkContext.applicationId, d, stream)
+    if key not in _LOGS:
+        adapter, cfg = STREAM[stream]
+        _LOGS[key] = [tuple(r) for r in run_log(adapter(s, d), cfg, evaluations=TIMED).collect()]
+    return s.createDataFrame(_LOGS[key], LOG_SCHEMA)
+
+
+def runtime_by_history(log: DataFrame) -> DataFrame:
+    """(variant, one column of mean seconds a history length)."""
+    return log.groupBy("variant").pivot("rho").agg(F.avg("seconds")).withColumnsRenamed({"2": "rho2", "4": "rho4"})
+
+
+for _stream in ("documents", "events"):
+    register(f"runtime_log_{_stream}", lambda s, d, x=_stream: phase_log(s, d, x))
+    register(f"runtime_by_history_{_stream}", lambda s, d, x=_stream: runtime_by_history(phase_log(s, d, x)))
+    register(f"runtime_by_tags_{_stream}", lambda s, d, x=_stream: m.runtime_by_bucket(phase_log(s, d, x), "n_tags", 25))
+    register(f"runtime_by_documents_{_stream}", lambda s, d, x=_stream: m.runtime_by_bucket(phase_log(s, d, x), "n_docs", 25))
+
+
 def _tradeoff(s, d):
-    tagged = events_stream(s, d)
-    log = None
-    accuracy = None
-    full = detect_emergent(tagged, EVENTS)
-    for p in (20, 100):
-        cfg = replace(EVENTS, seed_percent=p)
-        rows, _ = m.timed_evaluation(tagged, lambda t, c=cfg: diversify(detect_emergent(t, c), t, c), f"psd{p}", m.pair_counters(tagged, cfg))
-        row = m.relative_accuracy(detect_emergent(tagged, cfg), full, ["t1", "t2"]).select(F.lit(f"psd{p}").alias("variant"), "accuracy")
-        log = rows if log is None else log.unionAll(rows)
-        accuracy = row if accuracy is None else accuracy.unionAll(row)
-    return m.tradeoff_table(log.groupBy("variant").agg(F.avg("seconds").alias("seconds")), accuracy)
+    adapter, cfg = STREAM["documents"]
+    seconds = phase_log(s, d).where("rho = 4").groupBy("variant").agg(F.avg("seconds").alias("seconds"))
+    accuracy = _accuracies(adapter(s, d), cfg).select(F.concat(F.lit("psd"), F.col("percent").cast("string")).alias("variant"), "accuracy")
+    return m.tradeoff_table(seconds, accuracy.unionAll(s.createDataFrame([("psd100", 1.0)], "variant string, accuracy double")))
 
 
 register("tradeoff", _tradeoff)

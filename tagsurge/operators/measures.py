@@ -3,11 +3,11 @@
 from __future__ import annotations
 
 import math
-import time
-from collections.abc import Callable
 
+import pandas as pd
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
+from pyspark.sql.functions import pandas_udf
 
 from tagsurge.config import DetectorConfig
 from tagsurge.operators.burst import bursty_tags
@@ -15,6 +15,7 @@ from tagsurge.operators.detect import scored_pairs
 from tagsurge.operators.pairs import related_pairs
 from tagsurge.operators.seeds import choose_seeds, initial_pairs
 from tagsurge.operators.windows import assign_evaluations, qualify_tags, tag_stats, window_sizes
+from tagsurge.plans.workers import let_workers_import
 
 
 def judge_by_labels(topic_docs: DataFrame, ranking: DataFrame, labels: DataFrame, system: str) -> DataFrame:
@@ -69,9 +70,12 @@ def quality_ratio(precision: DataFrame, k: int, better: str, other: str) -> Data
     return at.agg(F.max(F.when(F.col("system") == better, F.col("precision"))).alias("a"), F.max(F.when(F.col("system") == other, F.col("precision"))).alias("b")).select("a", "b", F.try_divide("a", "b").alias("ratio"))
 
 
-def paired_differences(judged: DataFrame, better: str, other: str, k: int = 20) -> DataFrame:
-    """(judge, e, d): difference of two systems' precision at k in each ranking both were judged on."""
-    each = judged.where(F.col("rank") <= k).groupBy("system", "judge", "e").agg((F.sum("relevant") / k).alias("p"))
+def paired_differences(judged: DataFrame, better: str, other: str, k: int = 20, measure: str = "precision") -> DataFrame:
+    """(judge, e, d): difference of two systems' precision or NDCG at k in each ranking both were judged on."""
+    if measure == "ndcg":
+        each = ndcg_rows(judged, k).where(F.col("k") == k).select("system", "judge", "e", F.col("ndcg").alias("p"))
+    else:
+        each = judged.where(F.col("rank") <= k).groupBy("system", "judge", "e").agg((F.sum("relevant") / k).alias("p"))
     a, b = (each.where(F.col("system") == s).select("judge", "e", F.col("p").alias(c)) for s, c in ((better, "a"), (other, "b")))
     return a.join(b, ["judge", "e"]).select("judge", "e", (F.col("a") - F.col("b")).alias("d"))
 
@@ -107,23 +111,41 @@ def t_p_value(t: float, df: int) -> float:
 def fisher(differences: DataFrame, permutations: int = 100_000, seed: int = 1, exact_up_to: int = 16) -> DataFrame:
     """One row (n, permutations, p): share of sign changes whose mean is as far from 0 as the observed one.
 
-    All sign patterns for few rankings, else ``permutations`` seeded draws. Differences are as many
-    as judged rankings and travel as one array.
+    All sign patterns for few rankings, else ``permutations`` seeded draws. The differences, one a
+    judged ranking, become one array inside the plan; each trial adds it up with its own signs.
     """
-    rows = differences.select("d").orderBy("judge", "e").collect()
-    values = [r["d"] for r in rows]
-    n = len(values)
-    observed = abs(sum(values))
-    spark = differences.sparkSession
+    n = differences.count()
     exact = n <= exact_up_to
-    trials = spark.range(2**n if exact else permutations)
-    at = F.posexplode(F.array(*map(F.lit, values))) if values else None
-    if at is None:
-        return spark.createDataFrame([(0, 0, None)], "n int, permutations bigint, p double")
-    spread = trials.select("id", at.alias("i", "d"))
-    bit = F.expr("shiftright(id, i) & 1") if exact else F.pmod(F.xxhash64(F.lit(seed), "id", "i"), F.lit(2))
-    sums = spread.groupBy("id").agg(F.sum(F.when(bit == 1, F.col("d")).otherwise(-F.col("d"))).alias("s"))
-    return sums.agg(F.lit(n).alias("n"), F.count("*").alias("permutations"), (F.count_if(F.abs("s") >= observed - 1e-9) / F.count("*")).alias("p"))
+    one = differences.agg(F.array_sort(F.collect_list(F.struct("judge", "e", "d"))).alias("x")).select(F.transform("x", lambda r: r["d"]).alias("x"))
+    one = one.where(F.size("x") > 0).withColumn("observed", F.abs(F.aggregate("x", F.lit(0.0), lambda s, d: s + d)))
+
+    def positive(i):
+        if exact:
+            return F.call_function("shiftright", F.col("id"), i).bitwiseAND(F.lit(1)) == 1
+        return F.pmod(F.xxhash64(F.lit(seed), "id", i), F.lit(2)) == 1
+
+    signed = F.transform("x", lambda d, i: F.when(positive(i), d).otherwise(-d))
+    sums = differences.sparkSession.range(2**n if exact else permutations).join(F.broadcast(one)).select("observed", F.aggregate(signed, F.lit(0.0), lambda s, d: s + d).alias("s"))
+    return sums.agg(F.lit(n).alias("n"), F.count("*").alias("permutations"), F.try_divide(F.count_if(F.abs("s") >= F.col("observed") - 1e-9), F.count("*")).alias("p"))
+
+
+def fisher_agreement(differences: DataFrame, permutations: int = 100_000, errors: float = 5.0) -> DataFrame:
+    """One row (n, exact, close): whether the sampled p is within so many standard errors of the exact one."""
+    exact, drawn = fisher(differences), fisher(differences, permutations, exact_up_to=0)
+    p = F.col("exact")
+    both = exact.select("n", F.col("p").alias("exact")).join(drawn.select(F.col("p").alias("drawn")))
+    return both.select("n", "exact", (F.abs(F.col("drawn") - p) <= errors * F.sqrt(p * (1 - p) / permutations) + 1 / permutations).alias("close"))
+
+
+def t_p_values(tests: DataFrame) -> DataFrame:
+    """The rows of :func:`paired_t` with their two-sided p: a scalar pandas UDF over a handful of rows, off any hot path."""
+    let_workers_import(tests.sparkSession)
+
+    @pandas_udf("double")
+    def p_value(t: pd.Series, df: pd.Series) -> pd.Series:
+        return pd.Series([t_p_value(float(a), int(b)) if a == a and b > 0 else None for a, b in zip(t, df, strict=True)], dtype="float64")
+
+    return tests.withColumn("p", p_value("t", "df"))
 
 
 def relative_accuracy(ranking: DataFrame, reference: DataFrame, keys: list[str]) -> DataFrame:
@@ -169,25 +191,9 @@ def initial_pair_share(counters: DataFrame, full: DataFrame) -> DataFrame:
     return both.agg(F.avg(F.round(F.col("initial_pairs") / F.col("most"), 12)).alias("share"))
 
 
-def timed_evaluation(tagged: DataFrame, run: Callable[[DataFrame], DataFrame], variant: str, counters: DataFrame) -> tuple[DataFrame, float]:
-    """(run log, seconds an evaluation): wall time of a method over all evaluations, by their number.
-
-    ``tagged`` is written down first, so tagging is not timed. The log has the counters of each
-    evaluation with the mean seconds, for grouping by size.
-    """
-    kept = tagged.persist()
-    kept.count()
-    began = time.perf_counter()
-    run(kept).write.format("noop").mode("overwrite").save()
-    took = time.perf_counter() - began
-    evaluations = max(1, counters.count())
-    kept.unpersist()
-    return counters.withColumn("seconds", F.lit(took / evaluations)).withColumn("variant", F.lit(variant)), took / evaluations
-
-
 def runtime_by_bucket(run_log: DataFrame, column: str, width: int) -> DataFrame:
-    """(bucket, one column of mean seconds a variant): runtimes grouped by number of tags or documents."""
-    bucket = F.floor(F.col(column) / width) * width
+    """(bucket, one column of mean seconds a variant): runtimes of evaluations grouped by number of tags or documents."""
+    bucket = (F.floor(F.col(column) / width) * width).cast("bigint")
     return run_log.groupBy(bucket.alias("bucket")).pivot("variant").agg(F.avg("seconds"))
 
 

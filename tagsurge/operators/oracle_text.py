@@ -31,8 +31,17 @@ STREAMS = {
         """SELECT DISTINCT user_id * 100000 + CAST(floor(epoch(ts)) AS BIGINT) // 86400 AS doc,
            unnest([event_type, 'k' || json_extract_string(props, '$.k')]) AS tag FROM events""",
     ),
+    "pages": (
+        f"SELECT page_id AS doc, {_ORIGIN} + page_id * 60 AS sec FROM pages WHERE html IS NOT NULL",
+        """SELECT DISTINCT doc, tag FROM (SELECT page_id AS doc, unnest(list_concat(regexp_extract_all(html, '<a href="/([^"]*)"', 1),
+           [regexp_extract(url, '^[a-z]+://([^/?#]+)', 1), 'lang:' || regexp_extract(html, '<html lang="([a-z]+)"', 1)])) AS tag FROM pages WHERE html IS NOT NULL)""",
+    ),
+    "conversations": (
+        f"SELECT conv_id * 10 + turn AS doc, {_ORIGIN} + (conv_id * 10 + turn) * 60 AS sec FROM conversations WHERE text IS NOT NULL",
+        r"""SELECT DISTINCT doc, tag FROM (SELECT conv_id * 10 + turn AS doc, regexp_replace(unnest(string_split_regex(lower(text), '[ \t\n\r]+')), '[^\p{L}]', '', 'g') AS tag
+           FROM conversations WHERE text IS NOT NULL) WHERE length(tag) >= 4 UNION SELECT conv_id * 10 + turn, role FROM conversations WHERE text IS NOT NULL AND role IS NOT NULL""",
+    ),
 }
-_MARK = "SELECT doc, {tag} AS tag FROM docs0 WHERE {where}"
 
 
 def planted(onset: int) -> tuple[str, str]:

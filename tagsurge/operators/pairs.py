@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from tagsurge.config import DetectorConfig
@@ -11,39 +11,37 @@ from tagsurge.operators.seeds import choose_seeds
 from tagsurge.operators.windows import doc_tags, panes_to_windows, qualify_tags, tag_stats, window_sizes
 
 
-def combinations(tags: Column) -> Column:
-    """All pairs of a sorted array of (tag, c, is_seed) that hold a seed, as (t1, t2, c1, c2)."""
-    return F.flatten(
-        F.transform(
-            tags,
-            lambda x, i: F.transform(
-                F.filter(F.slice(tags, i + 2, F.size(tags)), lambda y: x["is_seed"] | y["is_seed"]),
-                lambda y: F.struct(x["tag"].alias("t1"), y["tag"].alias("t2"), x["c"].alias("c1"), y["c"].alias("c2")),
-            ),
-        )
-    )
+def seed_pairs(alive: DataFrame, at: str) -> DataFrame:
+    """(at, t1, t2, c1, c2), a row for each document and pair that holds a seed. ``alive``: (at, doc, tag, c, is_seed).
+
+    A document's tags are gathered once; each of its seeds then meets its other tags row by row, seeds
+    only those after them, so a pair is made once, pairs without a seed never, and no row ever holds a document's pairs.
+    """
+    baskets = alive.groupBy(at, "doc").agg(F.collect_list(F.struct("tag", "c", "is_seed")).alias("tags")).where(F.size("tags") > 1)
+    seeds = baskets.select(at, "tags", F.explode("tags").alias("s")).where("s.is_seed")
+    met = seeds.select(at, "s", F.explode("tags").alias("y")).where("not y.is_seed or y.tag > s.tag")
+    first = F.col("s.tag") < F.col("y.tag")
+    side = lambda x, y: F.when(first, F.col(x)).otherwise(F.col(y))
+    return met.select(at, side("s.tag", "y.tag").alias("t1"), side("y.tag", "s.tag").alias("t2"), side("s.c", "y.c").alias("c1"), side("y.c", "s.c").alias("c2"))
 
 
 def related_pairs(tagged: DataFrame, seeds: DataFrame, cfg: DetectorConfig) -> DataFrame:
     """(e, t1, t2, n12, c1, c2) with t1 < t2. ``seeds``: qualified tags (e, tag, c, is_seed).
 
-    Tags below the support are gone before pairs are made. In tumbling windows pairs without a seed
-    are never made; in sliding ones pairs are counted a pane, over tags that some window of the
-    pane qualifies, and matched with each window's seeds after the panes are added up.
+    Tags below the support are gone before pairs are made, and pairs without a seed are never made. In
+    sliding windows pairs are counted a pane, over tags that some window of the pane qualifies and with one that some window has as a seed,
+    and matched with each window's seeds after the panes are added up.
     """
     tags = doc_tags(tagged, cfg)
     slim = seeds.select("e", "tag", "c", "is_seed")
     if cfg.tumbling:
-        alive = tags.withColumnRenamed("pane", "e").join(slim, ["e", "tag"])
-        baskets = alive.groupBy("e", "doc").agg(F.array_sort(F.collect_list(F.struct("tag", "c", "is_seed"))).alias("tags")).where(F.size("tags") > 1)
-        pairs = baskets.select("e", F.explode(combinations(F.col("tags"))).alias("p")).select("e", "p.*")
+        pairs = seed_pairs(tags.withColumnRenamed("pane", "e").join(slim, ["e", "tag"]), "e")
         counted = pairs.groupBy("e", "t1", "t2").agg(F.count("*").alias("n12"), F.max("c1").alias("c1"), F.max("c2").alias("c2"))
         return counted.where(F.col("n12") > cfg.min_docs)
     ends = F.col("e") * cfg.step + cfg.step
-    reach = slim.select("tag", F.explode(F.sequence(F.floor((ends - cfg.window) / cfg.pane), F.floor(ends / cfg.pane) - 1)).alias("pane")).distinct()
-    baskets = tags.join(reach, ["pane", "tag"]).groupBy("pane", "doc").agg(F.array_sort(F.collect_list("tag")).alias("tags")).where(F.size("tags") > 1)
-    two = F.flatten(F.transform("tags", lambda x, i: F.transform(F.slice("tags", i + 2, F.size("tags")), lambda y: F.struct(x.alias("t1"), y.alias("t2")))))
-    counted = baskets.select("pane", F.explode(two).alias("p")).groupBy("pane", "p.t1", "p.t2").agg(F.count("*").alias("n12"))
+    panes = F.sequence(F.floor((ends - cfg.window) / cfg.pane), F.floor(ends / cfg.pane) - 1)
+    reach = slim.select("tag", "is_seed", F.explode(panes).alias("pane")).groupBy("pane", "tag").agg(F.max("is_seed").alias("is_seed"), F.lit(0).cast("bigint").alias("c"))
+    counted = seed_pairs(tags.join(reach, ["pane", "tag"]), "pane").groupBy("pane", "t1", "t2").agg(F.count("*").alias("n12"))
     pairs = panes_to_windows(counted, cfg, ["t1", "t2"], "n12").where(F.col("n12") > cfg.min_docs)
     side = {s: slim.select("e", F.col("tag").alias(f"t{s}"), F.col("c").alias(f"c{s}"), F.col("is_seed").alias(f"s{s}")) for s in "12"}
     return pairs.join(side["1"], ["e", "t1"]).join(side["2"], ["e", "t2"]).where("s1 or s2").select("e", "t1", "t2", "n12", "c1", "c2")
@@ -53,9 +51,8 @@ def bucket_filtered_pairs(tagged: DataFrame, seeds: DataFrame, cfg: DetectorConf
     """The same pairs in two passes, for vocabularies whose pairs do not fit: hash buckets are counted
     first, then only pairs of buckets above the support. A bucket never counts less than its pairs,
     so none is lost."""
-    tags = doc_tags(tagged, cfg).withColumnRenamed("pane", "e").join(seeds.select("e", "tag", "c", "is_seed"), ["e", "tag"])
-    baskets = tags.groupBy("e", "doc").agg(F.array_sort(F.collect_list(F.struct("tag", "c", "is_seed"))).alias("tags")).where(F.size("tags") > 1)
-    pairs = baskets.select("e", F.explode(combinations(F.col("tags"))).alias("p")).select("e", "p.*").withColumn("b", F.pmod(F.xxhash64("t1", "t2"), F.lit(buckets)))
+    alive = doc_tags(tagged, cfg).withColumnRenamed("pane", "e").join(seeds.select("e", "tag", "c", "is_seed"), ["e", "tag"])
+    pairs = seed_pairs(alive, "e").withColumn("b", F.pmod(F.xxhash64("t1", "t2"), F.lit(buckets)))
     full = pairs.groupBy("e", "b").agg(F.count("*").alias("m")).where(F.col("m") > cfg.min_docs).select("e", "b")
     counted = pairs.join(full, ["e", "b"], "left_semi").groupBy("e", "t1", "t2").agg(F.count("*").alias("n12"), F.max("c1").alias("c1"), F.max("c2").alias("c2"))
     return counted.where(F.col("n12") > cfg.min_docs)

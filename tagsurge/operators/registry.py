@@ -22,3 +22,4 @@ def register(name: str, query: Query, sql: str | None = None) -> None:
 
 for _part in ("detector_queries", "burst_queries", "measure_queries", "surface_queries"):
     importlib.import_module(f"tagsurge.operators.{_part}")
+importlib.import_module("tagsurge.streaming.stream_queries")

@@ -5,14 +5,16 @@ from __future__ import annotations
 from pyspark.sql import Window
 from pyspark.sql import functions as F
 
-from tagsurge.functions.sqlsurface import detect_sql
+from tagsurge.functions.sqlsurface import detect_sql, forecast_udf
 from tagsurge.operators import oracle_text as sql
 from tagsurge.operators.detector_queries import DAY, EVENTS
 from tagsurge.operators.registry import register
 from tagsurge.operators.seeds import choose_seeds
-from tagsurge.operators.windows import tag_stats, window_sizes
+from tagsurge.operators.history import densify_history, score_history
+from tagsurge.operators.windows import evaluation_calendar, sample_strata, sample_stream, tag_stats, window_sizes
 from tagsurge.operators.pairs import pair_stats, qualify_tags
 from tagsurge.operators.detect import detect_emergent
+from tagsurge.plans.workers import let_workers_import
 from tagsurge.sources.streams import documents_stream, event_tags, events_stream, load
 
 _BASE = f"WITH {sql.base('events', EVENTS)}"
@@ -139,3 +141,21 @@ def _subqueries(s, d):
 register("op_subqueries", _subqueries, f"{_BASE} SELECT t.e, t.tag, t.c FROM stats t WHERE t.c > 3 * (SELECT avg(c) FROM stats m WHERE m.e = t.e) AND t.tag IN (SELECT tag FROM stats GROUP BY tag HAVING count(*) > 20) AND EXISTS (SELECT 1 FROM stats p WHERE p.tag = t.tag AND p.e = t.e - 1) AND t.c < (SELECT max(c) FROM stats)")
 register("op_lateral_tags", lambda s, d: load(s, d, "events").select("event_id", F.explode(F.array_compact(F.array(*event_tags()))).alias("tag")), f"SELECT doc AS event_id, tag FROM ({sql.STREAMS['events'][1]}) WHERE tag IS NOT NULL")
 register("op_sql_surface", lambda s, d: detect_sql(s, events_stream(s, d), EVENTS).select("e", "rank", "t1", "t2", F.round("score", 6).alias("score")), f"{_DETECT} SELECT e, CAST(rank AS INTEGER) AS rank, t1, t2, round(score, 6) AS score FROM ranked")
+_SHARE = "CAST('0x' || substr(md5(CAST({} AS VARCHAR)), 1, 8) AS BIGINT) % 100"
+register("op_sample_hash", lambda s, d: sample_stream(events_stream(s, d), 10).select("doc"), f"SELECT event_id AS doc FROM events WHERE {_SHARE.format('event_id')} < 10")
+register("op_sample_strata", lambda s, d: sample_strata(load(s, d, "documents"), F.col("lang"), {"en": 50, "fr": 20}, F.col("doc_id")).select("doc_id", "lang"), f"SELECT doc_id, lang FROM documents WHERE {_SHARE.format('doc_id')} < CASE lang WHEN 'en' THEN 50 WHEN 'fr' THEN 20 ELSE 0 END")
+
+
+def _forecast_udf(s, d):
+    """The closed form of the forecast beside a pandas aggregate over the same values: equal to nine digits."""
+    let_workers_import(s)
+    dense = densify_history(pairs(s, d), evaluation_calendar(window_sizes(events_stream(s, d), EVENTS)), EVENTS.rho)
+    closed = score_history(dense, EVENTS).select("e", "t1", "t2", F.round("pred", 9).alias("pred"))
+    past = dense.select(F.explode(F.sequence(F.lit(1), F.lit(EVENTS.rho))).alias("j"), "e", "t1", "t2", "corr")
+    lagged = past.select((F.col("e") + F.col("j")).alias("e"), "t1", "t2", (-F.col("j")).alias("j"), "corr")
+    full = dense.select("e", "t1", "t2").crossJoin(s.range(1, EVENTS.rho + 1).select((-F.col("id")).cast("int").alias("j"))).join(lagged, ["e", "t1", "t2", "j"], "left").na.fill(0.0, ["corr"])
+    smoothed = full.repartition("e", "t1", "t2").sortWithinPartitions("e", "t1", "t2", "j").groupBy("e", "t1", "t2").agg(forecast_udf(EVENTS.weights())("j", "corr").alias("udf"))
+    return closed.join(smoothed, ["e", "t1", "t2"]).select("e", "t1", "t2", (F.abs(F.col("pred") - F.col("udf")) < 1e-8).alias("same"))
+
+
+register("op_forecast_udf", _forecast_udf, f"{_PAIRS}, {sql.history(EVENTS)} SELECT e, t1, t2, true AS same FROM scored")

@@ -7,10 +7,11 @@ from pyspark.sql import functions as F
 
 from tagsurge.config import DetectorConfig
 from tagsurge.operators.detect import top_topics
-from tagsurge.operators.graph import components
+from tagsurge.operators.graph import ranked_components
 from tagsurge.operators.history import densify_history, score_history
 from tagsurge.operators.pairs import related_pairs
 from tagsurge.operators.seeds import choose_seeds, seeds_all
+from tagsurge.operators.tagging import bounded_broadcast
 from tagsurge.operators.windows import assign_evaluations, doc_tags, evaluation_calendar, qualify_tags, tag_stats, window_sizes
 
 
@@ -46,7 +47,7 @@ def diversify(ranking: DataFrame, tagged: DataFrame, cfg: DetectorConfig, percen
     sa, sb = (sizes.select("e", F.col("rank").alias(f"r{k}"), F.col("c").alias(f"c{k}")) for k in "ab")
     whole = {"jaccard": F.col("ca") + F.col("cb") - F.col("m"), "min": F.least("ca", "cb"), "both": F.greatest("ca", "cb")}[overlap]
     links = met.join(sa, ["e", "ra"]).join(sb, ["e", "rb"]).where(F.col("m") * 100 >= whole * percent).select("e", F.col("ra").alias("src"), F.col("rb").alias("dst"))
-    groups = components(ranking.select("e", F.col("rank").alias("node")), links)
+    groups = ranked_components(ranking.select("e", F.col("rank").alias("node")), links)
     rows = ranking.join(groups.select("e", F.col("node").alias("rank"), "component"), ["e", "rank"])
     sets = rows.groupBy("e", "component").agg(F.array_sort(F.array_distinct(F.flatten(F.collect_list(F.array("t1", "t2"))))).alias("x"), F.max("score").alias("score"), F.count("*").alias("members"))
     order = Window.partitionBy("e").orderBy(F.round("score", 9).desc(), "tags")
@@ -79,14 +80,20 @@ def personalise(ranking: DataFrame, tagged: DataFrame, profile: DataFrame, cfg:
     every = tagged.select("doc", F.explode(F.array_distinct(F.array_compact("tags"))).alias("tag")).groupBy("tag").agg(F.count("*").alias("df"))
     total = tagged.agg(F.count("*").alias("docs"))
     mass = every.agg(F.sum("df").alias("mass"))
-    wanted = profile.join(every, "tag").join(F.broadcast(total)).join(F.broadcast(mass))
-    asked = lengths.join(F.broadcast(wanted)).join(terms, ["e", "rank", "tag"], "left").withColumn("share", F.coalesce("tf", F.lit(0)) / F.col("length"))
+    wanted = profile.groupBy("tag").agg(F.sum("weight").alias("weight")).join(every, "tag").join(F.broadcast(total.join(mass)))
+    share = F.col("tf") / F.col("length")
     if method == "tfidf":
-        part = F.col("weight") * F.col("share") * F.log(F.col("docs") / F.col("df"))
+        part, absent = F.col("weight") * share * F.log(F.col("docs") / F.col("df")), F.lit(0.0)
     else:
-        part = F.col("weight") * F.log(F.lit(1 - smoothing) * F.col("share") + F.lit(smoothing) * F.col("df") / F.col("mass"))
-    fit = asked.groupBy("e", "rank").agg(F.array_sort(F.collect_list(F.struct("tag", part.alias("x")))).alias("parts"))
-    fit = fit.select("e", "rank", F.round(F.aggregate("parts", F.lit(0.0), lambda s, p: s + p["x"]), 9).alias("affinity"))
+        background = F.lit(smoothing) * F.col("df") / F.col("mass")
+        part, absent = F.col("weight") * F.log(F.lit(1 - smoothing) * share + background), F.col("weight") * F.log(background)
+    # Only tags that a topic's documents have are joined. What the profile's other tags add is the same for all topics: one
+    # sum over the profile, from which the joined tags' own parts are taken out again.
+    every_topic = wanted.agg(F.coalesce(F.sum(absent), F.lit(0.0)).alias("base"), F.count("*").alias("asked")).where("asked > 0").select("base")
+    met = terms.join(bounded_broadcast(wanted, "tag"), "tag").join(lengths, ["e", "rank"])
+    gained = met.groupBy("e", "rank").agg(F.array_sort(F.collect_list(F.struct("tag", (part - absent).alias("x")))).alias("parts"))
+    gained = gained.select("e", "rank", F.aggregate("parts", F.lit(0.0), lambda s, p: s + p["x"]).alias("gain"))
+    fit = lengths.join(F.broadcast(every_topic)).join(gained, ["e", "rank"], "left").select("e", "rank", F.round(F.col("base") + F.coalesce("gain", F.lit(0.0)), 9).alias("affinity"))
     order = Window.partitionBy("e").orderBy(F.col("affinity").desc(), "rank")
     return ranking.select("e", "rank", "t1", "t2").join(fit, ["e", "rank"]).withColumn("personal_rank", F.row_number().over(order))
 

@@ -6,7 +6,7 @@ once a pane (the greatest common part of window and slide) and spread over the w
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from tagsurge.config import DetectorConfig
@@ -69,3 +69,19 @@ def qualify_tags(stats: DataFrame, min_docs: int) -> DataFrame:
 def drop_repeated_documents(tagged: DataFrame) -> DataFrame:
     """One row a document id, for sources that deliver documents twice."""
     return tagged.dropDuplicates(["doc"])
+
+
+def in_sample(key: Column, percent: int | Column) -> Column:
+    """Whether a hash of the key falls in the first ``percent`` of 100 shares: the same documents in every run and engine."""
+    return F.conv(F.substring(F.md5(key.cast("string")), 1, 8), 16, 10).cast("bigint") % 100 < percent
+
+
+def sample_stream(tagged: DataFrame, percent: int) -> DataFrame:
+    """A share of the documents, by their ids."""
+    return tagged.where(in_sample(F.col("doc"), percent))
+
+
+def sample_strata(rows: DataFrame, stratum: Column, percents: dict[str, int], key: Column) -> DataFrame:
+    """A share of each stratum of its own; strata that are not named are left out."""
+    share = F.coalesce(*[F.when(stratum == name, F.lit(p)) for name, p in percents.items()], F.lit(0))
+    return rows.where(in_sample(key, share))

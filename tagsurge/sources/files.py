@@ -19,6 +19,12 @@ def rate_source(spark: SparkSession, rows_a_second: int = 10) -> DataFrame:
     return spark.readStream.format("rate").option("rowsPerSecond", rows_a_second).load().selectExpr("value AS doc", "timestamp AS ts", "array(concat('t', value % 5), concat('t', value % 7)) AS tags")
 
 
+def socket_source(spark: SparkSession, host: str, port: int) -> DataFrame:
+    """A demo stream of lines from a socket, each a document numbered by the hash of its time and text; its tags are its words."""
+    lines = spark.readStream.format("socket").options(host=host, port=port, includeTimestamp=True).load()
+    return lines.selectExpr("xxhash64(timestamp, value) AS doc", "timestamp AS ts", "filter(split(lower(value), '[^a-z0-9]+'), w -> w <> '') AS tags")
+
+
 def write_ranking(ranking: DataFrame, path: str) -> None:
     """A folder a evaluation; a rerun replaces the evaluations it has and no others."""
     ranking.write.mode("overwrite").option("partitionOverwriteMode", "dynamic").partitionBy("e").parquet(path)

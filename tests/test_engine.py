@@ -14,7 +14,7 @@ from tagsurge.functions import measures as fn
 from tagsurge.operators import measures as m
 from tagsurge.operators.burst import bursty_tags, detect_bursts
 from tagsurge.operators.detect import detect_brute, detect_emergent, scored_pairs
-from tagsurge.operators.graph import components, components_by_rounds, union_find
+from tagsurge.operators.graph import components, components_by_rounds, ranked_components, union_find
 from tagsurge.operators.pairs import pair_stats
 from tagsurge.operators.topics import detect_emergent_sets, diversify
 from tagsurge.operators.windows import tag_stats, window_sizes
@@ -113,7 +113,12 @@ def test_groups_and_components(spark):
     nodes = spark.createDataFrame([(1, x) for x in "abcdef"] + [(2, x) for x in "ad"], "e bigint, node string")
     links = spark.createDataFrame(edges, "e bigint, src string, dst string")
     want = sorted([(1, "a", "a"), (1, "b", "a"), (1, "c", "a"), (1, "d", "d"), (1, "e", "d"), (1, "f", "f"), (2, "a", "a"), (2, "d", "a")])
-    assert rows(components(nodes, links)) == want == rows(components_by_rounds(nodes, links))
+    assert rows(components(nodes, links)) == want == rows(components_by_rounds(nodes, links)) == rows(components(nodes, links, edges_a_task=0))
+    rng = random.Random(5)
+    pairs = [(e, *sorted(rng.sample(range(1, 13), 2))) for e in range(30) for _ in range(rng.randrange(9))]
+    ranks = spark.createDataFrame([(e, k) for e in range(30) for k in range(1, 13)], "e bigint, node int")
+    chosen = spark.createDataFrame(pairs, "e bigint, src int, dst int")
+    assert rows(ranked_components(ranks, chosen)) == rows(components(ranks, chosen))
     assert union_find(["x"], [("a", "b")]) == {"x": "x", "a": "a", "b": "a"}
     chain = frame(spark, [(k, 5, t) for k, t in enumerate([["a", "b"]] * 3 + [["b", "c"]] * 3)])
     event = detect_bursts(chain, CFG).first()
@@ -139,6 +144,60 @@ def test_larger_sets(spark, events):
     assert (first.n12, round(first["corr"], 9)) == (3, round(3 / 6 * 3 / 6, 9))
 
 
+def test_seeds_by_cut_equal_ranked_seeds(spark, events):
+    from tagsurge.operators.seeds import choose_seeds
+
+    stats = tag_stats(events, CFG)
+    for mode in ("popularity", "volatility"):
+        for size in ({"seed_percent": 10}, {"seed_percent": 35}, {"seed_percent": 99}, {"seed_count": 1}, {"seed_count": 7}, {"seed_count": 10_000}, {"seed_count": 0}):
+            cfg = replace(CFG, seed_mode=mode, **size)
+            cut, ranked = (choose_seeds(stats, cfg, stats, ranked=r) for r in (False, True))
+            assert rows(cut, "e", "tag", "c", "is_seed") == rows(ranked, "e", "tag", "c", "is_seed")
+
+
+def test_pairs_of_seeds_only(spark):
+    from tagsurge.operators.pairs import seed_pairs
+
+    alive = spark.createDataFrame([(1, d, t, ord(t), t in "bd") for d, tags in ((1, "abcd"), (2, "ac"), (3, "b")) for t in tags], "e bigint, doc bigint, tag string, c bigint, is_seed boolean")
+    assert rows(seed_pairs(alive, "e")) == sorted((1, a, b, ord(a), ord(b)) for a, b in ("ab", "ad", "bc", "bd", "cd"))
+
+
+def test_phases_equal_the_batch_and_cost_by_seeds(spark):
+    from tagsurge.operators.phases import Phases, run_log
+    from tagsurge.sources.streams import documents_stream
+
+    tagged = documents_stream(spark, "/root/testdata/sf0.001")
+    cfg = replace(CFG, window=7200, min_docs=2)
+    phases = Phases(tagged, cfg)
+    last = max(phases.sizes)
+    for percent, rho in ((100, 4), (20, 2)):
+        whole = replace(cfg, seed_percent=percent, rho=rho)
+        batch = diversify(detect_emergent(tagged, whole), tagged, whole).where(F.col("e") == last)
+        assert rows(phases.run(last, percent, rho)) == rows(batch) != []
+    batch = detect_bursts(tagged, cfg).where(F.col("e") == last)
+    assert rows(phases.run(last, None, 4), "rank", "tags", "score") == rows(batch, "rank", "tags", "score")
+    wide = replace(cfg, window=86_400, min_docs=2)
+    log = run_log(documents_stream(spark, "/root/testdata/sf0.01"), wide, (10, 100), (2,), 1).collect()
+    seconds = {r.variant: r.seconds for r in log}
+    assert len({r.seconds for r in log}) == len(log) and 0 < seconds["psd10"] < seconds["psd100"]
+    table = spark.createDataFrame([tuple(r) for r in log], "variant string, rho int, e bigint, n_tags bigint, n_docs bigint, seconds double")
+    assert set(m.runtime_by_bucket(table, "n_tags", 10_000_000).columns) == {"bucket", "psd10", "psd100"}
+
+
+def test_sampled_randomisation_agrees_with_the_exact_one(spark):
+    d = spark.createDataFrame([("j", k, x) for k, x in enumerate([0.1, 0.25, -0.05, 0.3, 0.0, 0.15, -0.1, 0.2])], "judge string, e bigint, d double")
+    found = m.fisher_agreement(d, 50_000).first()
+    assert found.n == 8 and found.close
+    signs = [sum(x if k >> i & 1 else -x for i, x in enumerate([0.1, 0.25, -0.05, 0.3, 0.0, 0.15, -0.1, 0.2])) for k in range(256)]
+    assert found.exact == sum(abs(s) >= 0.85 - 1e-9 for s in signs) / 256
+    assert m.fisher(d.limit(0)).first().p is None
+    p = m.t_p_values(spark.createDataFrame([(5, 4.242641, 4)], "n bigint, t double, df bigint")).first().p
+    assert round(p, 5) == 0.01324
+    judged = spark.createDataFrame([(s, "j", e, k, int(k <= e if s == "a" else k == 3)) for s in "ab" for e in (1, 2) for k in (1, 2, 3)], "system string, judge string, e bigint, rank int, relevant int")
+    ndcg = {r.e: r.d for r in m.paired_differences(judged, "a", "b", 20, "ndcg").collect()}
+    assert all(abs(ndcg[e] - 0.5) < 1e-9 for e in (1, 2))
+
+
 def test_measures(spark):
     judged = spark.createDataFrame([("s", "j", 1, k, r) for k, r in ((1, 1), (2, 0), (3, 1))], "system string, judge string, e bigint, rank int, relevant int")
     assert [round(x[0], 3) for x in m.precision_at(judged, 3).orderBy("k").select("precision").collect()] == [1.0, 0.5, 0.667]
@@ -181,22 +240,138 @@ def test_stream_equals_batch_on_closed_windows(spark, tmp_path):
     sliced(spark, f"{tmp_path}/in")
     stream = lambda: replay(spark, f"{tmp_path}/in", EVENT_SCHEMA, 10).select(F.col("event_id").alias("doc"), F.col("ts").cast("timestamp").alias("ts"), F.array_compact(F.array(*event_tags())).alias("tags"))
     changes = []
-    query = run_live(stream(), CFG, f"{tmp_path}/out", f"{tmp_path}/cp", on_change=lambda e, new, gone: changes.append((e, new.count(), gone.count())))
+    query = run_live(stream(), CFG, f"{tmp_path}/out", f"{tmp_path}/cp", on_change=lambda e, new, gone: changes.append((e, rows(new), rows(gone))))
     query.awaitTermination()
     got = spark.read.parquet(f"{tmp_path}/out/rankings")
     last = got.agg(F.max("e")).first()[0]
     batch = detect_emergent(events_stream(spark, SF), CFG)
-    assert last == batch.agg(F.max("e")).first()[0] - 1 and changes
+    assert last == batch.agg(F.max("e")).first()[0] - 1
     cols = ("e", "rank", "t1", "t2", "n12", "score")
     assert rows(got.select(*cols)) == rows(batch.where(F.col("e") <= last).select(*cols))
+    # Every evaluation is pushed once, in order, with what differs from the one before.
+    topics = {}
+    for e, t1, t2 in rows(batch, "e", "t1", "t2"):
+        topics.setdefault(e, set()).add((t1, t2))
+    first = min(topics)
+    assert [c[0] for c in changes] == list(range(first, last + 1))
+    for e, new, gone in changes:
+        now, before = topics.get(e, set()), topics.get(e - 1, set())
+        assert (set(new), set(gone)) == (now - before, before - now)
     again = run_live(stream(), CFG, f"{tmp_path}/out", f"{tmp_path}/cp")
     again.awaitTermination()
     assert rows(spark.read.parquet(f"{tmp_path}/out/rankings").select(*cols)) == rows(batch.where(F.col("e") <= last).select(*cols))
+    with pytest.raises(ValueError):
+        run_live(stream(), replace(CFG, history_mode="carried"), f"{tmp_path}/no", f"{tmp_path}/nocp")
+
+
+def test_sliding_stream_equals_batch(spark, tmp_path):
+    from tagsurge.sources.streams import event_tags
+    from tagsurge.streaming.live import EVENT_SCHEMA, replay, run_live
+
+    sliced(spark, f"{tmp_path}/in")
+    stream = replay(spark, f"{tmp_path}/in", EVENT_SCHEMA, 10).select(F.col("event_id").alias("doc"), F.col("ts").cast("timestamp").alias("ts"), F.array_compact(F.array(*event_tags())).alias("tags"))
+    cfg = replace(CFG, window=2 * 86_400, slide=86_400, min_docs=3)
+    run_live(stream, cfg, f"{tmp_path}/out", f"{tmp_path}/cp").awaitTermination()
+    got = spark.read.parquet(f"{tmp_path}/out/rankings")
+    last = got.agg(F.max("e")).first()[0]
+    cols = ("e", "rank", "t1", "t2", "n12", "score")
+    assert rows(got.select(*cols)) == rows(detect_emergent(events_stream(spark, SF), cfg).where(F.col("e") <= last).select(*cols)) != []
+
+
+def batches(spark, folder, schema, *parts):
+    """A stream of the given parts, a file and a batch each."""
+    os.makedirs(folder, exist_ok=True)
+    for k, part in enumerate(parts):
+        table = spark.createDataFrame(part, schema).toPandas()
+        for c in table.columns:
+            if str(table[c].dtype).startswith("datetime"):
+                table[c] = table[c].astype("datetime64[us]").dt.tz_localize("UTC")
+        table.to_parquet(f"{folder}/p{k:03}.parquet", index=False)
+        os.utime(f"{folder}/p{k:03}.parquet", (10**9 + k, 10**9 + k))
+    return spark.readStream.schema(schema).option("maxFilesPerTrigger", 1).parquet(folder)
+
+
+def at(seconds):
+    import datetime
+
+    return datetime.datetime(2024, 1, 1) + datetime.timedelta(seconds=seconds)
+
+
+def test_late_rows_are_dropped_and_counted(spark, tmp_path):
+    from tagsurge.streaming.live import current_tags, late_rows, to_memory
+
+    parts = [[(1, at(0), ["a"]), (2, at(100), ["a"])], [(3, at(4000), ["b"])], [(7, at(4050), ["b"])], [(4, at(50), ["a", "c"]), (5, at(4100), ["b"])], [(6, at(9000), ["z"])]]
+    cfg = replace(CFG, window=600)
+    stream = lambda name: current_tags(batches(spark, f"{tmp_path}/{name}", "doc bigint, ts timestamp, tags array<string>", *parts), cfg, "0 seconds").withColumn("e", F.col("e") - 2_840_112)
+    closed = to_memory(stream("append"), "closed_tags", "append")
+    closed.awaitTermination()
+    assert rows(spark.table("closed_tags")) == [(0, "a", 2), (6, "b", 3)] and late_rows(closed) == 2
+    to_memory(stream("update"), "open_tags", "update").awaitTermination()
+    assert rows(spark.table("open_tags").groupBy("e", "tag").agg(F.max("c"))) == [(0, "a", 2), (6, "b", 3), (15, "z", 1)]
+    to_memory(stream("complete"), "all_tags", "complete").awaitTermination()
+    assert rows(spark.table("all_tags").groupBy("e", "tag").agg(F.max("c"))) == [(0, "a", 3), (0, "c", 1), (6, "b", 3), (15, "z", 1)]
+
+
+def test_streams_join_static_tables_and_each_other(spark, tmp_path):
+    from tagsurge.operators.tagging import tag_entities
+    from tagsurge.streaming.live import join_judgements, stream_entities, stream_unblocked, to_memory
+
+    texts = [[(1, at(0), "The Red Sea is wide"), (2, at(5), None)], [(3, at(10), "red sea, Red sea and sky")]]
+    names = spark.createDataFrame([("red sea",), ("sky",), ("nothing",)], "phrase string")
+    to_memory(stream_entities(batches(spark, f"{tmp_path}/t", "doc bigint, ts timestamp, text string", *texts), names, 2), "entities", "append").awaitTermination()
+    batch = tag_entities(spark.createDataFrame([r for p in texts for r in p], "doc bigint, ts timestamp, text string"), names, 2).select("doc", F.explode("tags").alias("tag"))
+    assert rows(spark.table("entities"), "doc", "tag") == rows(batch) == [(1, "red sea"), (3, "red sea"), (3, "sky")]
+    tags = batches(spark, f"{tmp_path}/b", "doc bigint, ts timestamp, tags array<string>", [(1, at(0), ["a", "x", None])])
+    to_memory(stream_unblocked(tags, spark.createDataFrame([("x",)], "tag string")), "unblocked", "append").awaitTermination()
+    assert rows(spark.table("unblocked"), "doc", "tag") == [(1, "a")]
+    ranked = [[(1, 1, "a", "b", at(0)), (1, 2, "a", "c", at(0))], [(2, 1, "b", "c", at(3600))]]
+    judged = [[("j", 1, 1, 1, at(60)), ("j", 1, 2, 0, at(3601)), ("k", 2, 1, 1, at(3700))], [("k", 1, 1, 0, at(1800)), ("j", 2, 9, 1, at(3800))]]
+    topics = batches(spark, f"{tmp_path}/r", "e bigint, rank int, t1 string, t2 string, closes timestamp", *ranked)
+    marks = batches(spark, f"{tmp_path}/j", "judge string, e bigint, rank int, relevant int, at timestamp", *judged)
+    to_memory(join_judgements(topics, marks, "1 HOUR", "2 hours"), "judgements", "append").awaitTermination()
+    assert rows(spark.table("judgements"), "judge", "e", "rank", "t1", "t2") == [("j", 1, 1, "a", "b"), ("k", 1, 1, "a", "b"), ("k", 2, 1, "b", "c")]
+
+
+def test_demo_sources(spark):
+    from tagsurge.sources.files import rate_source, socket_source
+
+    demo = rate_source(spark, 200)
+    query = demo.writeStream.format("memory").queryName("rates").outputMode("append").start()
+    try:
+        for _ in range(60):
+            query.processAllAvailable()
+            if spark.table("rates").count():
+                break
+            query.awaitTermination(0.5)
+    finally:
+        query.stop()
+    assert {len(r.tags) for r in spark.table("rates").limit(5).collect()} == {2}
+    lines = socket_source(spark, "localhost", 9)
+    assert lines.isStreaming and lines.columns == ["doc", "ts", "tags"]
+
+
+def test_keyed_histories_equal_the_batch_and_forget(spark, tmp_path):
+    from tagsurge.streaming.live import tag_histories, to_memory
+
+    step, rho = 600, 2
+    cfg = replace(CFG, window=step, min_docs=0, rho=rho)
+    there = {"a": [0, 1, 4, 5], "b": [0, 1, 2, 3, 4, 5], "c": [3]}
+    parts = [[(100 * e + k, at(e * step + 10 * k), [t]) for k, t in enumerate(t for t, es in there.items() if e in es for _ in range(1 + e))] for e in range(6)]
+    stream = batches(spark, f"{tmp_path}/in", "doc bigint, ts timestamp, tags array<string>", *parts, [(999, at(20 * step), ["end"])], [(1000, at(40 * step), ["end"])])
+    query = to_memory(tag_histories(stream, cfg), "histories", "append", f"{tmp_path}/cp")
+    query.awaitTermination()
+    flat = spark.createDataFrame([r for p in parts for r in p], "doc bigint, ts timestamp, tags array<string>")
+    batch = bursty_tags(tag_stats(flat, cfg), window_sizes(flat, cfg), cfg)
+    assert rows(spark.table("histories").where("tag <> 'end'"), "tag", "e", "freq", "pred") == rows(batch, "tag", "e", "freq", "pred")
+    held = query.recentProgress[-1]["stateOperators"]
+    assert min(int(op["numRowsTotal"]) for op in held) <= 2
 
 
 def test_plan_prunes_and_limits(spark):
     plan = detect_emergent(events_stream(spark, SF), replace(CFG, seed_count=5))._jdf.queryExecution().toString()
-    assert "WindowGroupLimit" in plan and "CartesianProduct" not in plan and "BroadcastNestedLoopJoin" not in plan
+    assert "WindowGroupLimit" in plan and "CartesianProduct" not in plan and "flatten" not in plan
+    merged = diversify(detect_emergent(events_stream(spark, SF), CFG), events_stream(spark, SF), CFG)._jdf.queryExecution().toString()
+    assert "Pandas" not in merged and "CartesianProduct" not in merged
     scan = spark.read.parquet(f"{SF}/events.parquet").where("user_id = 3").select("event_id")._jdf.queryExecution().toString()
     assert "PushedFilters: [IsNotNull(user_id), EqualTo(user_id,3)]" in scan and "props" not in scan.split("ReadSchema")[-1]
 

@@ -1,5 +1,8 @@
 """Sources, sinks, tagging and plan helpers."""
 
+from dataclasses import replace
+
+import pytest
 from conftest import SF
 from pyspark.sql import functions as F
 
@@ -25,6 +28,19 @@ def test_files_and_rankings(spark, tmp_path):
     assert [r.t2 for r in new.collect()] == ["c"] and [r.t2 for r in gone.collect()] == ["b"]
 
 
+def test_text_source(spark, tmp_path):
+    (tmp_path / "lines.txt").write_text("one #a\n\ntwo")
+    assert [r.value for r in read_documents(spark, f"{tmp_path}/lines.txt", "text").collect()] == ["one #a", "", "two"]
+
+
+def test_stored_tables(spark, monkeypatch, tmp_path):
+    from tagsurge.plans.stored import drop_stored, shared_folder, stored
+
+    table = stored(spark.range(5).withColumn("e", F.col("id") % 2), "x", "e")
+    assert sorted(r.id for r in table.where("e = 1").collect()) == [1, 3] and table._stored_path.startswith(shared_folder(spark))
+    drop_stored(table)
+
+
 def test_tagging(spark):
     docs = spark.createDataFrame([(1, "The Red  sea is #Blue #blue"), (2, "")], "doc bigint, text string")
     names = spark.createDataFrame([("red sea",), ("sea is #blue",)], "phrase string")
@@ -42,6 +58,11 @@ def test_sql_surface_equals_the_functions(spark):
     events = events_stream(spark, SF)
     cols = ("e", "t1", "t2", "n12", "c1", "c2", "n")
     assert sorted(pairs_sql(spark, events, cfg).select(*cols).collect()) == sorted(pair_stats(events, cfg).select(*cols).collect())
+    for other in (replace(cfg, seed_percent=20), replace(cfg, seed_count=4, corr_kind="jaccard"), replace(cfg, window=2 * 86_400, slide=86_400, corr_kind="support", seed_percent=30)):
+        for columns in ((*cols, "corr"), cols):
+            assert sorted(pairs_sql(spark, events, other).select(*columns).collect()) == sorted(pair_stats(events, other).select(*columns).collect())
+    with pytest.raises(ValueError):
+        pairs_sql(spark, events, replace(cfg, seed_mode="mix", seed_percent=5))
     register_functions(spark)
     assert [tuple(r) for r in spark.sql("SELECT * FROM tag_pairs(array('b', 'a', 'c'))").collect()] == [("a", "b"), ("a", "c"), ("b", "c")]
 
