@@ -6,16 +6,18 @@ when some stretch of the document is within ``share * n`` word edits of the item
 Windows of an item's size are compared by an embedding that turns edit distance into Hamming
 distance: a random walk copies the current word to the output and moves on, or stays, by a random
 bit of (step, word); two walks with the same bits fall into step again after an edit. Repeated
-draws of a few output places are the hash functions of a bit-sampling LSH. How often a hash agrees
-at the largest distance allowed is measured on edited copies of random words for the item's length,
+draws of a few output places are the hash functions of a bit-sampling LSH, each with a table of all items of that length.
+A window's hashes are looked up there; the items in its buckets are its candidates, which the exact edit distance then verifies.
+How often a hash agrees at the largest distance allowed is measured on edited copies of random words for the item's length,
 and repetitions follow from the worst copy and the target recall; where they would be more than
-``MOST_REPEATS``, or the item is longer than ``LONGEST_MEASURED``, every candidate goes to the exact
-distance. Windows that share a hash with the item are then verified by the exact edit distance.
+``MOST_REPEATS``, or the item is longer than ``LONGEST_MEASURED``, every window that can match goes to the exact
+distance.
 
 Only windows that can match at all are embedded. Cut into one piece more than the edits allowed,
 an item keeps at least one piece whole, so every match holds a piece's first words at a known
 offset (as many words as the item's shortest piece has, ``PIECE`` at most); and it holds all words
-of the item but the edited ones. Both tests lose no match.
+of the item but the edited ones. Both tests lose no match. A window is hashed on until its buckets have named all
+items that can match it, or the repetitions end.
 
 The items are a table of bounded size a block: they are gathered in blocks of ``BLOCK_BYTES`` of
 text, each shipped to all tasks, as many blocks as the table needs.
@@ -143,7 +145,10 @@ class ItemIndex:
         most = max(self.repeats.values(), default=0)
         self.seeds = rng.integers(1, 1 << 63, most, dtype=np.uint64) | np.uint64(1)
         self.draws = rng.random((most, self.sampled))
-        self.hashes: dict[int, np.ndarray] = {}
+        self.of_length: dict[int, list[int]] = {}
+        for k, w in enumerate(self.words):
+            self.of_length.setdefault(len(w), []).append(k)
+        self.buckets: dict[int, tuple[np.ndarray, np.ndarray]] = {}
 
     def _repeats(self, n: int) -> int:
         """Hash functions for items of n words; 0 where candidates go to the exact distance at once."""
@@ -163,57 +168,75 @@ class ItemIndex:
             h = _mix(h * np.uint64(0xD6E8FEB86659FD93) + words[k : k + n])
         return h
 
-    def _collides(self, k: int, text: np.ndarray, starts: np.ndarray) -> bool:
-        """Whether any window of the item's size at these starts shares a hash with the item; hash functions in growing groups, to the first that agrees."""
-        item = self.words[k]
-        n = len(item)
-        repeats = self.repeats[n]
-        if not repeats:
-            return True
-        places = (self.draws[:repeats] * STRETCH * n).astype(np.int64)
-        if k not in self.hashes:
-            self.hashes[k] = walk(item[None, :], np.array([n]), STRETCH * n, self.seeds[:repeats], places)
-        padded = np.concatenate((text, np.zeros(n, np.uint64)))
-        windows = padded[starts[:, None] + np.arange(n)[None, :]]
-        lengths = np.minimum(n, len(text) - starts)
-        at, size = 0, 8
-        while at < repeats:
-            group = slice(at, at + size)
-            if (walk(windows, lengths, STRETCH * n, self.seeds[:repeats][group], places[group]) == self.hashes[k][group]).any():
-                return True
-            at, size = at + size, 2 * size
-        return False
-
-    def _candidates(self, words: np.ndarray) -> Iterator[tuple[int, int]]:
-        """(item, start) of every piece of an item that the text holds."""
+    def _hashes(self, n: int, windows: np.ndarray, lengths: np.ndarray, functions: slice) -> np.ndarray:
+        places = (self.draws[functions] * STRETCH * n).astype(np.int64)
+        return walk(windows, lengths, STRETCH * n, self.seeds[functions], places)
+
+    def _tables(self, n: int) -> tuple[np.ndarray, np.ndarray]:
+        """For each hash function of items of n words their hashes in order, and the item of each. Made when first asked for."""
+        if n not in self.buckets:
+            items = np.array(self.of_length[n])
+            found = self._hashes(n, np.stack([self.words[k] for k in items]), np.full(len(items), n), slice(0, self.repeats[n]))
+            order = np.argsort(found, 1, kind="stable")
+            self.buckets[n] = (np.take_along_axis(found, order, 1), items[order])
+        return self.buckets[n]
+
+    def _able(self, words: np.ndarray) -> dict[int, set[tuple[int, int]]]:
+        """By length the (item, start) that hold a piece of the item in its place and enough of its words around."""
+        out: dict[int, set[tuple[int, int]]] = {}
         for size, table in self.tables.items():
             grams = self.grams(words, size)
             near = np.flatnonzero(self.bits[size][(grams >> np.uint64(42)).astype(np.int64)])
             near = near[np.isin(grams[near], self.sorted[size])] if len(near) else near
             for p in near.tolist():
                 for k, offset in table[int(grams[p])]:
-                    yield k, p - offset
+                    out.setdefault(len(self.words[k]), set()).add((k, p - offset))
+        for n, pairs in out.items():
+            limit = self.limits[next(iter(pairs))[0]]
+            out[n] = {(k, start) for k, start in pairs if limit == 0 or np.isin(self.words[k], words[max(0, start - limit) : max(0, start + n + limit)]).sum() >= n - limit}
+        return out
+
+    def _candidates(self, words: np.ndarray, n: int, pairs: set[tuple[int, int]]) -> Iterator[tuple[int, int]]:
+        """Of the (item, start) that can match those with a window whose bucket has the item."""
+        repeats = self.repeats[n]
+        if not repeats:
+            yield from sorted(pairs)
+            return
+        limit = int(self.share * n)
+        waiting: dict[int, dict[int, list[int]]] = {}
+        for k, start in sorted(pairs):
+            for at in range(max(0, start - limit), max(0, min(start + limit, len(words) - 1)) + 1):
+                waiting.setdefault(at, {}).setdefault(k, []).append(start)
+        padded = np.concatenate((words, np.zeros(n, np.uint64)))
+        hashes, items = self._tables(n)
+        done: set[tuple[int, int]] = set()
+        first, size = 0, 8
+        while first < repeats and waiting:
+            starts = np.array(sorted(waiting))
+            functions = slice(first, min(repeats, first + size))
+            found = self._hashes(n, padded[starts[:, None] + np.arange(n)[None, :]], np.minimum(n, len(words) - starts), functions)
+            for r, row in enumerate(found, first):
+                lo, hi = np.searchsorted(hashes[r], row), np.searchsorted(hashes[r], row, "right")
+                for w in np.flatnonzero(hi > lo).tolist():
+                    for k in items[r, lo[w] : hi[w]].tolist():
+                        for start in waiting.get(int(starts[w]), {}).get(k, ()):
+                            if (k, start) not in done:
+                                done.add((k, start))
+                                yield k, start
+            waiting = {at: left for at, asked in waiting.items() if (left := {k: rest for k, of in asked.items() if (rest := [s for s in of if (k, s) not in done])})}
+            first, size = first + size, 2 * size
 
     def leaks(self, text: str | None) -> list[tuple[int, int, int, int]]:
         """(item id, edits, item words, word at which the stretch ends) of every item the text holds."""
         words = word_hashes(text)
         best: dict[int, tuple[int, int]] = {}
-        tried: set[tuple[int, int]] = set()
-        for k, start in self._candidates(words):
-            item, limit = self.words[k], self.limits[k]
-            if (k, start) in tried or (k in best and best[k][0] == 0):
-                continue
-            tried.add((k, start))
-            lo, hi = max(0, start - limit), min(len(words), start + len(item) + limit)
-            part = words[lo:hi]
-            if np.isin(item, part).sum() < len(item) - limit:
-                continue
-            starts = np.arange(lo, max(lo, min(start + limit, hi - 1)) + 1) - lo
-            if not self._collides(k, part, starts):
-                continue
-            edits, end = edits_within(item, part)
-            if edits <= limit and (k not in best or edits < best[k][0]):
-                best[k] = (edits, lo + end)
+        for n, pairs in sorted(self._able(words).items()):
+            for k, start in self._candidates(words, n, pairs):
+                limit = self.limits[k]
+                lo = max(0, start - limit)
+                edits, end = edits_within(self.words[k], words[lo : max(lo, start + n + limit)])
+                if edits <= limit and (k not in best or (edits, lo + end) < best[k]):
+                    best[k] = (edits, lo + end)
         return [(self.ids[k], e, len(self.words[k]), end) for k, (e, end) in sorted(best.items())]
 
 
