@@ -1,29 +1,34 @@
 """Near-duplicate documents by word shingles: MinHash signatures, a multi-index Hamming join, exact links.
 
 Every document's distinct shingles give a signature of 32 components of 16 bits, the low bits of 32
-minima. Two signatures are candidates when at most 15 components differ. By the pigeonhole
-principle one of 8 chunks of 4 components then has at most one difference, so each signature is
-filed under every chunk with every single component left out: 32 keys. All pairs within the
-distance meet under a key; pairs at the similarity bound miss it with probability about 1e-6.
+minima. The signature is split into 8 chunks of 4 components, and filed under every chunk with every single
+component left out: 32 keys. By the pigeonhole principle two signatures with at most 15 components
+apart have a chunk with at most one of them, so all pairs within that distance meet under a key. The number of
+components in which a pair at similarity s differs is binomial with 1 - s; at 80 % the pair misses all keys
+with probability 1.1e-6, at 70 %, the least that is taken, with 2.2e-4.
 
 Documents with equal shingle sets are one node from the start. Under a key each node is paired
 with one hub only, the node that meets most others; links are confirmed on the full sets, so a group of n copies costs about n
 pairs. Nodes under a key that then still spans several components are compared once more: each is
 filed under its rarest shingles, so many that two similar sets share one, and pairs from different
 components that meet there are tried too. A passage that many documents share is no rare shingle of
-theirs, so it does not bring them together. All pairs between components that can be similar are
-tried in this one round, so no link that joins two components is lost.
+theirs, so it does not bring them together. Pairs whose signatures or sketches are further apart than a pair of the
+similarity is with probability ``MISSED`` are not confirmed. So of the links between nodes that meet under a key, which may join two components,
+all are found but for that probability; a link is reported only when the full sets have the similarity.
 
 Defined results: a document of fewer words than a shingle has one shingle, all its words; a null
 or wordless text has an empty set, no link, and is a component of its own. Rows that repeat a
 doc_id with other texts are documents of their own: a component is named by the smallest id whose
-first set (by digest) it holds, or by the id that all its sets repeat.
+first set (by digest) it holds, or by the id that all its sets repeat. A row with a null doc_id cannot name or be
+named: it is linked with nothing, its component_id is null, and it is kept.
 """
 
 from __future__ import annotations
 
 import hashlib
 from collections.abc import Iterator
+from functools import cache
+from math import comb
 
 import numpy as np
 import pyarrow as pa
@@ -35,10 +40,11 @@ from tagsurge.llm.common import connected_components, discard, materialise, ship
 COMPONENTS, CHUNK = 32, 4
 #: Nodes whose shingles are counted, and counts kept, to put rare shingles first.
 ORDER_NODES, ORDER_TOKENS = 10_000, 200_000
-#: Components that may differ in a candidate's signatures: a pair at similarity 0.8 exceeds it once in a million.
-FARTHEST = 18
-#: Bits of a sketch, and how many of them may differ: a pair at similarity 0.8 exceeds it once in a million.
-SKETCH_BITS, FARTHEST_BITS = 256, 51
+#: Bits of a sketch.
+SKETCH_BITS = 256
+#: How often at most a pair at the similarity is taken for one that is further apart.
+MISSED = 1e-9
+LEAST_PERCENT = 70
 #: Nodes of a block when sets are compared.
 BLOCK = 128
 _SEED = np.random.default_rng(20240229)
@@ -68,6 +74,19 @@ def _mix(h: np.ndarray) -> np.ndarray:
     return h ^ (h >> np.uint64(32))
 
 
+@cache
+def most_apart(places: int, percent: int, share: float = 1.0) -> int:
+    """In how many of so many places two sets of the similarity differ at most, but for ``MISSED``; each differs with ``share`` of the dissimilarity."""
+    p = share * (100 - percent) / 100
+    tail, at = 0.0, places
+    while at > 0:
+        tail += comb(places, at) * p**at * (1 - p) ** (places - at)
+        if tail > MISSED:
+            return at
+        at -= 1
+    return 0
+
+
 def word_hashes(text: str | None) -> np.ndarray:
     """A 64-bit hash of each word, A-Z lower-cased, in order."""
     if not text:
@@ -146,10 +165,12 @@ def document_features(docs: DataFrame, words: int, key: str = "doc_id", text: st
 def _near_enough(pairs: DataFrame, percent: int) -> DataFrame:
     """Pairs whose set sizes and signatures allow the similarity. ``sig_a``/``sig_b`` as binary, ``n_a``/``n_b``."""
 
+    farthest = most_apart(COMPONENTS, percent)
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             a, b = (np.frombuffer(b"".join(batch.column(k).to_pylist()), np.uint16).reshape(-1, COMPONENTS) for k in (2, 3))
-            ok = (a != b).sum(1) <= FARTHEST
+            ok = (a != b).sum(1) <= farthest
             yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1)], names=["a", "b"]).filter(pa.array(ok))
 
     sized = pairs.where((F.least("n_a", "n_b") * 100 >= F.greatest("n_a", "n_b") * percent) & F.col("a").isNotNull() & F.col("b").isNotNull())
@@ -258,7 +279,7 @@ def _across(filed: DataFrame, percent: int) -> DataFrame:
     left, right = (filed.select("token", *(F.col(c).alias(f"{c}_{s}") for c in filed.columns if c != "token")) for s in "ab")
     apart = sum((F.bit_count(F.col(f"s{k}_a").bitwiseXOR(F.col(f"s{k}_b"))) for k in range(1, 4)), F.bit_count(F.col("s0_a").bitwiseXOR(F.col("s0_b"))))
     able = (F.col("node_a") < F.col("node_b")) & (F.col("component_a") != F.col("component_b")) & (F.least("ahead_a", "ahead_b") * (100 + percent) >= (F.col("n_a") + F.col("n_b")) * percent)
-    return left.join(right, "token").where(able & (apart <= FARTHEST_BITS)).select(F.col("node_a").alias("a"), F.col("node_b").alias("b")).distinct()
+    return left.join(right, "token").where(able & (apart <= most_apart(SKETCH_BITS, percent, 0.5))).select(F.col("node_a").alias("a"), F.col("node_b").alias("b")).distinct()
 
 
 def near_duplicates(docs: DataFrame, words: int = 5, percent: int = 80, key: str = "doc_id", text: str = "text") -> DataFrame:
@@ -283,17 +304,23 @@ def _nodes(features: DataFrame, key: str) -> DataFrame:
 
 def _placed(docs: DataFrame, words: int, percent: int, key: str, text: str) -> DataFrame:
     """(key, text_hash, n_shingles, component_id, kept, node) a document."""
+    if not LEAST_PERCENT <= percent <= 100 or words < 1:
+        raise ValueError(f"similarities from {LEAST_PERCENT} to 100 percent are found, and shingles of a word or more")
     ship(docs.sparkSession)
+    unnamed = document_features(docs.where(F.col(key).isNull()), words, key, text)
+    docs = docs.where(F.col(key).isNotNull())
     features = materialise(document_features(docs, words, key, text), "features")
     nodes = _nodes(features, key)
     filed = nodes.select("node", F.explode("keys").alias("k"))
     shared = materialise(filed.groupBy("k").agg(F.count("*").alias("n")).where("n > 1"), "shared-keys")
-    members = materialise(filed.join(shared, "k"), "members")
+    met_all = materialise(filed.join(shared, "k"), "members")
     # The hub of a key is its node that meets most others under all its keys: an original meets all
     # its edited copies, where two copies may be too far apart to be linked themselves.
-    met = members.groupBy("node").agg(F.sum("n").alias("met"))
-    hubs = members.join(met, "node").groupBy("k").agg((-F.max(F.struct("met", (-F.col("node")).alias("minus")))["minus"]).alias("hub"))
-    members = materialise(members.join(materialise(hubs, "hubs"), "k").select("k", "hub", "node"), "members")
+    met = met_all.groupBy("node").agg(F.sum("n").alias("met"))
+    hubs = met_all.join(met, "node").groupBy("k").agg((-F.max(F.struct("met", (-F.col("node")).alias("minus")))["minus"]).alias("hub"))
+    hubs = materialise(hubs, "hubs")
+    members = materialise(met_all.join(hubs, "k").select("k", "hub", "node"), "members")
+    discard(shared, met_all, hubs)
     about = nodes.select("node", "n_shingles", "sig")
     side = {s: about.select(F.col("node").alias(s), F.col("n_shingles").alias(f"n_{s}"), F.col("sig").alias(f"sig_{s}")) for s in "ab"}
     pairs = members.where("hub <> node").select(F.col("hub").alias("a"), F.col("node").alias("b")).distinct()
@@ -311,15 +338,16 @@ def _placed(docs: DataFrame, words: int, percent: int, key: str, text: str) -> D
     mixed = placed.groupBy("k").agg(F.min("component").alias("lo"), F.max("component").alias("hi")).where("lo < hi").select("k")
     rest = materialise(placed.join(mixed, "k").select("node", "component").distinct(), "rest")
     filed_again = materialise(_prefixes(texts.join(rest, "node"), words, percent), "prefixes")
-    before = tried.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b"))
+    before, first = tried.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")), tried
     tried = materialise(_across(filed_again, percent).join(before, ["a", "b"], "left_anti"), "pairs")
-    discard(rest, filed_again)
+    discard(rest, filed_again, first, members)
     if not tried.isEmpty():
         more = materialise(_confirm(tried, texts, words, percent), "links")
         if not more.isEmpty():
             discard(component)
             component = materialise(_components(links.unionAll(more)), "component")
-    discard(texts)
+        discard(more)
+    discard(texts, tried, links)
     whole = nodes.select("set_digest", "node", "id").join(component, "node", "left").withColumn("component", F.coalesce("component", "node"))
     # Components without any id's first set are named by the id that their first node repeats.
     renamed = nodes.where(F.col("node") != F.col("id")).select(F.col("node").alias("component"), F.col("id").alias("name"))
@@ -330,8 +358,8 @@ def _placed(docs: DataFrame, words: int, percent: int, key: str, text: str) -> D
     whole = whole.select("set_digest", "node", F.col("name").alias("component_id"), F.when(F.col("node") == F.col("component"), F.col("id")).alias("first_id"))
     placed = features.where("set_digest is not null").select(key, "text_hash", "n_shingles", "set_digest").join(whole, "set_digest")
     placed = placed.select(key, "text_hash", "n_shingles", "component_id", F.coalesce(F.col(key) == F.col("first_id"), F.lit(False)).alias("kept"), "node")
-    lone = features.where("set_digest is null").select(key, "text_hash", "n_shingles", F.col(key).alias("component_id"), F.col(key).isNotNull().alias("kept"), F.col("text_hash").alias("node"))
-    return placed.unionAll(lone)
+    lone = features.where("set_digest is null").unionAll(unnamed)
+    return placed.unionAll(lone.select(key, "text_hash", "n_shingles", F.col(key).alias("component_id"), F.lit(True).alias("kept"), F.col("text_hash").alias("node")))
 
 
 def _components(links: DataFrame) -> DataFrame:
