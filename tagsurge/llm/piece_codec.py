@@ -26,7 +26,8 @@ from pyspark.sql import DataFrame
 
 from tagsurge.llm.common import ship
 
-MEMO_ENTRIES = 600_000
+#: Chunks and parts remembered in each of two generations, and pairs judged: the older goes when the newer is full.
+MEMO_ENTRIES, PAIR_ENTRIES = 150_000, 500_000
 MEMO_CHARS = 64
 _SPACE = "▁"
 
@@ -61,7 +62,9 @@ class PieceCodec:
         self._add_merged(order)
         self.automaton.make_automaton()
         self.memo: dict[str, tuple[str, int, str | None]] = {}
+        self.older_memo: dict[str, tuple[str, int, str | None]] = {}
         self.parts: dict[str, list[int]] = {}
+        self.older_parts: dict[str, list[int]] = {}
 
     def _add_merged(self, order: list[int]) -> None:
         """Find each piece's last merge; a piece that no merge can make is left out."""
@@ -131,7 +134,7 @@ class PieceCodec:
         """Compatibility of a pair, remembered. A prefix without a last token is no start."""
         if before < 0:
             return False
-        if len(self.stays) > 2_000_000:
+        if len(self.stays) >= PAIR_ENTRIES:
             self.stays.clear()
         ok = self.stays[before << 20 | token] = self._apart(before, token)
         return ok
@@ -148,23 +151,27 @@ class PieceCodec:
             return [whole]
         ids = self.parts.get(part)
         if ids is None:
-            ids = self._encode_part(part)
+            if len(self.parts) >= MEMO_ENTRIES:
+                self.older_parts, self.parts = self.parts, {}
+            ids = self.older_parts.pop(part, None) or self._encode_part(part)
             if len(part) <= MEMO_CHARS:
-                if len(self.parts) >= MEMO_ENTRIES:
-                    self.parts.clear()
                 self.parts[part] = ids
         return ids
 
     def _entry(self, key: str) -> tuple[str, int, str | None]:
         """(ids as text, number of ids, decoded text if not the chunk itself) of one space-led chunk."""
+        if len(self.memo) >= MEMO_ENTRIES:
+            self.older_memo, self.memo = self.memo, {}
+        entry = self.older_memo.pop(key, None)
+        if entry:
+            self.memo[key] = entry
+            return entry
         chunk = _SPACE + key
         cuts = self._cuts(chunk)
         ids = self._part(cuts[0]) if len(cuts) == 1 else [i for part in cuts for i in self._part(part)]
         decoded = self.decode(ids, first=False)
         entry = (",".join(map(str, ids)), len(ids), None if decoded == " " + key else decoded)
         if len(key) <= MEMO_CHARS:
-            if len(self.memo) >= MEMO_ENTRIES:
-                self.memo.clear()
             self.memo[key] = entry
         return entry
 
