@@ -6,7 +6,7 @@ together by stochastic gradient descent in numpy. As both are linear, prediction
 table of logits a bucket, applied to whole texts by array operations.
 
 Training uses a bounded sample (``per_language`` documents a language in expectation, chosen by a
-hash of their ids); part of it is kept out to fit a softmax temperature and the probability under
+hash of their ids, of texts of up to ``longest`` bytes); part of it is kept out to fit a softmax temperature and the probability under
 which a prediction is rejected. ``held_out`` documents are never seen.
 
 Defined results: a null text or one without a letter is ``und`` with score 0; a table without any
@@ -34,6 +34,7 @@ class LanguageConfig:
     width: int = 16
     grams: tuple[int, ...] = (2, 3, 4)
     per_language: int = 1500
+    longest: int = 1 << 17
     epochs: int = 4
     rate: float = 0.5
     target_accuracy: float = 0.99
@@ -175,7 +176,7 @@ def train(texts: list[str], langs: list[str], config: LanguageConfig = LanguageC
 
 def fit_languages(docs: DataFrame, key: str = "doc_id", text: str = "text", lang: str = "lang", config: LanguageConfig = LanguageConfig()) -> LanguageModel:
     """Train on a bounded, id-hashed sample of labelled documents: ``per_language`` of each language in expectation."""
-    labelled = docs.where(F.col(lang).isNotNull() & F.col(text).isNotNull())
+    labelled = docs.where(F.col(lang).isNotNull() & (F.octet_length(text) <= config.longest))
     counts = {r[lang]: r["count"] for r in labelled.groupBy(lang).count().collect()}
     if not counts:
         return train([], [], config)

@@ -5,7 +5,7 @@ with cut_1 <= cut_2 <= ...; the expected severity is the sum of these probabilit
 features are the distinct lower-cased letter words of its whole length that the model knows.
 
 Training uses a bounded sample of labelled documents (``sample`` rows of each class in expectation,
-by a hash of their ids). Where labels are only 0/1, grades above 0 come from how many known marker
+by a hash of their ids, of texts of up to ``longest`` bytes), so what reaches the driver is bounded. Where labels are only 0/1, grades above 0 come from how many known marker
 words a toxic text holds (a marker: a word far more frequent among toxic texts), so that grade 2
 is a text with several. Weights are fitted by accelerated proximal gradient steps with an L1 term,
 which leaves words without evidence at exactly zero; the decision bound is set on kept-out rows.
@@ -34,6 +34,7 @@ _WORDS = re.compile(r"[^\W\d_]+")
 @dataclass(frozen=True)
 class ToxicityConfig:
     sample: int = 1500
+    longest: int = 1 << 17
     least_docs: int = 4
     l1: float = 2e-3
     steps: int = 300
@@ -153,7 +154,7 @@ def fit_toxicity(docs: DataFrame, labels: DataFrame, config: ToxicityConfig = To
     chosen = F.lit(False)
     for y in counts:
         chosen = chosen | ((F.col("y") == y) & (draw < int((1 << 30) * share[y])))
-    sample = docs.select(F.col(key).alias("k"), F.col(text).alias("t")).where("t is not null").join(F.broadcast(marks.where(chosen)), "k").toPandas().sort_values(["k", "t"])
+    sample = docs.select(F.col(key).alias("k"), F.col(text).alias("t")).where(F.octet_length("t") <= config.longest).join(F.broadcast(marks.where(chosen)), "k").toPandas().sort_values(["k", "t"])
     texts, toxic = sample["t"].tolist(), sample["y"].tolist()
     return fit_ordinal(texts, graded(texts, toxic, config), config, [1 / share[y] for y in toxic])
 
