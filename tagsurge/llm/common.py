@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import os
+import re
 import tempfile
 import uuid
 
@@ -28,12 +29,13 @@ def ship(spark: SparkSession) -> None:
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The shared folder named by spark.checkpoint.dir; a temporary one only where that is unset (tests)."""
+    """The shared folder named by spark.checkpoint.dir. Where it is unset, a temporary one in local mode and an error on a cluster."""
     found = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getConf().get("spark.checkpoint.dir")
     if not found:
-        found = os.environ.get("TAGSURGE_SCRATCH")
-        if not found:
-            found = os.environ["TAGSURGE_SCRATCH"] = tempfile.mkdtemp(prefix="tagsurge-")
+        if not re.match(r"local(\[|$)", spark.sparkContext.master):
+            raise RuntimeError("spark.checkpoint.dir must name a folder that the driver and all executors share")
+        found = os.environ.get("TAGSURGE_SCRATCH") or tempfile.mkdtemp(prefix="tagsurge-")
+        os.environ["TAGSURGE_SCRATCH"] = found
     return found.rstrip("/")
 
 

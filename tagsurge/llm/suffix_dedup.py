@@ -301,8 +301,8 @@ def _window_hashes(pieces: DataFrame, length: int) -> DataFrame:
     return pieces.mapInArrow(run, "h1 bigint, h2 bigint, doc bigint, twin bigint, at bigint, settled boolean")
 
 
-def _parted(pieces: DataFrame, length: int) -> DataFrame:
-    """Duplicate windows among the slots of hot anchors: by the family where few share a core, by counts beyond it."""
+def _parted(pieces: DataFrame, length: int) -> list[DataFrame]:
+    """Duplicate windows among the slots of hot anchors: by the family where few share a core, by counts beyond it; two written tables."""
     key = ["anchor", "slot", "core"]
     slots = materialise(pieces, "slots")
     met = slots.groupBy(*key).agg(F.count("*").alias("n")).where("n > 1")
@@ -313,11 +313,14 @@ def _parted(pieces: DataFrame, length: int) -> DataFrame:
     twice = hashes.groupBy("h1", "h2").agg(F.count("*").alias("n")).where("n > 1").select("h1", "h2")
     counted = hashes.where("not settled").join(twice.hint("merge"), ["h1", "h2"]).select("doc", "twin", "at", F.lit(1).alias("many"))
     # Written by itself, so that AQE may split the windows of a very common string.
-    return found.unionAll(materialise(counted, "counted"))
+    counted = materialise(counted, "counted")
+    discard(slots, shared, hashes)
+    return [found, counted]
 
 
-def duplicate_windows(docs: DataFrame, length: int) -> DataFrame:
-    """(doc, twin, at, many) runs of ``many`` duplicate windows from byte ``at``; ``docs`` has doc, twin, text."""
+def duplicate_windows(docs: DataFrame, length: int) -> tuple[DataFrame, list[DataFrame]]:
+    """(doc, twin, at, many) runs of ``many`` duplicate windows from byte ``at``, and the tables written on the way, which it still reads;
+    ``docs`` has doc, twin, text."""
     anchors = materialise(_anchors(docs, length), "anchors")
     pair = F.struct("region", "region2")
     counted = anchors.groupBy("anchor").agg(F.count("*").alias("n"), F.min(pair).alias("lo"), F.max(pair).alias("hi"))
@@ -338,9 +341,11 @@ def duplicate_windows(docs: DataFrame, length: int) -> DataFrame:
     pieces = _cut_regions(few, length).repartition("anchor").sortWithinPartitions("anchor")
     found = alike.unionAll(settled).unionAll(_compare(pieces, length))
     hot = wanted.withColumn("parts", F.filter("parts", lambda p: p["hot"])).where(F.size("parts") > 0)
+    written = [hits, classes, settled]
     if not spread.where("hot").isEmpty():
-        found = found.unionAll(_parted(_cut_regions(hot, length), length))
-    return found
+        parted = _parted(_cut_regions(hot, length), length)
+        found, written = found.unionAll(parted[0]).unionAll(parted[1]), [*written, *parted]
+    return found, written
 
 
 def repeated_spans(docs: DataFrame, length: int = 200, key: str = "doc_id", text: str = "text") -> tuple[DataFrame, str]:
@@ -349,9 +354,10 @@ def repeated_spans(docs: DataFrame, length: int = 200, key: str = "doc_id", text
     doc, twin, runs = (unused(docs.columns, f"_repeat_{x}") for x in ("doc", "twin", "runs"))
     tagged = docs.withColumns({doc: F.coalesce(F.col(key).cast("bigint"), F.lit(_NO_ID)), twin: F.xxhash64(F.coalesce(F.col(text), F.lit("")))})
     slim = tagged.select(F.col(doc).alias("doc"), F.col(twin).alias("twin"), F.col(text).alias("text"))
-    found = duplicate_windows(slim, length)
+    found, written = duplicate_windows(slim, length)
     packed = found.groupBy("doc", "twin").agg(F.collect_list(F.shiftleft("at", _SHIFT) + F.col("many")).alias("runs")).toDF(doc, twin, runs)
     packed = materialise(packed, "runs")
+    discard(*written)
     return tagged.join(packed, [doc, twin], "left").select(*docs.columns, runs), runs
 
 

@@ -325,6 +325,38 @@ def test_near_duplicates_against_force(spark, docs):
     assert sorted(r.doc_id for r in one_of_each(docs).collect()) == [1, 3, 4, 5, 6, 7, 8, 9, 10]
 
 
+@pytest.mark.parametrize("percent", [70, 90, 100])
+def test_near_duplicates_at_other_similarities(spark, percent):
+    from tagsurge.llm.near_dup import most_apart, near_duplicates
+
+    rng = random.Random(percent)
+    rows = []
+    for g in range(10):
+        base = [f"w{rng.randrange(10**6)}" for _ in range(80)]
+        for c in range(5):
+            copy = list(base)
+            for _ in range(rng.randrange(7) if c else 0):
+                copy[rng.randrange(len(copy))] = f"x{rng.randrange(10**6)}"
+            rows.append((10 * g + c, " ".join(copy)))
+    got = {r.doc_id: r.component_id for r in near_duplicates(spark.createDataFrame(rows, "doc_id bigint, text string"), 3, percent).collect()}
+    assert got == linked_by_force(rows, 3, percent)
+    assert most_apart(32, 70) > most_apart(32, 80) > most_apart(32, 95) and most_apart(32, 100) == 0
+    with pytest.raises(ValueError):
+        near_duplicates(spark.createDataFrame(rows, "doc_id bigint, text string"), 3, 50)
+
+
+def test_near_duplicates_with_null_ids(spark, nothing):
+    from tagsurge.llm.near_dup import near_duplicates, one_of_each
+
+    t = " ".join(f"w{k}" for k in range(60))
+    rows = [(None, t), (1, t), (2, t), (3, t + " x"), (None, None), (None, "other words here")]
+    table = spark.createDataFrame(rows, "doc_id bigint, text string")
+    found = [(r.doc_id, r.component_id, r.kept) for r in near_duplicates(table, 4, 80).collect()]
+    assert sorted(found, key=str) == sorted([(1, 1, True), (2, 1, False), (3, 1, False), (None, None, True), (None, None, True), (None, None, True)], key=str)
+    assert [r.doc_id for r in one_of_each(table, 4, 80).where("doc_id is not null").collect()] == [1]
+    assert near_duplicates(nothing).count() == 0 == one_of_each(nothing).count()
+
+
 def test_near_duplicates_with_repeated_ids(spark):
     from tagsurge.llm.near_dup import near_duplicates, one_of_each
 
@@ -387,6 +419,35 @@ def test_leaks_of_every_length_at_the_edit_limit():
         assert found == ({k: edits} if edits <= len(hashed[k]) // 5 else {})
 
 
+def test_buckets_bring_items_forward_and_recall_holds():
+    from tagsurge.llm.decontaminate import ItemIndex, edits_within
+    from tagsurge.llm.near_dup import word_hashes
+
+    rng = random.Random(31)
+    vocabulary = [f"v{k}" for k in range(3000)]
+    items = [rng.choices(vocabulary, k=n) for n in (8, 10, 11, 15, 25, 50, 100) for _ in range(4)]
+    hashed = [word_hashes(" ".join(w)) for w in items]
+    index = ItemIndex(list(range(len(items))), hashed, 0.2, 6, 0.9999)
+    texts, want = [], []
+    for k, item in enumerate(items):
+        for kinds in ((0,), (1, 2), (0, 1, 2)):
+            for _ in range(8):
+                w, limit = list(item), len(item) // 5
+                for _ in range(limit):
+                    kind, at = rng.choice(kinds), rng.randrange(len(w))
+                    w[at : at + (kind != 1)] = [] if kind == 2 else [f"edit{rng.randrange(10**6)}"]
+                text = " ".join(rng.choices(vocabulary, k=30) + w + rng.choices(vocabulary, k=30))
+                texts.append(text)
+                want.append({i for i, h in enumerate(hashed) if edits_within(h, word_hashes(text))[0] <= len(h) // 5})
+                assert k in want[-1]
+    assert [{i for i, *_ in index.leaks(t)} for t in texts] == want
+    # With buckets that hold nothing alike no candidate comes forward.
+    for n in index.of_length:
+        hashes, order = index._tables(n)
+        index.buckets[n] = (np.zeros_like(hashes), order)
+    assert not any(index.leaks(t) for t in texts)
+
+
 def test_toxicity_orders_severity(spark, docs, nothing):
     from tagsurge.llm.toxicity import fit_ordinal, fit_toxicity, graded, without_toxic
 
