@@ -2,7 +2,8 @@
 
 A page is a stream of tags and text slots. Repeats in it are folded into groups, ``(li a # /a /li)+``;
 what is left of a page is its skeleton, and pages of a template share few skeletons however long
-their lists are. All distinct skeletons of a host are aligned one after the other into a union-free
+their lists are. All distinct skeletons of a host are aligned one after the other, in parts of ``SKELETONS_A_TASK``
+whose expressions are then aligned with each other, into a union-free
 regular expression: items that all share are required, items that some lack become optional
 groups, items that repeat anywhere become repeated groups, text becomes slots. Every skeleton is
 then matched against the expression, so that the texts of all pages meet in its slots; a slot with
@@ -13,7 +14,8 @@ Extraction takes the page's slots below the content roots (the host's articles,
 elements, else the whole page) and outside what tag names, roles and class words set apart: menus,
 headers, footers, sidebars, notices, adverts, forms, scripts, styles and comments.
 
-Only outlines and digests of constant slots are shuffled, pre-aggregated per host. Roots and
+Only outlines and digests of constant slots are shuffled, pre-aggregated by host and skeleton; matching is done a skeleton
+at a time wherever it lies, and the slots' texts meet in counts by host and slot. Roots and
 template slots join their pages by broadcast while their total size is below ``BROADCAST_BYTES``
 and by a shuffle join that AQE can split beyond it.
 
@@ -37,11 +39,13 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from tagsurge.llm.common import materialise, ship
+from tagsurge.llm.common import discard, materialise, ship, unused
 
 BROADCAST_BYTES = 8 << 20
 #: Longest group of tokens that folding looks for.
 LONGEST_GROUP = 12
+#: Skeletons of a host that one task aligns, the commonest of a part first.
+SKELETONS_A_TASK = 256
 #: So many pages of different text must agree in a slot before it counts as the template's.
 LEAST_PAGES = 3
 
@@ -313,28 +317,13 @@ def match(wrapper: list[Item], items: list[Item]) -> list[int] | None:
     return None
 
 
-def template_slots(wrapper: list[Item], skeletons: dict[str, dict[int, tuple[int, int]]]) -> dict[str, list[int]]:
-    """Slots of each skeleton that the template fills.
-
-    ``skeletons`` has, by skeleton and slot, the digest of its only text and a 63-bit map of the pages
-    that hold it; slots that vary are left out.
-    """
-    where: dict[str, list[tuple[int, int]]] = {}
-    only: dict[tuple[int, int], tuple[int | None, int]] = {}
-    for skeleton, constant in skeletons.items():
-        items = _items(skeleton)
-        found = match(wrapper, items)
-        if found is None:
-            continue
-        slots = [(k, j) for k, (body, _, _) in zip(found, items, strict=True) for j in range(sum(t.strip("()+") == "#" for t in body.split(" ")))]
-        where[skeleton] = slots
-        for n, slot in enumerate(slots):
-            text, pages = constant.get(n, (None, 0))
-            known, before = only.get(slot, (text, 0))
-            only[slot] = (text if text == known else None, pages | before)
-    kept = {slot for slot, (text, pages) in only.items() if text is not None and pages.bit_count() >= LEAST_PAGES}
-    marked = {skeleton: [n for n, slot in enumerate(slots) if slot in kept] for skeleton, slots in where.items()}
-    return {skeleton: slots for skeleton, slots in marked.items() if slots}
+def matched_slots(wrapper: list[Item], skeleton: str) -> list[tuple[int, int]]:
+    """For each text slot of a skeleton the wrapper's item it falls in and its number there; empty where the skeleton does not fit."""
+    items = _items(skeleton)
+    found = match(wrapper, items)
+    if found is None:
+        return []
+    return [(k, j) for k, (body, _, _) in zip(found, items, strict=True) for j in range(sum(t.strip("()+") == "#" for t in body.split(" ")))]
 
 
 def expression(wrapper: list[Item]) -> str:
@@ -405,8 +394,8 @@ def host_of(url):
     return F.coalesce(F.lower(F.regexp_extract(url, r"^[a-zA-Z][a-zA-Z0-9+.-]*://(?:[^/?#@]*@)?([^/?#:]*)", 1)), F.lit(""))
 
 
-def infer_wrappers(pages: DataFrame, url: str = "url", page: str = "html") -> DataFrame:
-    """(host, pages, expression, roots array<string>, template map<skeleton digest, slots>) of every host, from the outlines of all its pages."""
+def outlines_of(pages: DataFrame, url: str = "url", page: str = "html") -> DataFrame:
+    """(host, kind, what, a, b, constant): skeletons (s) with the pages that have them and their constant slots, container paths (m) with their text."""
     ship(pages.sparkSession)
 
     def outlines(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -431,23 +420,72 @@ def infer_wrappers(pages: DataFrame, url: str = "url", page: str = "html") -> Da
             cols = list(zip(*rows, strict=True)) or [[]] * 9
             yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(cols, [pa.string()] * 3 + [pa.int32()] + [pa.int64()] * 5, strict=True)], names=["host", "kind", "what", "slot", "a", "b", "low", "high", "bits"])
 
-    def wrap(key, rows):
+    found = pages.select(host_of(F.col(url)).alias("host"), F.col(page).alias("page")).mapInArrow(outlines, "host string, kind string, what string, slot int, a bigint, b bigint, low bigint, high bigint, bits bigint")
+    each = found.groupBy("host", "kind", "what", "slot").agg(F.sum("a").alias("a"), F.sum("b").alias("b"), F.min("low").alias("low"), F.max("high").alias("high"), F.bit_or("bits").alias("bits"))
+    same = F.when(F.col("low") == F.col("high"), F.concat_ws(" ", F.col("slot").cast("string"), F.col("low").cast("string"), F.col("bits").cast("string")))
+    return materialise(each.groupBy("host", "kind", "what").agg(F.sum("a").alias("a"), F.sum("b").alias("b"), F.collect_list(same).alias("constant")), "outlines")
+
+
+def infer_wrappers(summed: DataFrame, skeletons_a_task: int | None = None) -> DataFrame:
+    """(host, pages, items as JSON, expression, roots array<string>) of every host, from :func:`outlines_of` all its pages."""
+    most = SKELETONS_A_TASK if skeletons_a_task is None else skeletons_a_task
+
+    def align_part(key, rows):
         import pandas as pd
 
         rows = rows.sort_values(["a", "what"], ascending=[False, True])
-        skeletons = rows[rows.kind == "s"]
-        wrapper = infer(skeletons.what.tolist())
-        mass = {r.what: (r.a, r.b) for r in rows[rows.kind == "m"].itertuples()}
-        constant = {r.what: {int(n): (int(d), int(bits)) for n, d, bits in (x.split(" ") for x in r.constant)} for r in skeletons.itertuples()}
-        template = {str(digest(k)): v for k, v in template_slots(wrapper, constant).items()}
-        return pd.DataFrame({"host": [key[0]], "pages": [int(skeletons.a.sum())], "expression": [expression(wrapper)], "roots": [json.dumps(content_roots(wrapper, mass))], "template": [json.dumps(template)]})
+        return pd.DataFrame({"host": [key[0]], "part": [key[1]], "pages": [int(rows.a.sum())], "items": [json.dumps(infer(rows.what.tolist()))]})
 
-    found = pages.select(host_of(F.col(url)).alias("host"), F.col(page).alias("page")).mapInArrow(outlines, "host string, kind string, what string, slot int, a bigint, b bigint, low bigint, high bigint, bits bigint")
-    each = found.groupBy("host", "kind", "what", "slot").agg(F.sum("a").alias("a"), F.sum("b").alias("b"), F.min("low").alias("low"), F.max("high").alias("high"), F.bit_or("bits").alias("bits"))
-    same = F.when(F.col("low") == F.col("high"), F.concat_ws(" ", F.col("slot").cast("string"), F.col("low").cast("string"), F.col("bits").cast("string")))
-    summed = each.groupBy("host", "kind", "what").agg(F.sum("a").alias("a"), F.sum("b").alias("b"), F.collect_list(same).alias("constant"))
-    wrappers = summed.groupBy("host").applyInPandas(wrap, "host string, pages bigint, expression string, roots string, template string")
-    return wrappers.select("host", "pages", "expression", F.from_json("roots", "array<string>").alias("roots"), F.from_json("template", "map<string, array<int>>").alias("template"))
+    def align_parts(key, rows):
+        import pandas as pd
+
+        rows = rows.sort_values(["pages", "part"], ascending=[False, True])
+        wrapper: list[Item] = []
+        for n, items in enumerate(rows["items"]):
+            part = [tuple(x) for x in json.loads(items)]
+            wrapper = align(wrapper, part) if n else part
+        return pd.DataFrame({"host": [key[0]], "pages": [int(rows.pages.sum())], "items": [json.dumps(wrapper)], "expression": [expression(wrapper)]})
+
+    def roots(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            out = [content_roots([tuple(x) for x in json.loads(i)], dict.fromkeys(p or [], (0, 0))) for i, p in zip(batch.column(2).to_pylist(), batch.column(4).to_pylist(), strict=True)]
+            yield pa.RecordBatch.from_arrays([*batch.columns[:4], pa.array(out, pa.list_(pa.string()))], names=["host", "pages", "items", "expression", "roots"])
+
+    skeletons = summed.where("kind = 's'").select("host", "what", "a")
+    shares = skeletons.groupBy("host").agg(F.ceil(F.count("*") / most).alias("parts"))
+    dealt = skeletons.join(shares, "host").withColumn("part", F.pmod(F.xxhash64("what"), F.col("parts"))).drop("parts")
+    parts = dealt.groupBy("host", "part").applyInPandas(align_part, "host string, part bigint, pages bigint, items string")
+    whole = parts.groupBy("host").applyInPandas(align_parts, "host string, pages bigint, items string, expression string")
+    paths = summed.where("kind = 'm'").groupBy("host").agg(F.collect_list("what").alias("paths"))
+    return whole.join(paths, "host", "left").select("host", "pages", "items", "expression", "paths").mapInArrow(roots, "host string, pages bigint, items string, expression string, roots array<string>")
+
+
+def template_slots(summed: DataFrame, wrappers: DataFrame) -> DataFrame:
+    """(host, skeleton digest, slots): the slots of each skeleton that the template fills.
+
+    Every skeleton is matched against its host's expression; a slot of the expression is the template's when all texts in it
+    are one and ``LEAST_PAGES`` pages of different text have it.
+    """
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        known, wrapper = None, []
+        for batch in batches:
+            rows: list[tuple] = []
+            for host, skeleton, constant, items in zip(*(batch.column(k).to_pylist() for k in range(4)), strict=True):
+                if items != known:
+                    known, wrapper = items, [tuple(x) for x in json.loads(items)]
+                texts = {int(n): (int(d), int(bits)) for n, d, bits in (x.split(" ") for x in constant)}
+                for n, (k, j) in enumerate(matched_slots(wrapper, skeleton)):
+                    rows.append((host, str(digest(skeleton)), n, k, j, *texts.get(n, (None, 0))))
+            cols = list(zip(*rows, strict=True)) or [[]] * 7
+            kinds = [pa.string(), pa.string(), pa.int32(), pa.int32(), pa.int32(), pa.int64(), pa.int64()]
+            yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(cols, kinds, strict=True)], names=["host", "skeleton", "n", "k", "j", "text", "bits"])
+
+    told = summed.where("kind = 's'").select("host", "what", "constant").join(wrappers.select("host", "items"), "host")
+    slots = materialise(told.mapInArrow(run, "host string, skeleton string, n int, k int, j int, text bigint, bits bigint"), "slots")
+    each = slots.groupBy("host", "k", "j").agg(F.min("text").alias("lo"), F.max("text").alias("hi"), F.count_if(F.col("text").isNull()).alias("varies"), F.bit_or("bits").alias("bits"))
+    kept = each.where((F.col("varies") == 0) & (F.col("lo") == F.col("hi")) & (F.bit_count("bits") >= LEAST_PAGES)).select("host", "k", "j")
+    return slots.join(kept, ["host", "k", "j"]).groupBy("host", "skeleton").agg(F.array_sort(F.collect_list("n")).alias("slots"))
 
 
 def _with(pages: DataFrame, side: DataFrame, on: list[str]) -> DataFrame:
@@ -459,23 +497,28 @@ def _with(pages: DataFrame, side: DataFrame, on: list[str]) -> DataFrame:
 def extract_main_text(pages: DataFrame, keep: list[str], url: str = "url", page: str = "html") -> DataFrame:
     """``keep`` columns with text and n_chars (code points) of every page."""
     ship(pages.sparkSession)
-    wrappers = materialise(infer_wrappers(pages, url, page).drop("expression"), "wrappers").withColumnRenamed("host", "_host")
-    roots = wrappers.select("_host", F.array_join("roots", "\n").alias("_roots"), F.when(F.size("template") > 0, "y").alias("_some"))
-    template = wrappers.select("_host", F.explode("template").alias("_skeleton", "_slots")).withColumn("_slots", F.array_join("_slots", " "))
-    slim = pages.select(*keep, F.col(page).alias("_page"), host_of(F.col(url)).alias("_host"))
-    met = _with(slim, roots, ["_host"]).select(*keep, "_page", "_roots", "_host", "_some")
+    host_, page_, roots_, some_, skeleton_, slots_ = (unused(keep, f"_{x}") for x in ("host", "page", "roots", "some", "skeleton", "slots"))
+    summed = outlines_of(pages, url, page)
+    wrappers = materialise(infer_wrappers(summed).drop("expression"), "wrappers")
+    found = materialise(template_slots(summed, wrappers), "template")
+    discard(summed)
+    marked = found.select("host").distinct().withColumn(some_, F.lit("y"))
+    roots = wrappers.join(marked, "host", "left").select(F.col("host").alias(host_), F.array_join("roots", "\n").alias(roots_), some_)
+    template = found.select(F.col("host").alias(host_), F.col("skeleton").alias(skeleton_), F.array_join(F.transform("slots", lambda x: x.cast("string")), " ").alias(slots_))
+    slim = pages.select(*keep, F.col(page).alias(page_), host_of(F.col(url)).alias(host_))
+    met = _with(slim, roots, [host_]).select(*keep, page_, roots_, host_, some_)
     at = len(keep)
 
     def skeletons(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             found = [str(digest(slotted(p)[0])) if some else None for p, some in zip(batch.column(at).to_pylist(), batch.column(at + 3).to_pylist(), strict=True)]
-            yield pa.RecordBatch.from_arrays([*batch.columns[: at + 3], pa.array(found, pa.string())], names=[*batch.schema.names[: at + 3], "_skeleton"])
+            yield pa.RecordBatch.from_arrays([*batch.columns[: at + 3], pa.array(found, pa.string())], names=[*batch.schema.names[: at + 3], skeleton_])
 
     if template.limit(1).count():
-        named = met.mapInArrow(skeletons, ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in met.schema.fields[: at + 3]) + ", _skeleton string")
-        met = _with(named, template, ["_host", "_skeleton"]).select(*keep, "_page", "_roots", "_slots")
+        named = met.mapInArrow(skeletons, ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in met.schema.fields[: at + 3]) + f", `{skeleton_}` string")
+        met = _with(named, template, [host_, skeleton_]).select(*keep, page_, roots_, slots_)
     else:
-        met = met.select(*keep, "_page", "_roots", F.lit(None).cast("string").alias("_slots"))
+        met = met.select(*keep, page_, roots_, F.lit(None).cast("string").alias(slots_))
     kinds = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in met.schema.fields if f.name in keep)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:

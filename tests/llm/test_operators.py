@@ -148,7 +148,7 @@ def test_language_model_held_out_and_edges(spark, nothing):
 
 
 def test_main_text_and_wrappers(spark):
-    from tagsurge.llm.wrapper_extract import align, content_roots, expression, extract_main_text, fold, infer, infer_wrappers, main_text, outline
+    from tagsurge.llm.wrapper_extract import align, content_roots, expression, extract_main_text, fold, infer, infer_wrappers, main_text, outline, outlines_of
 
     assert fold("ul li # /li li # /li /ul".split()) == ["ul", "(li # /li)+", "/ul"]
     a, b = "body div # /div p # /p /body", "body div # /div p # /p p # /p aside # /aside /body"
@@ -163,11 +163,13 @@ def test_main_text_and_wrappers(spark):
     pages = spark.createDataFrame(rows, "page_id bigint, url string, html string")
     found = {r.page_id: (r.text, r.n_chars) for r in extract_main_text(pages, ["page_id", "url"]).collect()}
     assert found == {1: ("T & U\none two\nthree x y", 23), 2: ("", 0), 3: ("", 0), 4: ("plain text only", 15)}
-    assert infer_wrappers(pages.limit(0)).count() == 0
+    assert infer_wrappers(outlines_of(pages.limit(0))).count() == 0
+    clash = pages.withColumnsRenamed({"page_id": "_page"}).withColumn("_HOST", F.lit("mine"))
+    assert {(r["_page"], r["_HOST"], r.n_chars) for r in extract_main_text(clash, ["_page", "_HOST"]).collect()} == {(k, "mine", n) for k, (_, n) in found.items()}
 
 
 def test_wrapper_slots_decide_what_is_template(spark):
-    from tagsurge.llm.wrapper_extract import extract_main_text, infer, match, slotted, template_slots
+    from tagsurge.llm.wrapper_extract import extract_main_text, infer, infer_wrappers, match, matched_slots, outlines_of, slotted, template_slots
 
     wrapper = [("a", False, True), ("b", False, False), ("a", False, False), ("c", False, True)]
     assert match(wrapper, [("b", False, False), ("a", True, False)]) == [1, 2]
@@ -177,8 +179,9 @@ def test_wrapper_slots_decide_what_is_template(spark):
     pages = [("http://h/%d" % k, html.format(k, "<p>extra" if k % 2 else "")) for k in range(6)]
     pages += [("http://few/%d" % k, html.format(k, "")) for k in range(2)] + [("http://copies/", html.format(1, ""))] * 4
     skeletons = sorted({slotted(p)[0] for _, p in pages[:6]})
-    bits = {0: (5, 0b111), 3: (6, 0b1)}
-    assert template_slots(infer(skeletons[:1]), {skeletons[0]: bits}) == {skeletons[0]: [0]}
+    own = infer(skeletons[:1])
+    slots = matched_slots(own, skeletons[0])
+    assert len(slots) == len(set(slots)) == skeletons[0].count("#") and matched_slots([("p", False, False)], skeletons[0]) == []
     table = spark.createDataFrame([(n, *p) for n, p in enumerate(pages)], "page_id bigint, url string, html string")
     found = {r.page_id: r.text for r in extract_main_text(table, ["page_id"]).collect()}
     for n, (url, _) in enumerate(pages):
@@ -187,6 +190,34 @@ def test_wrapper_slots_decide_what_is_template(spark):
         assert found[n] == (own if "/h/" in url else f"Call us\n{own}\nCall us")
 
 
+def test_wrappers_aligned_in_parts_and_wrong_ones(spark, monkeypatch):
+    from tagsurge.llm import wrapper_extract as w
+
+    html = "<body><div>Call us today</div>" + "{0}<p>page {1} says {1}</p><div>All rights kept</div></body>"
+    pages = [(n, "http://h/", html.format(f"<h2>part {n}</h2>" * (n % 2) + f"<pre>x{n}</pre>" * (n % 3 == 0) + "<hr><ul><li>a {0}</ul>".format(n) * (n % 5 == 0), n)) for n in range(40)]
+    table = spark.createDataFrame(pages, "page_id bigint, url string, html string")
+    read = lambda: {r.page_id: r.text for r in w.extract_main_text(table, ["page_id"]).collect()}
+    whole = read()
+    assert all("Call us" not in t and "All rights" not in t and f"page {n} says {n}" in t for n, t in whole.items())
+    monkeypatch.setattr(w, "SKELETONS_A_TASK", 3)
+    summed = w.outlines_of(table)
+    assert summed.where("kind = 's'").count() > 6 and w.infer_wrappers(summed).count() == 1
+    assert read() == whole
+    # What a wrapper that fits no page leaves: nothing is known to be the template's.
+    monkeypatch.setattr(w, "infer_wrappers", lambda s: s.sparkSession.createDataFrame([("h", 40, '[["b", false, false]]', "b", [])], "host string, pages bigint, items string, expression string, roots array<string>"))
+    assert all("Call us" in t for t in read().values())
+
+
+def test_long_pages_and_repeated_rows(spark):
+    from tagsurge.llm.wrapper_extract import extract_main_text
+
+    long = "<body><article>" + "".join(f"<p>line {k} of many</p>" for k in range(20_000)) + "</article></body>"
+    table = spark.createDataFrame([(1, "http://h/1", long), (1, "http://h/1", long), (2, "http://h/2", "<article><p>short")], "page_id bigint, url string, html string")
+    found = sorted((r.page_id, r.text.count("\n"), r.n_chars) for r in extract_main_text(table, ["page_id"]).collect())
+    text = "\n".join(f"line {k} of many" for k in range(20_000))
+    assert found == [(1, 19_999, len(text))] * 2 + [(2, 0, 5)]
+
+
 def removed_by_force(texts, length):
     data = [(t or "").encode() for t in texts]
     seen = defaultdict(int)
