@@ -305,16 +305,16 @@ def _parted(pieces: DataFrame, length: int) -> list[DataFrame]:
     """Duplicate windows among the slots of hot anchors: by the family where few share a core, by counts beyond it; two written tables."""
     key = ["anchor", "slot", "core"]
     slots = materialise(pieces, "slots")
-    met = slots.groupBy(*key).agg(F.count("*").alias("n")).where("n > 1")
+    # Counts are written before they are joined: a side that is a plain shuffle is what AQE can split.
+    met = materialise(slots.groupBy(*key).agg(F.count("*").alias("n")).where("n > 1"), "met")
     shared = materialise(slots.join(met.hint("merge"), key), "shared")
     few = shared.where(F.col("n") <= HOT_REGIONS).drop("n").repartition(*key).sortWithinPartitions(*key)
     found = materialise(_compare(few, length), "compared")
     hashes = materialise(_window_hashes(shared.where(F.col("n") > HOT_REGIONS).drop("n"), length), "windows")
-    twice = hashes.groupBy("h1", "h2").agg(F.count("*").alias("n")).where("n > 1").select("h1", "h2")
+    twice = materialise(hashes.groupBy("h1", "h2").agg(F.count("*").alias("n")).where("n > 1").select("h1", "h2"), "twice")
     counted = hashes.where("not settled").join(twice.hint("merge"), ["h1", "h2"]).select("doc", "twin", "at", F.lit(1).alias("many"))
-    # Written by itself, so that AQE may split the windows of a very common string.
     counted = materialise(counted, "counted")
-    discard(slots, shared, hashes)
+    discard(slots, met, shared, hashes, twice)
     return [found, counted]
 
 
