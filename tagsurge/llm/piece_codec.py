@@ -27,7 +27,7 @@ from pyspark.sql import DataFrame
 from tagsurge.llm.common import ship
 
 #: Chunks and parts remembered in each of two generations, and pairs judged: the older goes when the newer is full.
-MEMO_ENTRIES, PAIR_ENTRIES = 150_000, 500_000
+MEMO_ENTRIES, PAIR_ENTRIES = 300_000, 1_000_000
 MEMO_CHARS = 64
 _SPACE = "▁"
 
@@ -144,8 +144,8 @@ class PieceCodec:
         at = [k for k in range(1, len(chunk)) if chunk[k - 1 : k + 1] not in pairs]
         return [chunk[i:j] for i, j in zip([0, *at], [*at, len(chunk)], strict=True)] if at else [chunk]
 
-    def _part(self, part: str) -> list[int]:
-        """A part that is a piece itself is its own encoding; others are walked and remembered."""
+    def _part(self, part: str, alone: bool = False) -> list[int]:
+        """A part that is a piece itself is its own encoding; others are walked and remembered, a chunk of one part as that chunk."""
         whole = self.ids.get(part)
         if whole is not None and (whole in self.halves or len(part) == 1):
             return [whole]
@@ -154,7 +154,7 @@ class PieceCodec:
             if len(self.parts) >= MEMO_ENTRIES:
                 self.older_parts, self.parts = self.parts, {}
             ids = self.older_parts.pop(part, None) or self._encode_part(part)
-            if len(part) <= MEMO_CHARS:
+            if len(part) <= MEMO_CHARS and not alone:
                 self.parts[part] = ids
         return ids
 
@@ -168,7 +168,7 @@ class PieceCodec:
             return entry
         chunk = _SPACE + key
         cuts = self._cuts(chunk)
-        ids = self._part(cuts[0]) if len(cuts) == 1 else [i for part in cuts for i in self._part(part)]
+        ids = self._part(cuts[0], True) if len(cuts) == 1 else [i for part in cuts for i in self._part(part)]
         decoded = self.decode(ids, first=False)
         entry = (",".join(map(str, ids)), len(ids), None if decoded == " " + key else decoded)
         if len(key) <= MEMO_CHARS:
