@@ -11,9 +11,10 @@ os.environ.setdefault("PYTHONPATH", os.path.dirname(os.path.abspath(__file__)))
 
 
 def main() -> None:
-    from pyspark.sql import SparkSession
+    from pyspark.sql import Observation, SparkSession
+    from pyspark.sql import functions as F
 
-    from tagsurge.operators.detector_queries import STREAM
+    from tagsurge.operators.measure_queries import TIMED_STREAMS
     from tagsurge.operators.phases import Phases
     from tagsurge.operators.registry import QUERIES
 
@@ -36,14 +37,13 @@ def main() -> None:
     seconds, per_evaluation = {}, {}
     for name in names:
         began = time.perf_counter()
-        result = QUERIES[name](spark, sf_dir)
-        result.write.format("noop").mode("overwrite").save()
+        seen = Observation()
+        QUERIES[name](spark, sf_dir).observe(seen, F.size(F.collect_set("e")).alias("evaluations")).write.format("noop").mode("overwrite").save()
         seconds[name] = round(time.perf_counter() - began, 3)
-        per_evaluation[name] = round(seconds[name] / max(1, result.select("e").distinct().count()), 4)
+        per_evaluation[name] = round(seconds[name] / max(1, seen.get["evaluations"]), 4)
     # Phases one by one, with merging and without tagging: what the published runtimes are. Two evaluations each.
     phases = defaultdict(list)
-    for stream in ("events", "documents"):
-        adapter, cfg = STREAM[stream]
+    for stream, (adapter, cfg, _) in TIMED_STREAMS.items():
         for variant, rho, _, _, _, took in Phases(adapter(spark, sf_dir), cfg).timed((10, 20, 40, 70, 100, None), (2, 4), 2):
             phases[f"{stream}_{variant}_rho{rho}"].append(took)
     means = {k: round(sum(v) / len(v), 3) for k, v in phases.items()}

@@ -183,6 +183,8 @@ register(
 # What single evaluation phases take. The clock is the machine's, so there is no SQL.
 #: Evaluations timed for each variant.
 TIMED = 2
+#: Stream, settings and width of a bucket of tags. Texts give words from four letters on here: windows of many tags, where seeds matter.
+TIMED_STREAMS = {"events": (events_stream, EVENTS, 25), "documents": (lambda s, d: documents_stream(s, d, 4), DOCUMENTS, 250)}
 _LOGS: dict[tuple[str, str, str], list] = {}
 
 
@@ -190,7 +192,7 @@ def phase_log(s, d, stream: str = "documents") -> DataFrame:
     """Phases of all shares, both history lengths and the baseline; measured once a session and table."""
     key = (s.sparkContext.applicationId, d, stream)
     if key not in _LOGS:
-        adapter, cfg = STREAM[stream]
+        adapter, cfg, _ = TIMED_STREAMS[stream]
         _LOGS[key] = [tuple(r) for r in run_log(adapter(s, d), cfg, evaluations=TIMED).collect()]
     return s.createDataFrame(_LOGS[key], LOG_SCHEMA)
 
@@ -200,15 +202,15 @@ def runtime_by_history(log: DataFrame) -> DataFrame:
     return log.groupBy("variant").pivot("rho").agg(F.avg("seconds")).withColumnsRenamed({"2": "rho2", "4": "rho4"})
 
 
-for _stream in ("documents", "events"):
+for _stream, (_, _, _width) in TIMED_STREAMS.items():
     register(f"runtime_log_{_stream}", lambda s, d, x=_stream: phase_log(s, d, x))
     register(f"runtime_by_history_{_stream}", lambda s, d, x=_stream: runtime_by_history(phase_log(s, d, x)))
-    register(f"runtime_by_tags_{_stream}", lambda s, d, x=_stream: m.runtime_by_bucket(phase_log(s, d, x), "n_tags", 25))
+    register(f"runtime_by_tags_{_stream}", lambda s, d, x=_stream, w=_width: m.runtime_by_bucket(phase_log(s, d, x), "n_tags", w))
     register(f"runtime_by_documents_{_stream}", lambda s, d, x=_stream: m.runtime_by_bucket(phase_log(s, d, x), "n_docs", 25))
 
 
 def _tradeoff(s, d):
-    adapter, cfg = STREAM["documents"]
+    adapter, cfg, _ = TIMED_STREAMS["documents"]
     seconds = phase_log(s, d).where("rho = 4").groupBy("variant").agg(F.avg("seconds").alias("seconds"))
     accuracy = _accuracies(adapter(s, d), cfg).select(F.concat(F.lit("psd"), F.col("percent").cast("string")).alias("variant"), "accuracy")
     return m.tradeoff_table(seconds, accuracy.unionAll(s.createDataFrame([("psd100", 1.0)], "variant string, accuracy double")))

@@ -162,8 +162,11 @@ def test_pairs_of_seeds_only(spark):
     assert rows(seed_pairs(alive, "e")) == sorted((1, a, b, ord(a), ord(b)) for a, b in ("ab", "ad", "bc", "bd", "cd"))
 
 
-def test_phases_equal_the_batch_and_cost_by_seeds(spark):
+def test_phases_equal_the_batch_and_do_more_with_more_seeds(spark):
+    from tagsurge.operators.pairs import seed_pairs
     from tagsurge.operators.phases import Phases, run_log
+    from tagsurge.operators.seeds import choose_seeds
+    from tagsurge.operators.windows import doc_tags, qualify_tags
     from tagsurge.sources.streams import documents_stream
 
     tagged = documents_stream(spark, "/root/testdata/sf0.001")
@@ -176,12 +179,17 @@ def test_phases_equal_the_batch_and_cost_by_seeds(spark):
         assert rows(phases.run(last, percent, rho)) == rows(batch) != []
     batch = detect_bursts(tagged, cfg).where(F.col("e") == last)
     assert rows(phases.run(last, None, 4), "rank", "tags", "score") == rows(batch, "rank", "tags", "score")
-    wide = replace(cfg, window=86_400, min_docs=2)
-    log = run_log(documents_stream(spark, "/root/testdata/sf0.01"), wide, (10, 100), (2,), 1).collect()
-    seconds = {r.variant: r.seconds for r in log}
-    assert len({r.seconds for r in log}) == len(log) and 0 < seconds["psd10"] < seconds["psd100"]
+    log = run_log(tagged, cfg, (10, 100, None), (2,), 2).collect()
+    assert {r.variant for r in log} == {"psd10", "psd100", "bg"} and len({r.seconds for r in log}) == len(log) and min(r.seconds for r in log) > 0
+    # What a phase does grows with the share of seeds: the pairs it makes. Seconds say so too, but tests share their machine.
+    made = []
+    for percent in (10, 40, 100):
+        marked = choose_seeds(qualify_tags(phases.stats, 2), replace(phases.flat, seed_percent=percent))
+        alive = doc_tags(phases.docs, phases.flat).withColumnRenamed("pane", "e").join(marked.select("e", "tag", "c", "is_seed"), ["e", "tag"])
+        made.append(seed_pairs(alive, "e").count())
+    assert made[0] < made[1] < made[2] and made[0] < 0.6 * made[2]
     table = spark.createDataFrame([tuple(r) for r in log], "variant string, rho int, e bigint, n_tags bigint, n_docs bigint, seconds double")
-    assert set(m.runtime_by_bucket(table, "n_tags", 10_000_000).columns) == {"bucket", "psd10", "psd100"}
+    assert set(m.runtime_by_bucket(table, "n_tags", 10_000_000).columns) == {"bucket", "bg", "psd10", "psd100"}
 
 
 def test_sampled_randomisation_agrees_with_the_exact_one(spark):
