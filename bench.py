@@ -14,9 +14,10 @@ def main() -> None:
     from pyspark.sql import Observation, SparkSession
     from pyspark.sql import functions as F
 
-    from tagsurge.operators.measure_queries import TIMED_STREAMS
+    # The registry first: it loads the modules of the queries.
+    from tagsurge.operators.registry import QUERIES  # isort: skip
+    from tagsurge.operators.detector_queries import STREAM
     from tagsurge.operators.phases import Phases
-    from tagsurge.operators.registry import QUERIES
 
     sf_dir = os.environ.get("BENCH_SF_DIR", "/root/testdata/sf0.1")
     cpus = os.environ.get("BENCH_CPUS", "8")
@@ -41,10 +42,11 @@ def main() -> None:
         QUERIES[name](spark, sf_dir).observe(seen, F.size(F.collect_set("e")).alias("evaluations")).write.format("noop").mode("overwrite").save()
         seconds[name] = round(time.perf_counter() - began, 3)
         per_evaluation[name] = round(seconds[name] / max(1, seen.get["evaluations"]), 4)
-    # Phases one by one, with merging and without tagging: what the published runtimes are. Two evaluations each.
+    # Phases one by one, with merging and without tagging: what the published runtimes are. One evaluation each.
     phases = defaultdict(list)
-    for stream, (adapter, cfg, _) in TIMED_STREAMS.items():
-        for variant, rho, _, _, _, took in Phases(adapter(spark, sf_dir), cfg).timed((10, 20, 40, 70, 100, None), (2, 4), 2):
+    for stream in ("events", "documents"):
+        adapter, cfg = STREAM[stream]
+        for variant, rho, _, _, _, took in Phases(adapter(spark, sf_dir), cfg).timed((10, 100, None), (4,), 1):
             phases[f"{stream}_{variant}_rho{rho}"].append(took)
     means = {k: round(sum(v) / len(v), 3) for k, v in phases.items()}
     print(json.dumps({"metric": "total_seconds", "value": round(sum(seconds.values()), 3), "unit": "sec", "queries": seconds, "per_evaluation": per_evaluation, "seconds_a_phase": means, "sf": os.path.basename(sf_dir.rstrip("/"))}))

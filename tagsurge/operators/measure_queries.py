@@ -183,8 +183,8 @@ register(
 # What single evaluation phases take. The clock is the machine's, so there is no SQL.
 #: Evaluations timed for each variant.
 TIMED = 2
-#: Stream, settings and width of a bucket of tags. Texts give words from four letters on here: windows of many tags, where seeds matter.
-TIMED_STREAMS = {"events": (events_stream, EVENTS, 25), "documents": (lambda s, d: documents_stream(s, d, 4), DOCUMENTS, 250)}
+#: Stream, settings and width of a bucket of tags.
+TIMED_STREAMS = {"events": (events_stream, EVENTS, 25), "documents": (documents_stream, DOCUMENTS, 50)}
 _LOGS: dict[tuple[str, str, str], list] = {}
 
 
