@@ -12,8 +12,10 @@ All queries of a batch read a list's entries together: at one depth the entries
 all queries of one sign, so totals and bounds of a batch are products with the block's seen entries. The
 first queries of a block try depths from shallow to deep, the others begin where these ended.
 
-The stated query set meets the candidates block by block: query blocks are dealt to every group of
-candidate blocks and joined on the group, so neither side is broadcast or held whole.
+Candidates and queries meet in the cells of a grid: a cell has a group of candidate blocks and a part of the
+queries of bounded size. Queries are dealt to the cells of all groups, blocks to those of all parts, both in the
+smallest integers that hold them. A cell's task keeps its queries and goes through its blocks one by one, each of
+which reaches Python once; nothing is broadcast, and no row is joined.
 
 Defined results: vectors that are null, empty, or hold a null or non-finite component take no
 part. Vectors of different lengths are not compared. Rows with the query's own id are no candidates
@@ -36,6 +38,8 @@ from tagsurge.llm.common import ship
 
 BLOCK_ROWS = 8192
 QUERY_ROWS = 128
+#: Queries of a cell, about, and blocks of a cell where enough cells are there for all cores.
+CELL_QUERIES, CELL_BLOCKS = 1 << 16, 32
 #: Shares of the lists after which bounds are compared.
 DEPTHS = (1 / 16, 1 / 8, 1 / 4, 3 / 8, 1 / 2, 5 / 8, 3 / 4, 7 / 8, 1)
 #: Queries of a block that look for the depth at which the others begin.
@@ -52,6 +56,16 @@ def integer_vectors(vectors: DataFrame, key: str, column: str, scale: int) -> Da
     return rows.select(F.col(key).cast("bigint").alias("id"), F.transform(x, lambda c: F.floor(c.cast("double") * scale).cast("bigint")).alias("v")).withColumn("dim", F.size("v"))
 
 
+def _narrow(matrix: np.ndarray) -> np.ndarray:
+    """The matrix in the smallest integers that hold it."""
+    low, high = int(matrix.min(initial=0)), int(matrix.max(initial=0))
+    return matrix.astype(next(t for t in (np.int16, np.int32, np.int64) if np.iinfo(t).min <= low and high <= np.iinfo(t).max))
+
+
+def _matrix(data: bytes, rows: int, dim: int) -> np.ndarray:
+    return np.frombuffer(data, f"<i{len(data) // (rows * dim)}").reshape(rows, dim)
+
+
 def _packed(vectors: DataFrame, rows: int) -> DataFrame:
     """Blocks of up to ``rows`` vectors of one length: (dim, block, ids, matrix)."""
 
@@ -63,7 +77,7 @@ def _packed(vectors: DataFrame, rows: int) -> DataFrame:
             ids = np.array(ids, np.int64)
             if np.abs(np.array(parts, np.int64).astype(np.float64)).max() >= 1 << 62:
                 raise OverflowError("a component leaves the range of 64-bit integers")
-            return pa.RecordBatch.from_pydict({"dim": pa.array([dim], pa.int32()), "block": pa.array([int(ids[0]) ^ len(ids)], pa.int64()), "ids": pa.array([ids.tobytes()], pa.binary()), "matrix": pa.array([np.array(parts, np.int64).tobytes()], pa.binary())})
+            return pa.RecordBatch.from_pydict({"dim": pa.array([dim], pa.int32()), "block": pa.array([int(ids[0]) ^ len(ids)], pa.int64()), "ids": pa.array([ids.tobytes()], pa.binary()), "matrix": pa.array([_narrow(np.array(parts, np.int64)).tobytes()], pa.binary())})
 
         for batch in batches:
             for i, v, dim in zip(*(batch.column(k).to_pylist() for k in range(3)), strict=True):
@@ -164,25 +178,38 @@ def top_k(vectors: DataFrame, queries: DataFrame, k: int, key: str = "vec_id", c
     """(query_id, rank, vec_id, score): each query's k best rows of ``vectors``, ties to the smaller id."""
     spark = vectors.sparkSession
     ship(spark)
-    groups = groups or max(8, int(spark.conf.get("spark.sql.shuffle.partitions")))
-    lists = _packed(integer_vectors(vectors, key, column, scale), BLOCK_ROWS).withColumn("g", F.pmod(F.xxhash64("block"), F.lit(groups)).cast("int"))
-    wanted = integer_vectors(queries, key, column, scale).distinct().repartition(groups, "id")
-    asked = _packed(wanted, QUERY_ROWS).select("dim", F.col("ids").alias("q_ids"), F.col("matrix").alias("q_matrix"), F.explode(F.sequence(F.lit(0), F.lit(groups - 1))).alias("g"))
+    blocks, n_queries = -(-vectors.count() // BLOCK_ROWS), queries.count()
+    groups = groups or max(1, min(blocks, 4 * spark.sparkContext.defaultParallelism), blocks // CELL_BLOCKS)
+    parts = max(1, -(-n_queries // CELL_QUERIES))
+    numbers = lambda n: F.explode(F.sequence(F.lit(0), F.lit(n - 1)))
+    dealt = lambda n: F.pmod(F.xxhash64("dim", "block"), F.lit(n)).cast("int")
+    lists = _packed(integer_vectors(vectors, key, column, scale), BLOCK_ROWS).withColumn("g", dealt(groups)).withColumn("part", numbers(parts))
+    spread = max(1, min(int(spark.conf.get("spark.sql.shuffle.partitions")), n_queries // (4 * QUERY_ROWS)))
+    wanted = integer_vectors(queries, key, column, scale).distinct().repartition(spread, "id")
+    asked = _packed(wanted, QUERY_ROWS).withColumn("part", dealt(parts)).withColumn("g", numbers(groups))
+    cell = (F.col("g") * parts + F.col("part")).alias("cell")
+    rows = [x.select(cell, F.lit(k).alias("kind"), "dim", "ids", "matrix") for k, x in enumerate((asked, lists))]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        kept_ids, block = None, None
+        at, held = None, {}
         for batch in batches:
-            for dim, ids, matrix, q_ids, q_matrix in zip(*(batch.column(c).to_pylist() for c in range(5)), strict=True):
-                if kept_ids != ids:
-                    kept_ids, block = ids, Lists(np.frombuffer(ids, np.int64), np.frombuffer(matrix, np.int64).reshape(-1, dim))
-                names, asked_for = np.frombuffer(q_ids, np.int64), np.frombuffer(q_matrix, np.int64).reshape(-1, dim)
-                found = block.best(names, asked_for, k)
-                many = [len(rows) for rows, _, _ in found]
-                digests = [int.from_bytes(hashlib.blake2b(q.tobytes(), digest_size=8).digest(), "big", signed=True) for q in asked_for]
-                columns = [np.repeat(names, many), np.repeat(np.array(digests, np.int64), many), *(np.concatenate(c) for c in ([block.ids[r] for r, _, _ in found], [s for _, s, _ in found]))]
-                yield pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in columns], names=["query_id", "query", "vec_id", "score"])
-
-    met = lists.join(asked, ["dim", "g"]).select("dim", "ids", "matrix", "q_ids", "q_matrix")
+            for cell, kind, dim, ids, matrix in zip(*(batch.column(c).to_pylist() for c in range(5)), strict=True):
+                if cell != at:
+                    at, held = cell, {}
+                ids = np.frombuffer(ids, np.int64)
+                matrix = _matrix(matrix, len(ids), dim)
+                if kind == 0:
+                    digests = [int.from_bytes(hashlib.blake2b(q.tobytes(), digest_size=8).digest(), "big", signed=True) for q in matrix.astype(np.int64)]
+                    held.setdefault(dim, []).append((ids, np.array(digests, np.int64), matrix))
+                    continue
+                block = Lists(ids, matrix.astype(np.int64)) if dim in held else None
+                for names, digests, asked_for in held.get(dim, ()):
+                    found = block.best(names, asked_for.astype(np.int64), k)
+                    many = [len(rows) for rows, _, _ in found]
+                    columns = [np.repeat(names, many), np.repeat(digests, many), *(np.concatenate(c) for c in ([block.ids[r] for r, _, _ in found], [s for _, s, _ in found]))]
+                    yield pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in columns], names=["query_id", "query", "vec_id", "score"])
+
+    met = rows[0].unionAll(rows[1]).repartition(4 * groups * parts, "cell").sortWithinPartitions("cell", "kind")
     found = met.mapInArrow(run, "query_id bigint, query bigint, vec_id bigint, score bigint")
     order = Window.partitionBy("query_id", "query").orderBy(F.col("score").desc(), "vec_id")
     return found.withColumn("rank", F.row_number().over(order)).where(F.col("rank") <= k).select("query_id", "rank", "vec_id", "score")

@@ -541,6 +541,21 @@ def test_top_k_against_products(spark):
         top_k(spark.createDataFrame([(1, [1e17, 1.0]), (100, [2.0, 1.0])], "vec_id bigint, embedding array<double>"), twice.select("vec_id", F.array(F.lit(1e17), F.lit(1e17)).alias("embedding")), 3).collect()
 
 
+def test_top_k_sends_each_block_once_to_a_cell(spark, monkeypatch):
+    from tagsurge.llm import topk
+
+    rng = np.random.default_rng(26)
+    vectors = np.floor(1024 * rng.normal(size=(400, 6))).astype(int)
+    table = spark.createDataFrame([(i, (v / 1024).tolist()) for i, v in enumerate(vectors)], "vec_id bigint, embedding array<double>")
+    for name, value in (("BLOCK_ROWS", 16), ("QUERY_ROWS", 4), ("CELL_QUERIES", 8), ("CELL_BLOCKS", 2)):
+        monkeypatch.setattr(topk, name, value)
+    found = topk.top_k(table, table.where("vec_id % 10 = 0"), 5)
+    # A join holds a block once for each of its query blocks at a time.
+    assert "Join" not in found._jdf.queryExecution().executedPlan().toString()
+    want = [(q, n, i, s) for q in range(0, 400, 10) for n, (s, i) in enumerate(sorted(((-int(vectors[q] @ v), i) for i, v in enumerate(vectors) if i != q))[:5], 1)]
+    assert sorted((r.query_id, r["rank"], r.vec_id, -r.score) for r in found.collect()) == want
+
+
 def test_bounds_end_the_reading_of_lists():
     from tagsurge.llm.topk import Lists
 
