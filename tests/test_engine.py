@@ -144,6 +144,19 @@ def test_larger_sets(spark, events):
     assert (first.n12, round(first["corr"], 9)) == (3, round(3 / 6 * 3 / 6, 9))
 
 
+def test_sets_are_counted_without_a_row_a_document(spark):
+    from tagsurge.operators.topics import counted_sets, scored_sets, weighted_documents
+
+    data = [(k, (k // 40) * 86_400, [*"abcd", None, "a"] if k % 2 else ["c", "b", "a"]) for k in range(80)] + [(90, 5, None), (91, 6, [])]
+    docs = weighted_documents(frame(spark, data), CFG)
+    assert rows(docs, "e", "m") == [(0, 2), (0, 20), (0, 20), (1, 20), (1, 20)]
+    assert rows(scored_sets(frame(spark, data), CFG, 4).where("e < 2"), "e", "t1", "t4", "n12", "n") == [(0, "a", "d", 20, 42), (1, "a", "d", 20, 40)]
+    # Sets are made and counted in the task of their first tag.
+    tags = docs.select("e", "doc", F.explode("tags").alias("tag"), "m")
+    plan = counted_sets(tags, tags.select("e", "tag").distinct(), 3, 1)._jdf.queryExecution().executedPlan().toString()
+    assert "hashpartitioning(e" in plan and "REPARTITION_BY_COL" in plan and not any("t3" in line and "hashpartitioning" in line for line in plan.splitlines())
+
+
 def test_seeds_by_cut_equal_ranked_seeds(spark, events):
     from tagsurge.operators.seeds import choose_seeds
 
