@@ -60,6 +60,27 @@ def test_pieces_equal_the_library(spark, docs, nothing):
     assert round_trip_digests(nothing, path).count() == 0
 
 
+def test_a_worker_holds_what_one_operator_remembers(nothing):
+    import sentencepiece
+
+    from tagsurge.llm import near_dup, piece_codec, suffix_dedup
+
+    path = _tokenizer_assets.path("piece_bpe_32k.model")
+    library = sentencepiece.SentencePieceProcessor(model_file=path)
+    assert all("worker_of" in module.__dict__ for module in (near_dup, suffix_dedup))
+    own = piece_codec.codec(path)
+    for text in ("plain words, twice plain", "words <s> odd\x00 中😀 ab", "a\x00,b  ▁ c", " lead", "1,2,3"):
+        for _ in range(2):
+            ids = library.encode(text)
+            told = own.digest(text)
+            assert told[:2] == (len(ids), hashlib.sha256(",".join(map(str, ids)).encode()).hexdigest())
+            assert told[2] == hashlib.sha256(library.decode(ids).encode()).hexdigest()
+    assert own.memo and piece_codec.codec(path) is own and own.memo
+    near_dup.worker_of("near_dup")
+    assert not (own.memo or own.older_memo or own.parts or own.older_parts or own.stays)
+    assert own.digest("plain words")[0] == len(library.encode("plain words"))
+
+
 def test_id_store_round_trip_and_random_access(spark, docs, nothing, tmp_path):
     from tokenizers import Tokenizer
 
