@@ -81,6 +81,22 @@ def test_a_worker_holds_what_one_operator_remembers(nothing):
     assert own.digest("plain words")[0] == len(library.encode("plain words"))
 
 
+def test_words_of_any_case_are_remembered_once():
+    from tokenizers import Tokenizer
+
+    from tagsurge.llm.id_store import WordEncoder
+
+    path = _tokenizer_assets.path("word_bpe_49k.json")
+    library, own = Tokenizer.from_file(path), WordEncoder(path)
+    own.encode("Größe GRÖSSE Word word WORD word. Word.")
+    assert sorted(own.memo) == sorted(["größe", "grösse", "word", "word.", "."])
+    rng = random.Random(4)
+    bits = ["a", "B", "The", " ", "\n", ".", "É", "ß", "µ", "ª", "«", "\xa0", "\x85", "×", "中", "Σ", "İ", "<|endoftext|>", "<|ENDOFTEXT|>", "<|End", "oftext|>", "1", "'S", "...", "$$", "\x1d", "Þ"]
+    for _ in range(1500):
+        text = "".join(rng.choices(bits, k=rng.randrange(1, 14)))
+        assert own.encode(text).tolist() == library.encode(text, add_special_tokens=False).ids, repr(text)
+
+
 def test_id_store_round_trip_and_random_access(spark, docs, nothing, tmp_path):
     from tokenizers import Tokenizer
 
